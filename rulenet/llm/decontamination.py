@@ -3,10 +3,11 @@
 The benchmark's items form an inverted index with postings in blocks.  A
 posting holds the term's BM25 impact divided by the item's score against
 itself, so one threshold serves all items.  Every document is read as
-overlapping passages, each of which is a query.  A passage whose terms'
-greatest impacts sum to less than the threshold can't retrieve anything (the
-coarsest block maximum; computed for all passages of a lot at once); the others
-run block-max WAND.  Every item at or above the threshold is then verified: the
+overlapping passages, each of which is a query.  An item's most common terms,
+``SLACK`` of its score at most, can't bring it to the threshold alone; its other
+terms' impacts are summed for all passages of a lot at once, and only passages
+where such a sum and the slack reach the threshold for some item go on to
+block-max WAND.  The sums count a repeated word each time, so they are bounds.  Every item at or above the threshold is then verified: the
 share of word trigrams of its question part and of its answer part that the
 passage holds.
 
@@ -36,6 +37,8 @@ from rulenet.llm.common import id_text, pieces
 PART_CHARS = 8_000_000
 K1, B = 1.2, 0.75
 BLOCK = 16
+#: Share of an item's score that its most common terms may make up to be left out of the first bound.
+SLACK = 0.15
 _WORDS = re.compile(r"\w+").findall
 
 
@@ -78,6 +81,55 @@ class ItemIndex:
                 self.postings[self.term_of[w]].append((k, v / own))
         self.block_max = [[max(v for _, v in p[s : s + BLOCK]) for s in range(0, len(p), BLOCK)] for p in self.postings]
         self.most = np.array([max(b) for b in self.block_max] + [0.0])  # the last: no such term
+        self._set_bounds(df)
+
+    def _set_bounds(self, df: Counter) -> None:
+        """Postings of the terms outside each item's slack, as flat arrays by term, and each item's slack."""
+        by_item: list[list[tuple[int, int, float]]] = [[] for _ in self.items]
+        for (w, t), p in zip(self.term_of.items(), self.postings):
+            for k, v in p:
+                by_item[k].append((-df[w], t, v))
+        self.slack = np.zeros(len(self.items) + 1)
+        kept: list[tuple[int, int, float]] = []
+        for k, terms in enumerate(by_item):
+            for _, t, v in sorted(terms):
+                if self.slack[k] + v <= SLACK:
+                    self.slack[k] += v
+                else:
+                    kept.append((t, k, v))
+        kept.sort()
+        self.first = np.searchsorted(np.array([t for t, _, _ in kept], np.int64), np.arange(len(self.term_of) + 2))
+        self.bound_item = np.array([k for _, k, _ in kept], np.int64)
+        self.bound_value = np.array([v for _, _, v in kept])
+
+    def passages(self, terms: np.ndarray, lengths: np.ndarray, threshold: float) -> tuple[np.ndarray, np.ndarray]:
+        """(document, passage number) of the passages that some item's bound lets through."""
+        stride = self.longest
+        n_passages = np.maximum(1, -(-(lengths - stride) // stride))
+        base = np.concatenate([[0], np.cumsum(n_passages)])
+        counts = np.diff(self.first)[terms]
+        at = np.flatnonzero(counts)
+        doc = np.repeat(np.arange(len(lengths)), lengths)[at]
+        place = (at - np.concatenate([[0], np.cumsum(lengths)])[doc]) // stride
+        keys, values = [], []
+        for number in (place, place - 1):  # a word lies in two passages, save at the ends
+            good = np.flatnonzero((number >= 0) & (number < n_passages[doc]))
+            c = counts[at[good]]
+            offset = np.arange(int(c.sum())) - np.repeat(np.cumsum(c) - c, c)
+            which = np.repeat(self.first[terms[at[good]]], c) + offset
+            keys.append(np.repeat(base[doc[good]] + number[good], c) * (len(self.items) + 1) + self.bound_item[which])
+            values.append(self.bound_value[which])
+        key, value = np.concatenate(keys), np.concatenate(values)
+        if not len(key):
+            return key, key
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        edge = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+        sums = np.add.reduceat(value[order], edge)
+        passage, item = np.divmod(key[edge], len(self.items) + 1)
+        hit = np.unique(passage[sums + self.slack[item] >= threshold - 1e-6])
+        d = np.searchsorted(base, hit, "right") - 1
+        return d, hit - base[d]
 
     def search(self, terms: list[int], threshold: float) -> list[tuple[int, float]]:
         """Items that score ``threshold`` or more for the distinct terms: block-max WAND."""
@@ -138,28 +190,19 @@ def _lot_matches(index: ItemIndex, ids: list[int], texts: list[str], threshold:
     if not lengths.sum():
         return []
     get, none = index.term_of.get, len(index.term_of)
-    terms = np.fromiter((get(w, none) for words in split for w in words), np.int64, int(lengths.sum()))
-    bound = np.concatenate([[0.0], np.cumsum(index.most[terms])])
-    stride = index.longest
+    terms = np.array([get(w, none) for words in split for w in words], np.int64)
+    begins = np.concatenate([[0], np.cumsum(lengths)])
     best: dict[tuple[int, int], tuple] = {}
-    base = 0
-    for doc, (doc_id, words) in enumerate(zip(ids, split)):
-        n = len(words)
-        starts = np.arange(0, max(1, n - stride), stride)
-        stops = np.minimum(starts + 2 * stride, n)
-        for k in np.flatnonzero(bound[base + stops] - bound[base + starts] >= threshold - 1e-6):
-            s, e = int(starts[k]), int(stops[k])
-            here = np.unique(terms[base + s : base + e])
-            hits = index.search([int(t) for t in here if t != none], threshold)
-            grams = _passage_grams(words[s:e]) if hits else set()
-            for item, score in hits:
-                q, a = index.verify(item, grams)
-                if q >= overlap and a >= overlap:
-                    key = (doc, item)
-                    row = (doc_id, index.items[item][0], s, e, score, q, a)
-                    if key not in best or score > best[key][4]:
-                        best[key] = row
-        base += n
+    for doc, number in zip(*(x.tolist() for x in index.passages(terms, lengths, threshold))):
+        s = number * index.longest
+        e = min(s + 2 * index.longest, int(lengths[doc]))
+        here = np.unique(terms[begins[doc] + s : begins[doc] + e])
+        hits = index.search([t for t in here.tolist() if t != none], threshold)
+        grams = _passage_grams(split[doc][s:e]) if hits else set()
+        for item, score in hits:
+            q, a = index.verify(item, grams)
+            if q >= overlap and a >= overlap and ((doc, item) not in best or score > best[doc, item][4]):
+                best[doc, item] = (ids[doc], index.items[item][0], s, e, score, q, a)
     return list(best.values())
 
 
