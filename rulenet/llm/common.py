@@ -8,6 +8,7 @@ its own.
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -40,12 +41,21 @@ def shared_dir(spark: SparkSession) -> str:
     return folder
 
 
-def stored(df: DataFrame, label: str) -> DataFrame:
-    """Write a table to the shared folder and read it back: lineage ends here and survives lost executors."""
+def stored(df: DataFrame, label: str, release: bool = False) -> DataFrame:
+    """Write a table to the shared folder and read it back: lineage ends here and survives lost executors.
+
+    ``release``: also let the driver collect its garbage, upon which Spark
+    deletes the shuffle files of the finished job; for jobs that moved much.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
+    schema = df.schema
+    if release:
+        del df
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()  # noqa: SLF001
+    return spark.read.schema(schema).parquet(path)
 
 
 def slices(n_partitions_hint: int, spark: SparkSession) -> int:

@@ -7,11 +7,14 @@ the posterior of the similarity after m equal values of n is Beta(m+1, n-m+1),
 and the pair is dropped as soon as P(similarity >= threshold) falls below
 ``TOLERANCE``.  Pairs that survive are verified exactly on the sets.
 
-No bucket's pairs are all made.  Every member of a bucket meets the bucket's
-first member; the verified links give components.  Then, in buckets that still
-hold several components, members outside the largest one meet the members of
-other components.  A bucket of near copies so costs a row a member, and every
-candidate pair is either verified or already inside one component.
+No bucket's pairs are all made.  Every document meets the first member of one of
+its buckets, then the first members of the others if they are in another
+component by then; the verified links give components.  Then, in buckets that
+still hold several components, members outside the largest one meet all of it, in blocks
+that are compared inside one task and give one link at most; only members that
+this leaves apart are paired one by one.  A bucket of near copies so costs a few
+rows a member, and every candidate pair is either verified or already inside one
+component.
 
 The number of links of a document counts all documents with a similarity of the
 threshold or more.  Links join documents of one component only, so components
@@ -44,6 +47,8 @@ CHUNK = 32
 #: A pair is dropped when the posterior probability of reaching the threshold is below this.
 TOLERANCE = 1e-6
 BLOCK = 256
+#: Rounds in which members outside a bucket's largest component meet all of it.
+MEETINGS = 2
 _WORDS = re.compile(r"\w+").findall
 _FAMILY = MinHash(ROWS * BANDS)
 
@@ -183,6 +188,56 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     return labels
 
 
+def _outside(tagged: DataFrame) -> DataFrame:
+    """key, id, label, largest of the members whose component isn't the largest of their bucket, and the further columns."""
+    parts = tagged.groupBy("key", "label").agg(F.count(F.lit(1)).alias("n"))
+    mixed = parts.groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").select("key", F.col("most.label").alias("largest"))
+    return tagged.join(mixed, "key").where("label != largest")
+
+
+def _similarities(sets: list[np.ndarray], rows: np.ndarray, cols: np.ndarray) -> np.ndarray:
+    """Exact Jaccard similarities of chosen sets, from products of membership matrices."""
+    sizes = np.array([len(s) for s in sets], np.float64)
+    every, inverse = np.unique(np.concatenate(sets), return_inverse=True)
+    owner = np.repeat(np.arange(len(sets)), sizes.astype(np.int64))
+    order = np.argsort(inverse, kind="stable")
+    inverse, owner = inverse[order], owner[order]
+    common = np.zeros((len(rows), len(cols)))
+    for s in range(0, len(every), 4096):
+        lo, hi = np.searchsorted(inverse, [s, s + 4096])
+        m = np.zeros((len(sets), min(4096, len(every) - s)), np.float32)
+        m[owner[lo:hi], inverse[lo:hi] - s] = 1
+        common += m[rows] @ m[cols].T
+    return common / np.maximum(sizes[rows][:, None] + sizes[cols][None, :] - common, 1)
+
+
+def _meet_components(asked: DataFrame, labelled: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
+    """a, b: for each (id, label) asked for, one link to each block of the component that has one."""
+    sized = labelled.join(asked.select("label").distinct(), "label").join(labelled.groupBy("label").agg(F.count(F.lit(1)).alias("size")), "label")
+    blocks = sized.select("id", "label", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
+    home = blocks.select("id", "label", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("guest"), F.lit(0).alias("part"))
+    guests = asked.join(blocks.select("label", "blocks").distinct(), "label").select("id", "label", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("guest"))
+    # many guests of one block make several tasks of it
+    counted = guests.groupBy("label", "block").agg(F.count(F.lit(1)).alias("guests"))
+    shares = counted.select("label", "block", F.ceil(F.col("guests") / BLOCK).cast("int").alias("parts"))
+    guests = guests.join(shares, ["label", "block"]).select("id", "label", "block", "guest", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int").alias("part"))
+    hosts = home.drop("part").join(shares, ["label", "block"]).select("id", "label", "block", "guest", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
+    full = hosts.unionByName(guests).join(sets.select("id", "hashes"), "id")
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        guest = pdf["guest"].to_numpy() == 1
+        rows, cols = np.flatnonzero(guest), np.flatnonzero(~guest)
+        ids = pdf["id"].to_numpy()
+        if not len(rows) or not len(cols):
+            return pd.DataFrame({"a": ids[:0], "b": ids[:0]})
+        near = _similarities([np.frombuffer(x, np.uint64) for x in pdf["hashes"]], rows, cols)
+        best = near.argmax(1)
+        good = near[np.arange(len(rows)), best] >= threshold - 1e-9
+        return pd.DataFrame({"a": ids[rows[good]], "b": ids[cols[best[good]]]})
+
+    return full.groupBy("label", "block", "part").applyInPandas(meet, "a long, b long")
+
+
 def _count_links(members: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     """id, links: documents linked to each class of a component, counted block by block."""
     sized = members.join(members.groupBy("label").agg(F.count(F.lit(1)).alias("size")), "label")
@@ -195,21 +250,9 @@ def _count_links(members: DataFrame, sets: DataFrame, threshold: float) -> DataF
     def count(pdf: pd.DataFrame) -> pd.DataFrame:
         sets_ = [np.frombuffer(x, np.uint64) for x in pdf["hashes"]]
         copies = pdf["copies"].to_numpy(np.float64)
-        sizes = np.array([len(s) for s in sets_], np.float64)
         block = pdf["block"].to_numpy()
         rows, cols = np.flatnonzero(block == pdf["i"].iloc[0]), np.flatnonzero(block == pdf["j"].iloc[0])
-        every, inverse = np.unique(np.concatenate(sets_), return_inverse=True)
-        owner = np.repeat(np.arange(len(sets_)), sizes.astype(np.int64))
-        common = np.zeros((len(rows), len(cols)))
-        order = np.argsort(inverse, kind="stable")
-        inverse, owner = inverse[order], owner[order]
-        for s in range(0, len(every), 4096):
-            lo, hi = np.searchsorted(inverse, [s, s + 4096])
-            m = np.zeros((len(sets_), min(4096, len(every) - s)), np.float32)
-            m[owner[lo:hi], inverse[lo:hi] - s] = 1
-            common += m[rows] @ m[cols].T
-        union = sizes[rows][:, None] + sizes[cols][None, :] - common
-        linked = common >= threshold * union - 1e-9
+        linked = _similarities(sets_, rows, cols) >= threshold - 1e-9
         linked &= pdf["id"].to_numpy()[rows][:, None] != pdf["id"].to_numpy()[cols][None, :]
         out = np.zeros(len(pdf))
         out[rows] += linked @ copies[cols]
@@ -230,20 +273,34 @@ def similarity_classes(docs: DataFrame, threshold: float = THRESHOLD, with_links
     bands = firsts.select(F.col("doc_id").alias("id"), F.explode("bands").alias("key"))
     shared = bands.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("size")).where("size > 1").select("key", "pivot")
     members = stored(bands.join(shared, "key"), "buckets")
-    starred = stored(members.where("id != pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct(), "candidates")
     sets = stored(_full_sets(docs, members.select("id").distinct()).dropDuplicates(["id"]), "sets")
-    links = stored(verify(starred, sets, threshold), "verified")
+    nearest = members.groupBy("id").agg(F.min("pivot").alias("pivot")).where("id != pivot")
+    done = stored(nearest.select(F.col("id").alias("a"), F.col("pivot").alias("b")), "candidates")
+    links = stored(verify(done, sets, threshold).select("a", "b"), "verified")
     labels = components(links)
-    # buckets that still hold several components
-    tagged = members.select("key", "id").join(labels, "id", "left").select("key", "id", F.coalesce("label", "id").alias("label"))
-    parts = tagged.groupBy("key", "label").agg(F.count(F.lit(1)).alias("n"))
-    mixed = parts.groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").select("key", F.col("most.label").alias("largest"))
-    split = tagged.join(mixed, "key")
-    outside = split.where("label != largest").select("key", F.col("id").alias("x"), F.col("label").alias("lx"))
-    meet = split.select("key", F.col("id").alias("y"), F.col("label").alias("ly"))
-    cross = outside.join(meet, "key").where("lx != ly").select(F.least("x", "y").alias("b"), F.greatest("x", "y").alias("a")).distinct()
-    more = stored(cross.select("a", "b").join(starred, ["a", "b"], "left_anti"), "candidates")
-    links = links.select("a", "b").union(stored(verify(more, sets, threshold), "verified").select("a", "b"))
+    # the other first members, where the two are not in one component already
+    pivots = members.where("id != pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
+    left = pivots.join(labels.select(F.col("id").alias("a"), F.col("label").alias("la")), "a", "left").join(labels.select(F.col("id").alias("b"), F.col("label").alias("lb")), "b", "left")
+    apart = stored(left.where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b").join(done, ["a", "b"], "left_anti"), "candidates")
+    done = done.union(apart)
+    links = links.union(stored(verify(apart, sets, threshold).select("a", "b"), "verified"))
+    labels = components(links)
+    # buckets that still hold several components: members outside the largest meet all of it, block by block
+    for _ in range(MEETINGS):
+        tagged = stored(members.select("key", "id").join(labels, "id", "left").select("key", "id", F.coalesce("label", "id").alias("label")), "tagged")
+        asked = stored(_outside(tagged).select("id", F.col("largest").alias("label")).distinct(), "asked")
+        links = links.union(stored(_meet_components(asked, tagged.select("id", "label").distinct(), sets, threshold), "verified"))
+        labels = components(links)
+    # what has not met yet
+    before = tagged.select("key", "id", F.col("label").alias("old"))
+    tagged = before.join(labels, "id", "left").select("key", "id", "old", F.coalesce("label", "id").alias("label"))
+    met = asked.groupBy("id").agg(F.collect_set("label").alias("met"))  # a bucket each at most
+    outside = _outside(tagged).join(met, "id", "left").select("key", F.col("id").alias("x"), F.col("old").alias("ox"), F.col("label").alias("lx"), F.coalesce("met", F.array().cast("array<bigint>")).alias("met"))
+    other = tagged.join(met, "id", "left").select("key", F.col("id").alias("y"), F.col("old").alias("oy"), F.col("label").alias("ly"), F.coalesce("met", F.array().cast("array<bigint>")).alias("met_y"))
+    new = (F.col("lx") != F.col("ly")) & ~F.array_contains("met", F.col("oy")) & ~F.array_contains("met_y", F.col("ox"))
+    cross = outside.join(other, (outside["key"] == other["key"]) & new).select(F.least("x", "y").alias("b"), F.greatest("x", "y").alias("a")).distinct()
+    more = stored(cross.select("a", "b").join(done, ["a", "b"], "left_anti"), "candidates")
+    links = links.union(stored(verify(more, sets, threshold).select("a", "b"), "verified"))
     labels = stored(components(links), "labels")
     grouped = classes.select("s1", "s2", F.col("n").alias("size"), "id", "copies").join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     if with_links:

@@ -41,8 +41,8 @@ BUDGET = 64_000_000
 _CHUNK = 1 << 22
 
 
-def _chunk_anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, first string's start, last string's start) of each anchor, for all strings of ``length`` bytes in data."""
+def _leftmost_least(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all grams, and for every string of ``length`` bytes the place of the leftmost least gram in it."""
     h = windows(prefix_sums(data), gram)
     span = length - gram + 1
     key = (h & ~np.uint64((1 << 23) - 1)) | np.arange(len(h), dtype=np.uint64)
@@ -51,7 +51,12 @@ def _chunk_anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray
         step = min(have, span - have)
         low = np.minimum(low[: len(low) - step], low[step:])
         have += step
-    at = (low & np.uint64((1 << 23) - 1)).astype(np.int64)
+    return h, (low & np.uint64((1 << 23) - 1)).astype(np.int64)
+
+
+def _chunk_anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, first string's start, last string's start) of each anchor, for all strings of ``length`` bytes in data."""
+    h, at = _leftmost_least(data, length, gram)
     first = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
     last = np.append(first[1:] - 1, len(at) - 1)
     return h[at[first]], first, last
@@ -70,6 +75,42 @@ def anchors(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[n
     return tuple(np.concatenate(x) for x in zip(*parts))
 
 
+def lot_anchors(raws: list[bytes], length: int = LENGTH, gram: int = GRAM) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """``anchors`` of every text, several texts by one set of array operations; the same whatever the lot."""
+    out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    group: list[bytes] = []
+    size = 0
+    for raw in [*raws, None]:
+        if group and (raw is None or size + len(raw) > _CHUNK):
+            out.extend(_group_anchors(group, length, gram))
+            group, size = [], 0
+        if raw is not None and len(raw) > _CHUNK:
+            out.append(anchors(np.frombuffer(raw, np.uint8), length, gram))
+        elif raw is not None:
+            group.append(raw)
+            size += len(raw)
+    return out
+
+
+def _group_anchors(raws: list[bytes], length: int, gram: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    data = np.frombuffer(b"".join(raws), np.uint8)
+    sizes = np.array([len(r) for r in raws])
+    begins = np.cumsum(sizes) - sizes
+    if len(data) < length:
+        return [anchors(data[:0], length, gram)] * len(raws)
+    h, at = _leftmost_least(data, length, gram)
+    doc = np.repeat(np.arange(len(raws)), sizes)[: len(at)]
+    inside = np.flatnonzero(np.arange(len(at)) + length <= (begins + sizes)[doc])
+    at, doc = at[inside], doc[inside]
+    if not len(at):
+        return [anchors(data[:0], length, gram)] * len(raws)
+    edge = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (doc[1:] != doc[:-1])))
+    last = inside[np.append(edge[1:] - 1, len(at) - 1)]
+    first, doc, h = inside[edge], doc[edge], h[at[edge]]
+    cuts = np.searchsorted(doc, np.arange(len(raws) + 1))
+    return [(h[a:b], first[a:b] - begins[k], last[a:b] - begins[k]) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:]))]
+
+
 def scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
     """doc_id, h1, h2 (whole text's hash), n_bytes, anchors (hashes in order)."""
 
@@ -77,7 +118,7 @@ def scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
         for ids, texts in pieces(batches):
             raw = [t.encode("utf-8", "surrogatepass") for t in texts]
             whole = [xxhash.xxh3_128_intdigest(r) for r in raw]
-            lists = [anchors(np.frombuffer(r, np.uint8), length, gram)[0].view(np.int64) for r in raw]
+            lists = [np.ascontiguousarray(h).view(np.int64) for h, _, _ in lot_anchors(raw, length, gram)]
             offsets = np.concatenate([[0], np.cumsum([len(x) for x in lists])])
             found = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(lists)))
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([(w >> 64) - (1 << 63) for w in whole], pa.int64()), pa.array([(w & (1 << 64) - 1) - (1 << 63) for w in whole], pa.int64()), pa.array([len(r) for r in raw], pa.int64()), found], ["doc_id", "h1", "h2", "n_bytes", "anchors"])
@@ -91,17 +132,16 @@ def _segments(texts: DataFrame, length: int, gram: int) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
         for whole in batches:
-            for lot in range(0, whole.num_rows, 64):
-                b = whole.slice(lot, 64)
+            for lot in range(0, whole.num_rows, 256):
+                b = whole.slice(lot, 256)
                 columns: list[list] = [[], [], [], []]
-                for doc_id, packed, numbers in zip(*(b.column(i).to_pylist() for i in range(3))):
-                    raw = unpack.decompress(packed)
-                    h, first, last = anchors(np.frombuffer(raw, np.uint8), length, gram)
+                raws = [unpack.decompress(x) for x in b.column(1).to_pylist()]
+                for doc_id, raw, numbers, (h, first, last) in zip(b.column(0).to_pylist(), raws, b.column(2).to_pylist(), lot_anchors(raws, length, gram)):
                     chosen = np.unique(np.array(numbers, np.int64))
                     columns[0].append(h[chosen].view(np.int64))
                     columns[1].append(np.full(len(chosen), doc_id, np.int64))
                     columns[2].append(first[chosen])
-                    columns[3].extend(raw[int(first[k]) : int(last[k]) + length] for k in chosen)
+                    columns[3].extend([raw[a:b] for a, b in zip(first[chosen].tolist(), (last[chosen] + length).tolist())])
                 if columns[3]:
                     yield pa.RecordBatch.from_arrays([*(pa.array(np.concatenate(c)) for c in columns[:3]), pa.array(columns[3], pa.binary())], ["anchor", "doc_id", "start", "segment"])
 
@@ -145,14 +185,18 @@ def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
     """doc_id, start, stop of repeated stretches; one shard a task."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, starts, found = [], [], []
+        ids, starts, keys, parts = [], [], [], []
         for b in batches:
-            ids.append(b.column(0).to_numpy(zero_copy_only=False))
-            starts.append(b.column(1).to_numpy(zero_copy_only=False))
-            found.extend(b.column(2).to_pylist())
-        if not found:
+            for column, into in enumerate((ids, starts, keys)):
+                into.append(b.column(column).to_numpy(zero_copy_only=False))
+            parts.append(b.column(3))
+        if not parts:
             return
-        id_of, start_of = np.concatenate(ids), np.concatenate(starts)
+        # a segment that has its anchor to itself equals nothing, and no string occurs twice in one segment
+        _, inverse, counts = np.unique(np.concatenate(keys), return_inverse=True, return_counts=True)
+        several = counts[inverse] > 1
+        id_of, start_of = np.concatenate(ids)[several], np.concatenate(starts)[several]
+        found = pa.chunked_array(parts).filter(pa.array(several)).to_pylist()
         parts = list(repeats_in_shard(found, length, budget))
         if not parts:
             return
@@ -161,7 +205,7 @@ def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
             w = which[s : s + 100_000]
             yield pa.RecordBatch.from_arrays([pa.array(id_of[w]), pa.array(start_of[w] + first[s : s + 100_000]), pa.array(start_of[w] + stop[s : s + 100_000])], ["doc_id", "start", "stop"])
 
-    return segments.select("doc_id", "start", "segment").mapInArrow(work, "doc_id long, start long, stop long")
+    return segments.select("doc_id", "start", "anchor", "segment").mapInArrow(work, "doc_id long, start long, stop long")
 
 
 def repeated_stretches(docs: DataFrame, scanned: DataFrame, copies: DataFrame, length: int = LENGTH, gram: int = GRAM, budget: int = BUDGET) -> DataFrame:
@@ -170,10 +214,10 @@ def repeated_stretches(docs: DataFrame, scanned: DataFrame, copies: DataFrame, l
     placed = own.select("doc_id", F.posexplode("anchors").alias("number", "anchor"))
     repeated = placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor")
     numbers = placed.join(repeated, "anchor", "left_semi").groupBy("doc_id").agg(F.collect_list("number").alias("numbers"))
-    texts = packed_texts(docs).join(numbers, "doc_id").select("doc_id", "packed", "numbers")
-    found = stored(_segments(texts, length, gram), "segments")
+    numbers = stored(numbers, "numbers", release=True)
+    found = stored(_segments(packed_texts(docs).join(numbers, "doc_id").select("doc_id", "packed", "numbers"), length, gram), "segments", release=True)
     keyed = found.select("anchor", F.xxhash64("segment").alias("s1"), F.xxhash64(F.lit(3), "segment").alias("s2"), "doc_id", "start", F.octet_length("segment").alias("size"), "segment")
-    firsts = stored(keyed.groupBy("anchor", "s1", "s2").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "start", "segment")).alias("first")), "firsts")
+    firsts = stored(keyed.groupBy("anchor", "s1", "s2").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "start", "segment")).alias("first")), "firsts", release=True)
     again = keyed.select("anchor", "s1", "s2", "doc_id", "start", "size").join(firsts.where("n > 1").select("anchor", "s1", "s2", F.col("first.doc_id").alias("d"), F.col("first.start").alias("p")), ["anchor", "s1", "s2"])
     folded = again.where("doc_id != d or start != p").select("doc_id", "start", (F.col("start") + F.col("size")).alias("stop"))
     sharded = firsts.select("anchor", "first.doc_id", "first.start", "first.segment").repartition("anchor").sortWithinPartitions("doc_id", "start")
@@ -197,7 +241,7 @@ def dedup_substrings(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bu
     heads = scanned.select("doc_id", "h1", "h2", "n_bytes")
     classes = heads.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first != last")
     copies = stored(heads.join(classes, ["h1", "h2"]).where("doc_id != first").select("doc_id", "n_bytes").distinct(), "copies")
-    stretches = repeated_stretches(docs, scanned, copies, length, gram, budget)
+    stretches = stored(repeated_stretches(docs, scanned, copies, length, gram, budget), "stretches", release=True)
     entire = copies.where(F.col("n_bytes") >= length).select("doc_id", F.lit(0).cast("long").alias("start"), F.col("n_bytes").alias("stop"))
     runs = stretches.unionByName(entire).groupBy("doc_id").agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
     joined = packed_texts(docs).join(runs, "doc_id", "left").select("doc_id", "packed", "runs")
