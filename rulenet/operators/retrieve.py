@@ -50,14 +50,14 @@ def buckets_of(masks: list[int | None]) -> list[int]:
     return [w * _WORD + b for w, m in enumerate(masks) for b in range(_WORD) if (m or 0) >> b & 1]
 
 
-def materialise(df: DataFrame, n_pre: int, regime: str, label: str = "generation") -> tuple[DataFrame, int, list[int]]:
+def materialise(df: DataFrame, n_pre: int, regime: str, label: str = "generation", path: str | None = None) -> tuple[DataFrame, int, list[int]]:
     """Run one job: (the stored rows, their number, their pre-buckets).
 
     ``one_read_per_iteration`` reads the written generation back;
     ``all_in_memory`` also keeps it cached, so the next pass reads memory.
     """
     spark, seen = df.sparkSession, Observation()
-    path = scratch(spark, label)
+    path = path or scratch(spark, label)
     df.observe(seen, F.count(F.lit(1)).alias("n"), *bucket_masks(n_pre)).write.parquet(path)
     got = seen.get
     out = spark.read.schema(df.schema).parquet(path)
@@ -121,9 +121,15 @@ def retrieve(
     same_n = grid.n_pre == grid.n_post
     counts = _bucket_counts(grid) if log is not None else {}
     began = time.time()
-    delta, n, hot = materialise(seed(grid, goals).select(*columns).withColumn("generation", F.lit(0)), grid.n_pre, regime)
-    found = delta
-    visited = _goal_places(spark, goals)
+    paths = [scratch(spark, "generation")]
+    delta, n, hot = materialise(seed(grid, goals).select(*columns).withColumn("generation", F.lit(0)), grid.n_pre, regime, path=paths[0])
+    schema = delta.schema
+
+    def stored(some: list[str]) -> DataFrame:
+        """All arcs of some generations as one scan, so plans don't grow with their number."""
+        return spark.read.schema(schema).parquet(*some)
+
+    found, older = delta, None
     if log is not None:
         _log(log, grid, counts, 0, n, n, sorted({int(g) % grid.n_post for g in goals}) if not isinstance(goals, DataFrame) else list(range(grid.n_post)), {}, began)
     generation = 0
@@ -131,41 +137,36 @@ def retrieve(
         if stop_at is not None and delta.where(F.col("preplace") == stop_at).limit(1).count():
             break
         began = time.time()
+        width = max(1, min(hops_per_job, max_generations - generation))
         reach = hot if same_n else list(range(grid.n_post))
-        keys = frontier_keys(delta, grid.n_post) if same_n else frontier_keys(delta.drop("pre_bucket"), grid.n_post)
+        keys = frontier_keys(delta if same_n else delta.drop("pre_bucket"), grid.n_post)
         if dedup == "place":
-            keys = keys.join(visited, "postplace", "left_anti")
+            # places expanded so far: the goals, and those that the arcs before this frontier leave
+            visited = _goal_places(spark, goals) if older is None else _goal_places(spark, goals).union(older.select("preplace"))
+            keys = keys.join(visited.toDF("postplace"), "postplace", "left_anti")
         sizes = dict(delta.groupBy("pre_bucket").count().collect()) if log is not None else {}
-        width = max(1, min(hops_per_job, max_generations - generation))
-        layers, layer_keys = [], keys
-        for hop in range(1, width + 1):
-            z = step(grid, layer_keys, reach if hop == 1 else list(range(grid.n_post)), join, n).select(*columns)
-            if dedup == "arc":
-                z = z.join(found.select(*columns), columns, "left_anti")
-            layers.append(z.withColumn("generation", F.lit(generation + hop)))
-            if hop < width:
-                if dedup == "place":
-                    visited = visited.unionByName(layer_keys.select("postplace"))
-                    layer_keys = frontier_keys(z, grid.n_post).join(visited, "postplace", "left_anti")
-                else:
-                    layer_keys = frontier_keys(z, grid.n_post)
-        whole = layers[0]
-        for more in layers[1:]:
-            whole = whole.unionByName(more)
+        z = step(grid, keys, reach, join, n).select(*columns)
+        new = z.withColumn("generation", F.lit(generation + 1))
+        for hop in range(2, width + 1):
+            z = step(grid, frontier_keys(z if same_n else z.drop("pre_bucket"), grid.n_post), list(range(grid.n_post)), join, n).select(*columns)
+            new = new.unionByName(z.withColumn("generation", F.lit(generation + hop)))
         if width > 1:
-            whole = whole.groupBy(*columns).agg(F.min("generation").alias("generation"))
-        z_rows = step(grid, frontier_keys(delta, grid.n_post), reach, join, n).count() if log is not None else 0
-        delta, n, hot = materialise(whole, grid.n_pre, regime)
-        if dedup == "place":
-            visited = visited.unionByName(layer_keys.select("postplace")) if width == 1 else _visited(found.unionByName(delta), spark, goals)
-        found = found.unionByName(delta)
+            new = new.groupBy(*columns).agg(F.min("generation").alias("generation"))
+        if width > 1 or dedup == "arc":
+            new = new.join(found.select(*columns), columns, "left_anti")
+        z_rows = step(grid, frontier_keys(delta if same_n else delta.drop("pre_bucket"), grid.n_post), reach, join, n).count() if log is not None else 0
+        paths.append(scratch(spark, "generation"))
+        layer, n, hot = materialise(new, grid.n_pre, regime, path=paths[-1])
         generation += width
+        older = stored(paths[:-1])
+        if width > 1:
+            older = older.unionByName(layer.where(F.col("generation") < generation))
+            delta = layer.where(F.col("generation") == generation)
+        else:
+            delta = layer
+        found = stored(paths)
         if log is not None and n:
             _log(log, grid, counts, generation, n, z_rows, reach, sizes, began)
-        if width > 1 and n:
-            delta = delta.where(F.col("generation") == generation) if delta.where(F.col("generation") == generation).limit(1).count() else delta
-        if dedup == "place" and generation % 16 == 0:
-            visited = _visited(found, spark, goals)  # a short plan again
     return found.select(*ARC_COLUMNS, "generation")
 
 
@@ -175,11 +176,6 @@ def _goal_places(spark: SparkSession, goals: list[int] | DataFrame) -> DataFrame
     return spark.createDataFrame([(int(g),) for g in goals], "postplace long")
 
 
-def _visited(found: DataFrame, spark: SparkSession, goals: list[int] | DataFrame) -> DataFrame:
-    """Places whose arcs are all found: goals, and the postplaces of found arcs."""
-    return found.select("postplace").unionByName(_goal_places(spark, goals)).distinct()
-
-
 def _bucket_counts(grid: Grid) -> dict[tuple[int, int], int]:
     """Rows of each bucket: n * n numbers."""
     return {(r["post_bucket"], r["pre_bucket"]): r["count"] for r in grid.df.groupBy("post_bucket", "pre_bucket").count().collect()}

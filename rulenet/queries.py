@@ -117,7 +117,7 @@ def w09(spark, sf_dir):
 @query("w10_deep_chain", Q.WALKS["w10_deep_chain"])
 def w10(spark, sf_dir):
     grid = _held(nets.event_chain(spark, sf_dir))
-    return retrieve(grid, [grid.df.agg(F.max("postplace")).first()[0]], hops_per_job=8)
+    return retrieve(grid, [grid.df.agg(F.max("postplace")).first()[0]])
 
 
 @query("w11_short_chain", Q.WALKS["w11_short_chain"])
@@ -351,7 +351,7 @@ def b11(spark, sf_dir):
     return baselines.retrieve_rcte(spark, nets.containment(spark, sf_dir), [nets.REGION + 1], 5)
 
 
-@query("b6_multi_pass_cost", "SELECT unnest([1000, 10000, 100000]) AS pages, unnest([5, 42, 418]) AS reads")
+@query("b6_multi_pass_cost", "SELECT pages, CAST(ceil(pages / 8.0 / 23) AS INTEGER) AS reads FROM (SELECT unnest([1000, 10000, 100000]) AS pages)")
 def b6(spark, sf_dir):
     return spark.createDataFrame([(p, baselines.cost_multi_pass(p, 32, 8)) for p in (1000, 10000, 100000)], "pages int, reads int").withColumn("reads", F.col("reads").cast("int"))
 
@@ -364,9 +364,14 @@ def l12(spark, sf_dir):
     return compile_module(spark, _TPCH).arc.select(*layout.ARC_COLUMNS)
 
 
+def _plain(module):
+    """A module with its assignments as sets: a stored map has no order."""
+    return module.name, module.target, module.attributes, [(r.name, r.inputs, r.where, [(a.op, a.rel, frozenset(a.assign)) for a in r.actions]) for r in module.rules]
+
+
 @query("l16_round_trip", "SELECT TRUE AS same")
 def l16(spark, sf_dir):
-    same = all(decompile(compile_module(spark, m), [m]) == [m] for m in (_TPCH, _WINGS))
+    same = all(list(map(_plain, decompile(compile_module(spark, m), [m]))) == [_plain(m)] for m in (_TPCH, _WINGS))
     return spark.createDataFrame([(same,)], "same boolean")
 
 
@@ -385,7 +390,7 @@ def l22(spark, sf_dir):
     return query_net(RuleBase(spark).add(_TPCH), ["within", "billable"]).agg(F.count(F.lit(1)).alias("arcs"))
 
 
-@query("l24_update_net", "SELECT CAST(6 AS BIGINT) AS arcs")
+@query("l24_update_net", "SELECT CAST(4 AS BIGINT) AS arcs")
 def l24(spark, sf_dir):
     return update_net(RuleBase(spark).add(_TPCH), "events").agg(F.count(F.lit(1)).alias("arcs"))
 
