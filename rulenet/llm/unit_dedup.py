@@ -81,18 +81,20 @@ def dedup_units(docs: DataFrame, kind: str = "sentence", min_words: int = 6) ->
     joined = rows.join(removed_runs(docs, kind, min_words), "doc_id", "left").select("doc_id", "text", "runs")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            out = []
-            for doc_id, text, runs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                spans = merge_runs([(r["start"], r["stop"]) for r in runs or []])
-                kept, at = [], 0
-                for start, stop in spans:
-                    kept.append(text[at:start])
-                    at = stop
-                kept.append(text[at:])
-                out.append((doc_id, len(text), sum(e - s for s, e in spans), len(spans), [{"start": s, "stop": e} for s, e in spans], hashlib.sha256("".join(kept).encode("utf-8", "surrogatepass")).hexdigest()))
-            if out:
-                kinds = [pa.int64()] * 4 + [pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())])), pa.string()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["doc_id", "n_chars", "n_removed", "n_spans", "spans", "kept_sha256"])
+        kinds = [pa.int64()] * 4 + [pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())])), pa.string()]
+        for whole in batches:
+            for lot in range(0, whole.num_rows, 128):  # few texts at a time as Python objects
+                b = whole.slice(lot, 128)
+                out = []
+                for doc_id, text, runs in zip(*(b.column(i).to_pylist() for i in range(3))):
+                    spans = merge_runs([(r["start"], r["stop"]) for r in runs or []])
+                    kept, at = [], 0
+                    for start, stop in spans:
+                        kept.append(text[at:start])
+                        at = stop
+                    kept.append(text[at:])
+                    out.append((doc_id, len(text), sum(e - s for s, e in spans), len(spans), [{"start": s, "stop": e} for s, e in spans], hashlib.sha256("".join(kept).encode("utf-8", "surrogatepass")).hexdigest()))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["doc_id", "n_chars", "n_removed", "n_spans", "spans", "kept_sha256"])
 
     return joined.mapInArrow(work, "doc_id long, n_chars long, n_removed long, n_spans long, spans array<struct<start:long,stop:long>>, kept_sha256 string")
