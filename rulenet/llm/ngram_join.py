@@ -11,10 +11,10 @@ No bucket's pairs are all made.  Every document meets the first member of one of
 its buckets, then the first members of the others if they are in another
 component by then; the verified links give components.  Then, in buckets that
 still hold several components, members outside the largest one meet all of it, in blocks
-that are compared inside one task and give one link at most; only members that
-this leaves apart are paired one by one.  A bucket of near copies so costs a few
-rows a member, and every candidate pair is either verified or already inside one
-component.
+that are compared inside one task and give one link at most.  Members that this
+leaves apart meet one another in the same way, two blocks a task.  A bucket of
+near copies so costs a few rows a member, and every candidate pair is either
+verified or already inside one component.
 
 The number of links of a document counts all documents with a similarity of the
 threshold or more.  Links join documents of one component only, so components
@@ -92,13 +92,15 @@ def least_equal(size: int, chunk: int = CHUNK, threshold: float = THRESHOLD, tol
 _STEPS = least_equal(ROWS * BANDS)
 
 
-def surviving(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Indices of the pairs of signature rows that are not dropped."""
-    live = np.arange(len(a))
-    equal = np.zeros(len(a), np.int64)
+def surviving(a: np.ndarray, b: np.ndarray, x: np.ndarray | None = None, y: np.ndarray | None = None) -> np.ndarray:
+    """Indices of the pairs that are not dropped: signature rows k of ``a`` and ``b``, or a[x[k]] and b[y[k]]."""
+    x = np.arange(len(a)) if x is None else x
+    y = np.arange(len(b)) if y is None else y
+    live = np.arange(len(x))
+    equal = np.zeros(len(x), np.int64)
     before = 0
     for n, least in _STEPS:
-        equal[live] += (a[live, before:n] == b[live, before:n]).sum(1)
+        equal[live] += (a[x[live], before:n] == b[y[live], before:n]).sum(1)
         live = live[equal[live] >= least]
         before = n
         if not len(live):
@@ -238,6 +240,53 @@ def _meet_components(asked: DataFrame, labelled: DataFrame, sets: DataFrame, thr
     return full.groupBy("label", "block", "part").applyInPandas(meet, "a long, b long")
 
 
+def _meet_one_another(members: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
+    """a, b: links that join the components within each bucket (key, id, label), found block by block.
+
+    Buckets of the same members are compared once.  A task compares two blocks
+    of a bucket and gives no more links than it joins components.
+    """
+    kinds = members.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.bit_xor(F.xxhash64("id")).alias("x1"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("x2"), F.min("label").alias("low"), F.max("label").alias("high"))
+    once = kinds.where("low != high").groupBy("size", "x1", "x2").agg(F.min("key").alias("key")).select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
+    placed = members.join(once, "key").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    paired = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tasks = paired.select("key", "id", "label", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block")
+    full = tasks.join(sets.select("id", "signature", "hashes"), "id")
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, label, block = (pdf[c].to_numpy() for c in ("id", "label", "block"))
+        rows, cols = np.flatnonzero(block == pdf["i"].iloc[0]), np.flatnonzero(block == pdf["j"].iloc[0])
+        x, y = (g.reshape(-1) for g in np.meshgrid(rows, cols, indexing="ij"))
+        new = label[x] != label[y]
+        if pdf["i"].iloc[0] == pdf["j"].iloc[0]:
+            new &= x < y
+        x, y = x[new], y[new]
+        signatures = np.stack([np.frombuffer(s, np.uint32) for s in pdf["signature"]])
+        live = surviving(signatures, signatures, x, y)
+        x, y = x[live], y[live]
+        links: list[tuple[int, int]] = []
+        if len(x):
+            left, at_x = np.unique(x, return_inverse=True)
+            right, at_y = np.unique(y, return_inverse=True)
+            near = _similarities([np.frombuffer(h, np.uint64) for h in pdf["hashes"]], left, right)
+            good = near[at_x, at_y] >= threshold - 1e-9
+            root = {int(k): int(k) for k in label}
+
+            def top(k: int) -> int:
+                while root[k] != k:
+                    root[k] = k = root[root[k]]
+                return k
+
+            for p, q in zip(x[good].tolist(), y[good].tolist()):
+                one, two = top(int(label[p])), top(int(label[q]))
+                if one != two:
+                    root[two] = one
+                    links.append((int(ids[p]), int(ids[q])))
+        return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
+
+    return full.groupBy("key", "i", "j").applyInPandas(meet, "a long, b long")
+
+
 def _count_links(members: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     """id, links: documents linked to each class of a component, counted block by block."""
     sized = members.join(members.groupBy("label").agg(F.count(F.lit(1)).alias("size")), "label")
@@ -291,16 +340,9 @@ def similarity_classes(docs: DataFrame, threshold: float = THRESHOLD, with_links
         asked = stored(_outside(tagged).select("id", F.col("largest").alias("label")).distinct(), "asked")
         links = links.union(stored(_meet_components(asked, tagged.select("id", "label").distinct(), sets, threshold), "verified"))
         labels = components(links)
-    # what has not met yet
-    before = tagged.select("key", "id", F.col("label").alias("old"))
-    tagged = before.join(labels, "id", "left").select("key", "id", "old", F.coalesce("label", "id").alias("label"))
-    met = asked.groupBy("id").agg(F.collect_set("label").alias("met"))  # a bucket each at most
-    outside = _outside(tagged).join(met, "id", "left").select("key", F.col("id").alias("x"), F.col("old").alias("ox"), F.col("label").alias("lx"), F.coalesce("met", F.array().cast("array<bigint>")).alias("met"))
-    other = tagged.join(met, "id", "left").select("key", F.col("id").alias("y"), F.col("old").alias("oy"), F.col("label").alias("ly"), F.coalesce("met", F.array().cast("array<bigint>")).alias("met_y"))
-    new = (F.col("lx") != F.col("ly")) & ~F.array_contains("met", F.col("oy")) & ~F.array_contains("met_y", F.col("ox"))
-    cross = outside.join(other, (outside["key"] == other["key"]) & new).select(F.least("x", "y").alias("b"), F.greatest("x", "y").alias("a")).distinct()
-    more = stored(cross.select("a", "b").join(done, ["a", "b"], "left_anti"), "candidates")
-    links = links.union(stored(verify(more, sets, threshold).select("a", "b"), "verified"))
+    # what was outside in the last round has met the largest component, not yet one another
+    rest = stored(_outside(tagged).select("key", "id").join(labels, "id", "left").select("key", "id", F.coalesce("label", "id").alias("label")), "rest")
+    links = links.union(stored(_meet_one_another(rest, sets, threshold), "verified"))
     labels = stored(components(links), "labels")
     grouped = classes.select("s1", "s2", F.col("n").alias("size"), "id", "copies").join(labels, "id", "left").withColumn("label", F.coalesce("label", "id"))
     if with_links:

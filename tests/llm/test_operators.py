@@ -245,12 +245,38 @@ def test_similarity_classes_against_brute_force(spark):
         for _ in range(rng.randrange(3)):
             w[rng.randrange(150)] = f"u{rng.randrange(9999)}"
         group.append((i, " ".join(w)))
-    for d, k in ((docs, known), (frame(spark, odd_rows()), {i: t or "" for i, t in odd_rows()}), (frame(spark, group), dict(group))):
+    loose = []  # about as many pairs below the threshold as above, in the same buckets
+    for i in range(600):
+        w = list(base)
+        for _ in range(rng.randrange(9)):
+            w[rng.randrange(150)] = f"u{rng.randrange(9999)}"
+        loose.append((i, " ".join(w)))
+    for d, k in ((docs, known), (frame(spark, odd_rows()), {i: t or "" for i, t in odd_rows()}), (frame(spark, group), dict(group)), (frame(spark, loose), dict(loose))):
         got = {r["doc_id"]: (r["class_id"], r["n_links"]) for r in J.similarity_classes(d).collect()}
         want = brute_links(k)
         assert {i for i in want if got[i] != want[i]} == set()
 
 
+def test_members_meet_one_another_across_blocks(spark):
+    from rulenet.llm import ngram_join as J
+
+    rng = random.Random(5)
+    texts = []
+    for c in range(40):  # forty classes that share no link, a few members each
+        base = [f"c{c}t{rng.randrange(400)}" for _ in range(120)]
+        for _ in range(rng.randrange(1, 20)):
+            w = list(base)
+            w[rng.randrange(120)] = f"u{rng.randrange(9999)}"
+            texts.append(" ".join(w))
+    rng.shuffle(texts)
+    sets = J._full_sets(frame(spark, list(enumerate(texts))), spark.range(len(texts)))
+    members = spark.range(len(texts)).selectExpr("explode(array(7L, 9L)) as key", "id", "id as label")
+    got = J.components(J._meet_one_another(members, sets, J.THRESHOLD))
+    want = brute_links(dict(enumerate(texts)))
+    found = {r["id"]: r["label"] for r in got.collect()}
+    assert len(texts) > J.BLOCK and {i: found.get(i, i) for i in want} == {i: v[0] for i, v in want.items()}
+
+
 def test_posterior_prunes_monotonically():
     from rulenet.llm import ngram_join as J
 
