@@ -111,6 +111,24 @@ def pieces(batches: Iterator[pa.RecordBatch], rows: int = 256, chars: int = 4_00
             yield lot_i, lot_t
 
 
+def lots(batches: Iterator[pa.RecordBatch], chars: int = 16_000_000) -> Iterator[tuple[pa.Array, pa.Array]]:
+    """Ids and texts as Arrow arrays, batches put together up to about that many bytes, in the order given."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+
+    def together() -> tuple[pa.Array, pa.Array]:
+        return tuple(pa.concat_arrays([b.column(i) for b in held]) for i in (0, 1))
+
+    for batch in batches:
+        if held and size + batch.nbytes > chars:
+            yield together()
+            held, size = [], 0
+        held.append(batch)
+        size += batch.nbytes
+    if held:
+        yield together()
+
+
 def vocabulary_path(name: str) -> str:
     """Place of a public tokenizer's file; imported late as only two operators need it."""
     from rulenet import _tokenizer_assets

@@ -28,13 +28,15 @@ from __future__ import annotations
 import os
 import zlib
 from collections.abc import Iterator
+from unicodedata import normalize
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_bounds, id_text, pieces, slice_of, slices, stored, to_slices, vocabulary_path
+from rulenet.llm.common import id_bounds, id_text, lots, slice_of, slices, stored, to_slices, vocabulary_path
 
 #: Ids a segment gets before the next one starts, and the blocks that it is cut into.
 SEGMENT = 4_000_000
@@ -242,38 +244,80 @@ class ChunkTokenizer:
     of its chunks in turn.
     """
 
+    #: ASCII marks that end many words; with no apostrophe or angle bracket a run of them is a pre-token of its own.
+    MARKS = ".,;:!?$%&*#)]}\""
+
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.memory: dict[str, bytes] = {"": b""}
+        vocabulary = self.library.get_vocab()
+        self.ends_word = np.zeros(1 << 16, bool)
+        self.ends_word[[number for token, number in vocabulary.items() if token.endswith("</w>")]] = True
 
     def whole(self, text: str) -> np.ndarray:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u2")
 
-    @staticmethod
-    def _parts(chunk: str) -> tuple[str, str]:
-        stem = chunk.rstrip(".,")
-        if stem.isascii() and stem.isalpha():
-            return stem.lower(), chunk[len(stem) :]
-        return chunk, ""
-
-    def lot(self, texts: list[str], end: bytes) -> list[bytes]:
-        if len(self.memory) > REMEMBERED:
-            self.memory = {"": b""}
-        split = [t.replace("\n", " ").split(" ") for t in texts]
-        new = set().union(*split).difference(self.memory) if split else ()
-        if new:
-            # an ASCII word in other letter case, or followed by full stops or commas, has the same pre-token
-            parts = {chunk: self._parts(chunk) for chunk in new}
-            missing = list({p for both in parts.values() for p in both if p and p not in self.memory})
-            for part, e in zip(missing, self.library.encode_batch_fast(missing, add_special_tokens=False)):
-                self.memory[part] = np.array(e.ids, "<u2").tobytes()
-            for chunk, (stem, tail) in parts.items():
-                if chunk != stem:
-                    self.memory[chunk] = self.memory[stem] + (self.memory[tail] if tail else b"")
-        get = self.memory.__getitem__
-        return [b"".join(map(get, chunks)) + end for chunks in split]
+    def _split(self, chunk: str) -> tuple[str, str]:
+        """A word of letters alone and the marks after it, which are two pre-tokens; else the chunk and nothing."""
+        bare = chunk.rstrip(" ")
+        stem = bare.rstrip(self.MARKS)
+        if stem.isascii():
+            if stem.isalpha():
+                return stem.lower(), bare[len(stem) :]
+        elif stem.isalpha() and normalize("NFC", stem).lower().isalpha():  # some letters come apart into marks
+            return stem, bare[len(stem) :]
+        return bare, ""
+
+    def _learn_words(self, words: list[str]) -> None:
+        """Words of letters alone, many to a call, parted at the ids that end a word."""
+        for k in range(0, len(words), 500):
+            some = words[k : k + 500]
+            ids = np.array(self.library.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u2")
+            stops = (np.flatnonzero(self.ends_word[ids]) + 1) * 2
+            if len(stops) != len(some):  # every word has one end at least, so some word has several pre-tokens
+                self._learn_each(some)
+                continue
+            data, stops = ids.tobytes(), stops.tolist()
+            self.memory.update(zip(some, map(data.__getitem__, map(slice, [0, *stops[:-1]], stops))))
+
+    def _learn_each(self, chunks: list[str]) -> None:
+        for chunk, e in zip(chunks, self.library.encode_batch_fast(chunks, add_special_tokens=False)):
+            self.memory[chunk] = np.array(e.ids, "<u2").tobytes()
+
+    def _encoded(self, chunks: list[str]) -> list[bytes]:
+        """Ids of distinct chunks, each encoded when first met."""
+        memory = self.memory
+        if len(memory) > REMEMBERED:
+            memory = self.memory = {"": b""}
+        new = [chunk for chunk in chunks if chunk not in memory]
+        parts = list(map(self._split, new))
+        missing = {p for both in parts for p in both if p not in memory}
+        self._learn_words([p for p in missing if p.isalpha()])
+        self._learn_each([p for p in missing if not p.isalpha()])
+        for chunk, (stem, tail) in zip(new, parts):
+            memory[chunk] = memory[stem] + memory[tail]
+        return list(map(memory.__getitem__, chunks))
+
+    def lot(self, texts: pa.Array, end: bytes) -> pa.Array:
+        """Ids of each text, then ``end``: distinct chunks are encoded, the rest is taken by their numbers in Arrow."""
+        texts = texts.cast(pa.large_string())
+        spans = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1] if len(texts) else np.zeros(1, np.int64)
+        data = np.frombuffer(texts.buffers()[2], np.uint8)[spans[0] : spans[-1]].copy() if spans[-1] > spans[0] else np.empty(0, np.uint8)
+        spans = spans - spans[0]
+        data[data == 10] = 32
+        # a chunk starts at a text's start or just after a space, which stays at the end of the one before
+        cut = np.zeros(len(data) + 1, bool)
+        np.equal(data, 32, out=cut[1:])
+        cut[spans] = True
+        starts = np.flatnonzero(cut)
+        chunks = pa.Array.from_buffers(pa.large_string(), len(starts) - 1, [None, pa.py_buffer(starts), pa.py_buffer(data)]).dictionary_encode()
+        ids = pa.array(self._encoded(chunks.dictionary.to_pylist()), pa.large_binary()).take(chunks.indices)
+        at = np.frombuffer(ids.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
+        bounds = np.ascontiguousarray(at[np.searchsorted(starts, spans)])
+        own = pa.Array.from_buffers(pa.large_binary(), len(texts), [None, pa.py_buffer(bounds), ids.buffers()[2] if len(ids) else pa.py_buffer(b"")])
+        return pc.binary_join_element_wise(own, pa.scalar(end, pa.large_binary()), pa.scalar(b"", pa.large_binary())).cast(pa.binary())
 
 
 _TOKENIZERS: dict[str, ChunkTokenizer] = {}
@@ -292,8 +336,8 @@ def tokenize(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = tokenizer(vocabulary_path(vocabulary))
         end = np.array([end_id], "<u2").tobytes()
-        for ids, texts in pieces(batches):
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(t.lot(texts, end), pa.binary())], ["doc_id", "ids"])
+        for ids, texts in lots(batches):
+            yield pa.RecordBatch.from_arrays([ids, t.lot(texts, end)], ["doc_id", "ids"])
 
     return id_text(docs).mapInArrow(work, "doc_id long, ids binary")
 
