@@ -10,9 +10,9 @@ The model mixes predictions of order 2, 1 and 0.  Hashed contexts of the last
 two ids and of the last id each name one likely next id with a confidence.  The
 chance that such a named id comes is learned for each pair of confidences (the
 mixing weights adapt within the block), the rest of the probability goes to
-order 0: an adaptive distribution of the id's number of bits, and even odds
-among ids of as many bits.  An id takes one range-coder step if it was named,
-else three.
+order 0: an adaptive distribution of the id's number of bits.  An id takes one
+range-coder step; of an id that was not named, the bits below the leading one
+(even odds) stand plainly at the end of the block, in reverse order of words.
 
 Segments are rows of a Spark table (the container is Parquet, one file a slice
 of ascending doc_id), so writing goes through Spark's commit protocol, in any
@@ -40,63 +40,80 @@ from rulenet.llm.common import id_bounds, id_text, lots, slice_of, slices, store
 
 #: Ids a segment gets before the next one starts, and the blocks that it is cut into.
 SEGMENT = 4_000_000
-LANES = 2048
+LANES = 4096
 SHORTEST_BLOCK = 256
 #: Chunks remembered by a worker before it starts afresh.
 REMEMBERED = 800_000
 _CONTEXTS = 512  # hashed contexts a lane, of either order
 _CLASSES = 17  # order 0: the number of bits of an id
-_LEAST = 64  # share of 2**16 that no class falls below by more than half
+_LEAST = 64  # share of 2**15 that no class falls below by more than half
 _FULL = np.int64(0xFFFFFFFF)
 
 
-def _class_targets() -> np.ndarray:
-    j = np.arange(_CLASSES + 1)
-    return np.stack([np.where(j <= c, j * _LEAST, 65536 - (_CLASSES - j) * _LEAST) for c in range(_CLASSES)]).astype(np.int32)
+def _bits_table() -> np.ndarray:
+    return np.frexp(np.arange(65537, dtype=np.float64))[1].astype(np.int8) - np.int8(1)
 
 
 class LaneModel:
-    """Adaptive model of many blocks at once; every array has a row for each lane."""
+    """Adaptive model of many blocks at once, a lane each.
+
+    A symbol is an id plus one, and its class one less than its number of bits.
+    Chances are of 15 bits, bounds in the coder's scale of 24 bits.
+    """
 
     def __init__(self, lanes: int):
-        self.row = np.arange(lanes) * _CONTEXTS
-        self.named = [np.zeros(lanes * _CONTEXTS, np.int64) for _ in range(2)]  # (id + 1) * 4 + confidence
-        self.cell0 = np.arange(lanes) * 16
-        self.edges = [np.full(lanes * 16, 9000, np.int64), np.full(lanes * 16, 14000, np.int64)]
-        self.cdf = np.tile((np.arange(_CLASSES + 1) * 65536 // _CLASSES).astype(np.int32), (lanes, 1))
-        self.targets = _class_targets()
+        self.lanes, self.lane = lanes, np.arange(lanes)
+        self.row, self.cell0 = self.lane * _CONTEXTS, self.lane * 16
+        self.named = [np.zeros(lanes * _CONTEXTS, np.int32) for _ in range(2)]  # symbol * 4 + confidence; 0: none
+        self.edges = np.tile(np.array([4500, 7000], np.int16), lanes * 16).view(np.int32)  # two edges a cell
+        self.goals = np.array([[32400, 32600], [150, 32600], [150, 350]], np.int16).reshape(-1).view(np.int32)
+        self.cdf = np.repeat((np.arange(_CLASSES + 1) * 32767 // _CLASSES).astype(np.int16)[:, None], lanes, axis=1)
+        self.inner, self.flat = self.cdf[1:_CLASSES], self.cdf.reshape(-1)
+        self.least = (np.arange(1, _CLASSES, dtype=np.int16) * _LEAST)[:, None]
+        self.numbers = np.arange(1, _CLASSES, dtype=np.int8)[:, None]
+        self.rise = np.int16(32768 - _CLASSES * _LEAST)
         self.last = [np.zeros(lanes, np.int64), np.zeros(lanes, np.int64)]
-        self.edge_goal = [np.array([64800, 300, 300]), np.array([65200, 65200, 700])]
 
     def look(self) -> None:
-        """Named ids of order 2 and 1 (-1: none), and the two edges between order 2, order 1 and order 0."""
+        """Named symbols of order 1 and 2, and the bounds between order 2, order 1 and order 0."""
         one, two = self.last
         h = one * 40503
-        self.at = [self.row + ((h >> 5) & (_CONTEXTS - 1)), self.row + (((h + two * 30011) >> 5) & (_CONTEXTS - 1))]
-        e1, e2 = self.entry = [self.named[0][self.at[0]], self.named[1][self.at[1]]]
-        self.cell = self.cell0 + (((e2 & 3) << 2) | (e1 & 3))
-        self.edge1, self.edge2 = self.edges[0][self.cell], self.edges[1][self.cell]
-        self.id1, self.id2 = (e1 >> 2) - 1, (e2 >> 2) - 1
-
-    def learn(self, ids: np.ndarray, kind: np.ndarray) -> None:
-        self.edges[0][self.cell] = self.edge1 + ((self.edge_goal[0][kind] - self.edge1) >> 5)
-        self.edges[1][self.cell] = self.edge2 + ((self.edge_goal[1][kind] - self.edge2) >> 5)
-        new = (ids + 1) << 2
-        for table, at, e, named in zip(self.named, self.at, self.entry, (self.id1, self.id2)):
-            conf = e & 3
-            table[at] = np.where(named == ids, e + (conf < 3), np.where(conf > 1, e - 2, new))
-        self.last = [ids, self.last[0]]
-
-    def learn_class(self, lanes: np.ndarray, which: np.ndarray) -> None:
-        if len(lanes) == len(self.cdf):
-            self.cdf += (self.targets[which] - self.cdf) >> 5
-        else:
-            part = self.cdf[lanes]
-            self.cdf[lanes] = part + ((self.targets[which] - part) >> 5)
-
-
-def _bits(ids: np.ndarray) -> np.ndarray:
-    return np.frexp(ids.astype(np.float64))[1].astype(np.int64)
+        self.at = [((h >> 5) & (_CONTEXTS - 1)) + self.row, (((h + two * 30011) >> 5) & (_CONTEXTS - 1)) + self.row]
+        e1, e2 = self.entry = [self.named[0].take(self.at[0]), self.named[1].take(self.at[1])]
+        self.conf = [e1 & 3, e2 & 3]
+        self.cell = ((self.conf[1] << 2) | self.conf[0]) + self.cell0
+        self.pair = self.edges.take(self.cell).view(np.int16).reshape(-1, 2)
+        both = self.pair.astype(np.int64)
+        self.edge1, self.edge2, self.rest = both[:, 0] << 9, both[:, 1] << 9, 32768 - both[:, 1]
+        self.one, self.two = e1 >> 2, e2 >> 2
+
+    def class_at(self, t: np.ndarray) -> np.ndarray:
+        """The class whose part of order 0 holds t."""
+        v = ((((t - self.edge2 + 1) << 6) - 1) / self.rest).astype(np.int64)
+        below = self.inner <= np.clip(v, 0, 32767).astype(np.int16)
+        return np.add.reduce(below.view(np.int8), axis=0, dtype=np.int8)
+
+    def interval(self, hit2: np.ndarray, hit1: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(start, size) of a symbol that order 2 named, else order 1, else of class c."""
+        at = c * self.lanes + self.lane
+        start = np.where(hit1, self.edge1, self.edge2 + ((self.rest * self.flat.take(at)) >> 6))
+        stop = np.where(hit1, self.edge2, self.edge2 + ((self.rest * self.flat.take(at + self.lanes)) >> 6))
+        start[hit2] = 0
+        return start, np.where(hit2, self.edge1, stop) - start
+
+    def learn(self, symbols: np.ndarray, kind: np.ndarray, hits: list[np.ndarray], c: np.ndarray) -> None:
+        """``hits``: whether the names of order 1 and 2 were right; ``c``: the class as 8-bit numbers."""
+        self.pair += (self.goals.take(kind).view(np.int16).reshape(-1, 2) - self.pair) >> 5
+        self.edges[self.cell] = self.pair.reshape(-1).view(np.int32)
+        new = (symbols << 2).astype(np.int32)
+        for table, at, e, conf, hit in zip(self.named, self.at, self.entry, self.conf, hits):
+            table[at] = np.where(hit, e + (conf < 3), np.where(conf > 1, e - 2, new))
+        step = np.multiply((self.numbers > c).view(np.int8), self.rise, dtype=np.int16)
+        step += self.least
+        step -= self.inner
+        step >>= 5
+        self.inner += step
+        self.last = [symbols, self.last[0]]
 
 
 class _Writer:
@@ -106,61 +123,97 @@ class _Writer:
         self.low = np.zeros(lanes, np.int64)
         self.range = np.full(lanes, (1 << 48) - 1, np.int64)
         self.out = np.zeros((lanes, room), np.int32)
-        self.n = np.zeros(lanes, np.int64)
-
-    def put(self, lanes: np.ndarray, start: np.ndarray, size: np.ndarray) -> None:
-        r = self.range[lanes] >> 16
-        self.low[lanes] += r * start
-        rng = r * size
-        self.range[lanes] = rng
-        short = lanes[rng <= _FULL]
-        if len(short):
-            low = self.low[short]
-            n = self.n[short]
-            self.out[short, n] = low >> 32
-            self.n[short] = n + 1
+        self.flat = self.out.reshape(-1)
+        self.base = np.arange(lanes) * room
+        self.at = self.base.copy()
+
+    def put(self, start: np.ndarray, size: np.ndarray) -> None:
+        r = self.range >> 24
+        self.low += r * start
+        np.multiply(r, size, out=self.range)
+        short = np.flatnonzero(self.range <= _FULL)
+        while len(short):
+            low, at, rng = self.low[short], self.at[short], self.range[short] << 16
+            self.flat[at] = low >> 32
+            self.at[short] = at + 1
             self.low[short] = (low & _FULL) << 16
-            self.range[short] <<= 16
+            self.range[short] = rng
+            short = short[rng <= _FULL]
 
-    def finish(self) -> list[bytes]:
-        every = np.arange(len(self.n))
+    def finish(self) -> list[np.ndarray]:
         for shift in (32, 16, 0):
-            self.out[every, self.n] = (self.low >> shift) & (0x1FFFF if shift == 32 else 0xFFFF)
-            self.n += 1
-        carry = np.zeros(len(self.n), np.int32)
-        for k in range(int(self.n.max()) - 1, -1, -1):
-            digit = self.out[:, k] + carry
-            self.out[:, k] = digit & 0xFFFF
-            carry = digit >> 16
-        words = self.out.astype("<u2")
-        return [words[i, : self.n[i]].tobytes() for i in range(len(self.n))]
+            self.flat[self.at] = (self.low >> shift) & (0x1FFFF if shift == 32 else 0xFFFF)
+            self.at += 1
+        n = self.at - self.base
+        carry = np.zeros(len(n), np.int32)
+        columns = np.ascontiguousarray(self.out[:, : int(n.max())].T)
+        for digits in columns[::-1]:
+            digits += carry
+            carry = digits >> 16
+            digits &= 0xFFFF
+        words = np.ascontiguousarray(columns.T.astype("<u2"))
+        return [words[i, :k] for i, k in enumerate(n.tolist())]
+
+
+def _plain_bits(values: np.ndarray, widths: np.ndarray) -> list[np.ndarray]:
+    """For each row of numbers of so many bits, the 16-bit words that hold them one after another."""
+    lanes = len(values)
+    ends = np.cumsum(widths, axis=1, dtype=np.int64)
+    room = int(ends[:, -1].max() >> 4) + 2
+    begin = ends - widths
+    put = values << (begin & 15)
+    word = ((begin >> 4) + np.arange(lanes)[:, None] * room).reshape(-1)
+    put = put.reshape(-1)
+    words = np.zeros(lanes * room, np.int64)
+    first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
+    words[word[first]] = np.add.reduceat(put & 0xFFFF, first)
+    over = np.flatnonzero(put >> 16)  # one number at most runs over into a word
+    words[word[over] + 1] += put[over] >> 16
+    grid = words.astype("<u2").reshape(lanes, room)
+    return [grid[i, :k] for i, k in enumerate(((ends[:, -1] + 15) >> 4).tolist())]
 
 
 class _Reader:
+    """The coder's digits from the front of each payload, plain bits from its end."""
+
     def __init__(self, payloads: list[bytes]):
         lanes = len(payloads)
-        lengths = np.array([len(p) // 2 for p in payloads])
-        self.words = np.zeros((lanes, int(lengths.max()) + 4), np.int64)
-        for i, p in enumerate(payloads):
-            self.words[i, : lengths[i]] = np.frombuffer(p, "<u2")
-        self.code = (self.words[:, 0] << 32) | (self.words[:, 1] << 16) | self.words[:, 2]
+        lengths = [len(p) // 2 for p in payloads]
+        room = max(lengths) + 4
+        words = np.zeros((lanes, room), np.uint16)
+        turned = np.zeros((lanes, room), np.uint32)
+        for i, (p, k) in enumerate(zip(payloads, lengths)):
+            words[i, :k] = np.frombuffer(p, "<u2")
+            turned[i, :k] = words[i, :k][::-1]
+        turned[:, :-1] |= turned[:, 1:] << 16  # every word with the next one above it
+        self.words, self.turned = words.reshape(-1), turned.reshape(-1)
+        self.base = np.arange(lanes) * room
+        first = words[:, :3].astype(np.int64)
+        self.code = (first[:, 0] << 32) | (first[:, 1] << 16) | first[:, 2]
         self.range = np.full(lanes, (1 << 48) - 1, np.int64)
-        self.n = np.full(lanes, 3, np.int64)
-
-    def peek(self, lanes: np.ndarray) -> np.ndarray:
-        self.r = self.range[lanes] >> 16
-        return np.minimum(self.code[lanes] // self.r, 65535)
-
-    def take(self, lanes: np.ndarray, start: np.ndarray, size: np.ndarray) -> None:
-        self.code[lanes] -= self.r * start
-        rng = self.r * size
-        self.range[lanes] = rng
-        short = lanes[rng <= _FULL]
-        if len(short):
-            n = self.n[short]
-            self.code[short] = (self.code[short] << 16) | self.words[short, np.minimum(n, self.words.shape[1] - 1)]  # a damaged block may run on
-            self.n[short] = n + 1
-            self.range[short] <<= 16
+        self.at = self.base + 3
+        self.bit = self.base << 4
+        self.masks = (1 << np.arange(_CLASSES)) - 1
+
+    def peek(self) -> np.ndarray:
+        """Place in the scale of 24 bits; the quotient of such numbers is exact in double precision."""
+        self.r = self.range >> 24
+        return np.minimum((self.code / self.r).astype(np.int64), (1 << 24) - 1)
+
+    def take(self, start: np.ndarray, size: np.ndarray) -> None:
+        self.code -= self.r * start
+        np.multiply(self.r, size, out=self.range)
+        short = np.flatnonzero(self.range <= _FULL)
+        while len(short):
+            at, rng = self.at[short], self.range[short] << 16
+            self.code[short] = (self.code[short] << 16) | self.words.take(at, mode="clip")  # a damaged block may run on
+            self.at[short] = at + 1
+            self.range[short] = rng
+            short = short[rng <= _FULL]
+
+    def plain(self, widths: np.ndarray) -> np.ndarray:
+        pair = self.turned.take(self.bit >> 4, mode="clip").astype(np.int64)
+        return (pair >> (self.bit & 15)) & self.masks.take(widths)
 
 
 def block_length(n: int) -> int:
@@ -174,29 +227,23 @@ def encode_ids(ids: np.ndarray) -> tuple[int, list[bytes], list[int]]:
         return SHORTEST_BLOCK, [], []
     length = block_length(n)
     lanes = -(-n // length)
-    grid = np.zeros(lanes * length, np.int64)
-    grid[:n] = ids
-    columns = np.ascontiguousarray(grid.reshape(lanes, length).T)
-    every = np.arange(lanes)
-    model, coder = LaneModel(lanes), _Writer(lanes, 3 * length + 4)
-    for row in columns:
+    grid = np.ones(lanes * length, np.int64)
+    grid[:n] += ids
+    grid = grid.reshape(lanes, length)
+    columns = np.ascontiguousarray(grid.T)
+    classes = _bits_table().take(columns)
+    unnamed = np.empty((length, lanes), bool)
+    model, coder = LaneModel(lanes), _Writer(lanes, 2 * length + 8)
+    for row, c, free in zip(columns, classes, unnamed):
         model.look()
-        kind = np.where(row == model.id2, 0, np.where(row == model.id1, 1, 2))
-        start = np.where(kind == 0, 0, np.where(kind == 1, model.edge1, model.edge2))
-        stop = np.where(kind == 0, model.edge1, np.where(kind == 1, model.edge2, 65536))
-        coder.put(every, start, stop - start)
-        other = np.flatnonzero(kind == 2)
-        if len(other):
-            part = row[other]
-            c = _bits(part)
-            first = model.cdf[other, c].astype(np.int64)
-            coder.put(other, first, model.cdf[other, c + 1] - first)
-            free = np.maximum(c - 1, 0)
-            coder.put(other, (part - np.where(c > 0, 1 << free, 0)) << (16 - free), np.int64(1) << (16 - free))
-            model.learn_class(other, c)
-        model.learn(row, kind)
+        hit1, hit2 = row == model.one, row == model.two
+        np.logical_not(hit1 | hit2, out=free)
+        coder.put(*model.interval(hit2, hit1, c.astype(np.int64)))
+        model.learn(row, np.where(hit2, 0, free + 1), [hit1, hit2], c)
+    widths = np.ascontiguousarray((classes * unnamed).T)
+    plain = _plain_bits(grid & ((1 << widths.astype(np.int64)) - 1), widths)
     sums = [zlib.crc32(ids[k : k + length].astype("<u4").tobytes()) for k in range(0, n, length)]
-    return length, coder.finish(), sums
+    return length, [np.concatenate([front, back[::-1]]).tobytes() for front, back in zip(coder.finish(), plain)], sums
 
 
 def decode_ids(n: int, length: int, payloads: list[bytes], sums: list[int]) -> np.ndarray:
@@ -204,31 +251,20 @@ def decode_ids(n: int, length: int, payloads: list[bytes], sums: list[int]) -> n
     if not n:
         return np.empty(0, np.uint32)
     lanes = len(payloads)
-    every = np.arange(lanes)
     model, coder = LaneModel(lanes), _Reader(payloads)
-    columns = np.empty((length, lanes), np.int64)
-    for k in range(length):
+    class_of = _bits_table()
+    columns = np.empty((length, lanes), np.uint16)
+    for column in columns:
         model.look()
-        t = coder.peek(every)
-        kind = (t >= model.edge1).astype(np.int64) + (t >= model.edge2)
-        start = np.where(kind == 0, 0, np.where(kind == 1, model.edge1, model.edge2))
-        stop = np.where(kind == 0, model.edge1, np.where(kind == 1, model.edge2, 65536))
-        coder.take(every, start, stop - start)
-        row = np.where(kind == 0, model.id2, model.id1)
-        other = np.flatnonzero(kind == 2)
-        if len(other):
-            t = coder.peek(other)
-            edges = model.cdf if len(other) == lanes else model.cdf[other]
-            c = (edges[:, 1:] <= t[:, None]).sum(1)
-            first = model.cdf[other, c].astype(np.int64)
-            coder.take(other, first, model.cdf[other, c + 1] - first)
-            free = np.maximum(c - 1, 0)
-            low = coder.peek(other) >> (16 - free)
-            coder.take(other, low << (16 - free), np.int64(1) << (16 - free))
-            row[other] = low + np.where(c > 0, 1 << free, 0)
-            model.learn_class(other, c)
-        model.learn(row, kind)
-        columns[k] = row
+        t = coder.peek()
+        c = model.class_at(t).astype(np.int64)
+        free, not2 = t >= model.edge2, t >= model.edge1
+        start, size = model.interval(~not2, not2 & ~free, c)
+        coder.take(start, size)
+        row = np.where(free, (1 << c) + coder.plain(c), np.where(not2, model.one, model.two))
+        coder.bit += c * free
+        model.learn(row, not2.astype(np.int64) + free, [row == model.one, row == model.two], class_of.take(row, mode="clip"))
+        np.subtract(row, 1, out=column, casting="unsafe")
     ids = np.ascontiguousarray(columns.T).reshape(-1)[:n].astype("<u4")
     for k, want in enumerate(sums):
         if zlib.crc32(ids[k * length : (k + 1) * length].tobytes()) != want:
