@@ -28,7 +28,6 @@ from __future__ import annotations
 import os
 import zlib
 from collections.abc import Iterator
-from unicodedata import normalize
 
 import numpy as np
 import pyarrow as pa
@@ -295,17 +294,6 @@ class ChunkTokenizer:
     def whole(self, text: str) -> np.ndarray:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u2")
 
-    def _split(self, chunk: str) -> tuple[str, str]:
-        """A word of letters alone and the marks after it, which are two pre-tokens; else the chunk and nothing."""
-        bare = chunk.rstrip(" ")
-        stem = bare.rstrip(self.MARKS)
-        if stem.isascii():
-            if stem.isalpha():
-                return stem.lower(), bare[len(stem) :]
-        elif stem.isalpha() and normalize("NFC", stem).lower().isalpha():  # some letters come apart into marks
-            return stem, bare[len(stem) :]
-        return bare, ""
-
     def _learn_words(self, words: list[str]) -> None:
         """Words of letters alone, many to a call, parted at the ids that end a word."""
         for k in range(0, len(words), 500):
@@ -322,19 +310,32 @@ class ChunkTokenizer:
         for chunk, e in zip(chunks, self.library.encode_batch_fast(chunks, add_special_tokens=False)):
             self.memory[chunk] = np.array(e.ids, "<u2").tobytes()
 
-    def _encoded(self, chunks: list[str]) -> list[bytes]:
-        """Ids of distinct chunks, each encoded when first met."""
+    def _encoded(self, parts: list[str]) -> list[bytes]:
+        """Ids of distinct parts of chunks, each encoded when first met."""
         memory = self.memory
         if len(memory) > REMEMBERED:
             memory = self.memory = {"": b""}
-        new = [chunk for chunk in chunks if chunk not in memory]
-        parts = list(map(self._split, new))
-        missing = {p for both in parts for p in both if p not in memory}
-        self._learn_words([p for p in missing if p.isalpha()])
-        self._learn_each([p for p in missing if not p.isalpha()])
-        for chunk, (stem, tail) in zip(new, parts):
-            memory[chunk] = memory[stem] + memory[tail]
-        return list(map(memory.__getitem__, chunks))
+        new = [part for part in parts if part not in memory]
+        self._learn_words([part for part in new if part.isalpha()])
+        self._learn_each([part for part in new if not part.isalpha()])
+        return list(map(memory.__getitem__, parts))
+
+    def _chunk_ids(self, chunks: pa.Array) -> pa.Array:
+        """Ids of distinct chunks; a word of letters alone and the marks after it are two pre-tokens, looked up apart."""
+        bare = pc.ascii_rtrim(chunks, " ")
+        stem = pc.ascii_rtrim(bare, self.MARKS)
+        plain = pc.string_is_ascii(stem)
+        whole = pc.utf8_is_alpha(pc.utf8_lower(pc.utf8_normalize(pc.if_else(plain, "a", stem), "NFC")))  # some letters come apart into marks
+        apart = pc.and_(pc.utf8_is_alpha(stem), whole)
+        bare = pc.if_else(apart, pc.ascii_lower(bare), bare)
+        size = pc.if_else(apart, pc.binary_length(stem), pc.binary_length(bare)).to_numpy(zero_copy_only=False)
+        at = np.frombuffer(bare.buffers()[1], np.int64)[bare.offset : bare.offset + len(bare) + 1]
+        cuts = np.empty(2 * len(bare) + 1, np.int64)
+        cuts[::2], cuts[1::2] = at, at[:-1] + size
+        parts = pa.Array.from_buffers(pa.large_string(), 2 * len(bare), [None, pa.py_buffer(cuts), bare.buffers()[2]]).dictionary_encode()
+        ids = pa.array(self._encoded(parts.dictionary.to_pylist()), pa.large_binary()).take(parts.indices)
+        ends = np.ascontiguousarray(np.frombuffer(ids.buffers()[1], np.int64)[: len(ids) + 1 : 2])
+        return pa.Array.from_buffers(pa.large_binary(), len(bare), [None, pa.py_buffer(ends), ids.buffers()[2]])
 
     def lot(self, texts: pa.Array, end: bytes) -> pa.Array:
         """Ids of each text, then ``end``: distinct chunks are encoded, the rest is taken by their numbers in Arrow."""
@@ -349,7 +350,7 @@ class ChunkTokenizer:
         cut[spans] = True
         starts = np.flatnonzero(cut)
         chunks = pa.Array.from_buffers(pa.large_string(), len(starts) - 1, [None, pa.py_buffer(starts), pa.py_buffer(data)]).dictionary_encode()
-        ids = pa.array(self._encoded(chunks.dictionary.to_pylist()), pa.large_binary()).take(chunks.indices)
+        ids = self._chunk_ids(chunks.dictionary).take(chunks.indices) if len(chunks) else []
         at = np.frombuffer(ids.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
         bounds = np.ascontiguousarray(at[np.searchsorted(starts, spans)])
         own = pa.Array.from_buffers(pa.large_binary(), len(texts), [None, pa.py_buffer(bounds), ids.buffers()[2] if len(ids) else pa.py_buffer(b"")])
