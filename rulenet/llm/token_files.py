@@ -43,7 +43,7 @@ LANES = 4096
 SHORTEST_BLOCK = 256
 #: Chunks remembered by a worker before it starts afresh.
 REMEMBERED = 800_000
-_CONTEXTS = 512  # hashed contexts a lane, of either order
+_CONTEXTS = 256  # hashed contexts a lane, of either order
 _CLASSES = 17  # order 0: the number of bits of an id
 _LEAST = 64  # share of 2**15 that no class falls below by more than half
 _FULL = np.int64(0xFFFFFFFF)
@@ -283,9 +283,13 @@ class ChunkTokenizer:
     MARKS = ".,;:!?$%&*#)]}\""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
         self.library = Tokenizer.from_file(path)
+        # ASCII words between spaces need no more of the normaliser and the pattern than this
+        self.ascii_words = Tokenizer.from_file(path)
+        self.ascii_words.normalizer = normalizers.Lowercase()
+        self.ascii_words.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.memory: dict[str, bytes] = {"": b""}
         vocabulary = self.library.get_vocab()
         self.ends_word = np.zeros(1 << 16, bool)
@@ -294,11 +298,11 @@ class ChunkTokenizer:
     def whole(self, text: str) -> np.ndarray:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u2")
 
-    def _learn_words(self, words: list[str]) -> None:
+    def _learn_words(self, words: list[str], library) -> None:
         """Words of letters alone, many to a call, parted at the ids that end a word."""
         for k in range(0, len(words), 500):
             some = words[k : k + 500]
-            ids = np.array(self.library.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u2")
+            ids = np.array(library.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u2")
             stops = (np.flatnonzero(self.ends_word[ids]) + 1) * 2
             if len(stops) != len(some):  # every word has one end at least, so some word has several pre-tokens
                 self._learn_each(some)
@@ -315,9 +319,13 @@ class ChunkTokenizer:
         memory = self.memory
         if len(memory) > REMEMBERED:
             memory = self.memory = {"": b""}
-        new = [part for part in parts if part not in memory]
-        self._learn_words([part for part in new if part.isalpha()])
-        self._learn_each([part for part in new if not part.isalpha()])
+        new: tuple[list[str], list[str], list[str]] = ([], [], [])
+        for part in parts:
+            if part not in memory:
+                new[0 if not part.isalpha() else 1 if part.isascii() else 2].append(part)
+        self._learn_each(new[0])
+        self._learn_words(new[1], self.ascii_words)
+        self._learn_words(new[2], self.library)
         return list(map(memory.__getitem__, parts))
 
     def _chunk_ids(self, chunks: pa.Array) -> pa.Array:
