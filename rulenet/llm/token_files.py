@@ -226,21 +226,26 @@ def encode_ids(ids: np.ndarray) -> tuple[int, list[bytes], list[int]]:
         return SHORTEST_BLOCK, [], []
     length = block_length(n)
     lanes = -(-n // length)
-    grid = np.ones(lanes * length, np.int64)
-    grid[:n] += ids
+    grid = np.zeros(lanes * length, np.uint16)
+    grid[:n] = ids
     grid = grid.reshape(lanes, length)
     columns = np.ascontiguousarray(grid.T)
-    classes = _bits_table().take(columns)
-    unnamed = np.empty((length, lanes), bool)
-    model, coder = LaneModel(lanes), _Writer(lanes, 2 * length + 8)
-    for row, c, free in zip(columns, classes, unnamed):
+    class_of = _bits_table()
+    widths = np.empty((length, lanes), np.int8)
+    model, coder = LaneModel(lanes), _Writer(lanes, length + length // 8 + 16)  # an id takes less than 18 bits
+    for column, width in zip(columns, widths):
+        row = np.add(column, 1, dtype=np.int64)
+        c = class_of.take(row)
         model.look()
         hit1, hit2 = row == model.one, row == model.two
-        np.logical_not(hit1 | hit2, out=free)
+        free = ~(hit1 | hit2)
         coder.put(*model.interval(hit2, hit1, c.astype(np.int64)))
         model.learn(row, np.where(hit2, 0, free + 1), [hit1, hit2], c)
-    widths = np.ascontiguousarray((classes * unnamed).T)
-    plain = _plain_bits(grid & ((1 << widths.astype(np.int64)) - 1), widths)
+        np.multiply(c, free, out=width)
+    plain: list[np.ndarray] = []
+    for k in range(0, lanes, 256):
+        width = np.ascontiguousarray(widths[:, k : k + 256].T)
+        plain += _plain_bits((grid[k : k + 256] + np.int64(1)) & ((1 << width.astype(np.int64)) - 1), width)
     sums = [zlib.crc32(ids[k : k + length].astype("<u4").tobytes()) for k in range(0, n, length)]
     return length, [np.concatenate([front, back[::-1]]).tobytes() for front, back in zip(coder.finish(), plain)], sums
 
