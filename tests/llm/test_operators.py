@@ -410,6 +410,25 @@ def test_token_files_equal_the_library(spark, texts, small):
             at += len(ids)
 
 
+def test_chunks_are_encoded_as_the_library_would():
+    import random
+
+    import pyarrow as pa
+
+    from rulenet.llm import token_files as F
+
+    t = F.ChunkTokenizer(P.path("word_bpe_49k.json"))
+    end = np.array([1], "<u2").tobytes()
+    pick = random.Random(5)
+    signs = ["a", "B", "word", "\u00e9", "e\u0301", "\u0301", "\u0130", "\u00df", "\u03a3", "\u0958", "\u4e2d\u6587", "\ufb01", "\u2167", "\U0001f600", "'s", "'S", "don't", " ", "  ", "\t", "\n", "\r", "\u2028", "\u00a0", "1", "23", "$", "%%", ".", ",", "!", ")", '"', "<|endoftext|>", "<|ENDOFTEXT|>"]
+    for _ in range(100):
+        texts = ["".join(pick.choice(signs) for _ in range(pick.randrange(12))) for _ in range(40)]
+        for text, got in zip(texts, t.lot(pa.array(texts, pa.string()), end)):
+            assert got.as_py() == t.whole(text).tobytes() + end, text
+    assert len(t.lot(pa.array([], pa.string()), end)) == 0
+    assert t.lot(pa.array(["x", "", "a b"], pa.string()).slice(1), end).to_pylist() == [end, t.whole("a b").tobytes() + end]
+
+
 def test_coder_round_trips_and_checks():
     from rulenet.llm import token_files as F
 
