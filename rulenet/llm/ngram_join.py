@@ -169,25 +169,39 @@ def verify(pairs: DataFrame, sets: DataFrame, threshold: float = THRESHOLD) -> D
     return joined.mapInArrow(work, "a long, b long, similarity double")
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """id, label (least id of its component) of every end of an edge.
 
-    Each round takes the least label among neighbours, then the label's own
-    label, so paths shorten by more than half a round; labels are written out
-    between rounds.
+    Each round hangs every root on the least root among its neighbours, if that
+    is less, follows the parents to their roots by doubling, and keeps the edges
+    between different roots only.  A root that hangs on no other gets another
+    one below it or stands next to a lesser root in the next round, so the roots
+    of unfinished components at least halve in two rounds, whatever the shape
+    and the order of ids; the loops end when nothing is left to change.
     """
-    both = stored(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "links")
-    labels = stored(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("label")).select(F.col("a").alias("id"), "label"), "labels")
-    for _ in range(max_rounds):
-        near = both.join(labels.select(F.col("id").alias("b"), F.col("label").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
-        stepped = labels.join(near, labels["id"] == near["a"]).select("id", F.col("label").alias("old"), F.least("label", "other").alias("label"))
-        over = labels.select(F.col("id").alias("via"), F.col("label").alias("further"))
-        jumped = stored(stepped.join(over, stepped["label"] == over["via"], "left").select("id", "old", F.least("label", F.coalesce("further", "label")).alias("label")), "labels")
-        changed = jumped.where(F.col("old") != F.col("label")).limit(1).count()
-        labels = jumped.select("id", "label")
-        if not changed:
-            break
-    return labels
+    between = stored(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
+    labels = None
+    while True:
+        both = between.union(between.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        roots = _roots(stored(both.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("id"), F.least("a", "b").alias("label")), "labels"))
+        if labels is None:
+            labels = roots
+        else:
+            over = roots.select(F.col("id").alias("via"), F.col("label").alias("further"))
+            labels = stored(labels.join(over, labels["label"] == over["via"], "left").select("id", F.coalesce("further", "label").alias("label")), "labels")
+        one, two = (roots.select(F.col("id").alias(c), F.col("label").alias("l" + c)) for c in "ab")
+        joined = between.join(one, "a").join(two, "b").where("la != lb")
+        between = stored(joined.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct(), "links")
+        if not between.limit(1).count():
+            return labels
+
+
+def _roots(parents: DataFrame) -> DataFrame:
+    """id, label (its root) from id, label (its parent, never greater; a root is its own): doubling halves every depth."""
+    while parents.join(parents.select(F.col("id").alias("via"), F.col("label").alias("further")), F.col("label") == F.col("via")).where("label != further").limit(1).count():
+        over = parents.select(F.col("id").alias("via"), F.col("label").alias("further"))
+        parents = stored(parents.join(over, F.col("label") == F.col("via")).select("id", F.col("further").alias("label")), "labels")
+    return parents
 
 
 def _outside(tagged: DataFrame) -> DataFrame:

@@ -277,6 +277,19 @@ def test_members_meet_one_another_across_blocks(spark):
     assert len(texts) > J.BLOCK and {i: found.get(i, i) for i in want} == {i: v[0] for i, v in want.items()}
 
 
+def test_components_of_long_chains(spark):
+    from rulenet.llm import ngram_join as J
+
+    rng = random.Random(7)
+    chain = rng.sample(range(10_000), 400)
+    ends = [20_000, *range(20_002, 20_300), 20_001]  # the two least ids at the two ends
+    edges = [e for ids in (chain, ends) for e in zip(ids, ids[1:])]
+    rng.shuffle(edges)
+    got = {r["id"]: r["label"] for r in J.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {**dict.fromkeys(chain, min(chain)), **dict.fromkeys(ends, 20_000)}
+    assert J.components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
 def test_posterior_prunes_monotonically():
     from rulenet.llm import ngram_join as J
 
