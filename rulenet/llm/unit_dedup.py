@@ -1,7 +1,11 @@
 """Operator 6: substring dedup by hashes of lines, paragraphs or sentences.
 
-A text is cut into units.  A unit's key is its words, lower-cased, joined by one
-space; units of fewer than ``min_words`` words are left alone.  128-bit digests
+Every line with a visible sign is a unit, however short.  In a line of several
+sentences these are units too if they have ``min_words`` words or ``MIN_CHARS``
+characters.  A shorter sentence goes if it and its neighbours in the line, up to
+that length on one side, occurred before; so a passage inside a line goes whole,
+and a "Yes." stays in its own context.  A unit's key is its words, lower-cased,
+joined by one space; below ``min_words`` words all its signs count.  128-bit digests
 of the keys are grouped over the whole corpus.  The occurrence of lowest rank
 (document, then offset) stays, all others go.  Offsets count code points of the
 original text and are returned as removed runs.
@@ -10,7 +14,7 @@ Grouping combines within each task before it shuffles (a key's least rank and
 count), so a unit that is everywhere moves one row a task; only keys that occur
 twice meet the units again.
 
-Edge cases: null and empty texts have no unit.  A unit repeated within a
+Edge cases: null, empty and blank texts have no unit.  A unit repeated within a
 document loses its later copies too.  Rows with the same doc_id rank equally;
 if all copies of a unit share document and offset, none is removed.
 """
@@ -29,22 +33,52 @@ from pyspark.sql import functions as F
 from rulenet.llm.common import id_text, pieces
 
 #: A unit with its end, by kind.
-SHAPES = {"line": re.compile(r"[^\n]+\n?"), "paragraph": re.compile(r"(?:[^\n]|\n(?!\n))+\n*"), "sentence": re.compile(r"[^\n.!?]*(?:[.!?](?!\s)[^\n.!?]*)*(?:[.!?]+\s?|\n|$)")}
+SHAPES = {"line": re.compile(r"[^\n]+\n?"), "paragraph": re.compile(r"(?:[^\n]|\n(?!\n))+\n*"), "sentence": re.compile(r"[^\n.!?。！？]*(?:[.!?](?!\s)[^\n.!?。！？]*)*(?:[.!?。！？]+\s?|\n|$)")}
+#: Characters from which a sentence of few words is a unit by itself.
+MIN_CHARS = 30
 _WORDS = re.compile(r"\w+").findall
 
 
-def unit_spans(text: str, kind: str = "sentence", min_words: int = 6) -> list[tuple[int, int, int, int]]:
-    """(start, end, two halves of the key's digest) of the units that are long enough."""
+def _key(text: str, words: list[str], min_words: int, role: str = "") -> tuple[int, int]:
+    """The two halves of the digest of a unit's key."""
+    d = xxhash.xxh3_128_intdigest(role + " ".join(words if len(words) >= min_words else text.split()).lower())
+    return (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)
+
+
+def unit_spans(text: str, kind: str = "nested", min_words: int = 6) -> list[tuple[int, int, int, int]]:
+    """(start, end, two halves of the key's digest) of the units; ``nested``: lines and the sentences in them."""
     found = []
-    for m in SHAPES[kind].finditer(text):
+    for m in SHAPES["line" if kind == "nested" else kind].finditer(text):
         words = _WORDS(m[0])
-        if len(words) >= min_words:
-            d = xxhash.xxh3_128_intdigest(" ".join(words).lower())
-            found.append((m.start(), m.end(), (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)))
+        if len(words) >= min_words if kind == "sentence" else m[0] and not m[0].isspace():
+            found.append((*m.span(), *_key(m[0], words, min_words)))
+            if kind == "nested":
+                found += _sentence_units(text, *m.span(), min_words)
+    return found
+
+
+def _sentence_units(text: str, start: int, end: int, min_words: int) -> list[tuple[int, int, int, int]]:
+    """Units within a line of several sentences."""
+    inner = [(*m.span(), w) for m in SHAPES["sentence"].finditer(text, start, end) if (w := _WORDS(m[0]))]
+    if len(inner) < 2:
+        return []
+    found = []
+    for k, (s, e, words) in enumerate(inner):
+        if len(words) >= min_words or len(text[s:e].strip()) >= MIN_CHARS:
+            found.append((s, e, *_key(text[s:e], words, min_words)))
+            continue
+        for role, others in (("next\n", range(k + 1, len(inner))), ("last\n", range(k - 1, -1, -1))):
+            low, high, near = s, e, words
+            for other in others:
+                a, b, more = inner[other]
+                low, high, near = min(low, a), max(high, b), near + more if role == "next\n" else more + near
+                if len(near) >= min_words or len(text[low:high].strip()) >= MIN_CHARS:
+                    found.append((s, e, *_key(text[low:high], near, min_words, role)))
+                    break
     return found
 
 
-def units(docs: DataFrame, kind: str = "sentence", min_words: int = 6) -> DataFrame:
+def units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
     """doc_id, start, stop, d1, d2 of every unit."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -56,7 +90,7 @@ def units(docs: DataFrame, kind: str = "sentence", min_words: int = 6) -> DataFr
     return id_text(docs).mapInArrow(work, "doc_id long, start long, stop long, d1 long, d2 long")
 
 
-def removed_runs(docs: DataFrame, kind: str = "sentence", min_words: int = 6) -> DataFrame:
+def removed_runs(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
     """doc_id, runs (array of start, stop; sorted) of every document that loses a unit."""
     found = units(docs, kind, min_words)
     repeated = found.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "start")).alias("first")).where(F.col("n") > 1).select("d1", "d2", "first")
@@ -75,7 +109,7 @@ def merge_runs(runs: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def dedup_units(docs: DataFrame, kind: str = "sentence", min_words: int = 6) -> DataFrame:
+def dedup_units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
     """doc_id, n_chars, n_removed, n_spans, spans, kept_sha256 of every document."""
     rows = id_text(docs)
     joined = rows.join(removed_runs(docs, kind, min_words), "doc_id", "left").select("doc_id", "text", "runs")

@@ -326,6 +326,22 @@ def test_unit_dedup_keeps_first_and_offsets(spark, texts, small):
             assert all(b <= c for (_, b), (c, _) in zip(whole, whole[1:]))
 
 
+def test_short_lines_and_short_sentences_of_passages_go(spark):
+    from rulenet.llm import unit_dedup as U
+
+    passage = "The river rose over the old stone bridge. Nobody slept. They carried sand through all of the night."
+    rows = [
+        (1, f"All rights reserved\n版权所有\n---\nC++\nOne. {passage} Two.\nYes. I think this line is entirely my own."),
+        (2, f"all  rights reserved\nown\n版权所有\n---\nC\nThree. {passage} Four.\nYes. This other line belongs to nobody else here."),
+    ]
+    got = {r["doc_id"]: [(x["start"], x["stop"]) for x in r["spans"]] for r in U.dedup_units(frame(spark, rows)).collect()}
+    text, kept = rows[1][1], ""
+    for s, e in zip([0, *(x for _, x in got[2])], [*(x for x, _ in got[2]), len(text)]):
+        kept += text[s:e]
+    assert got[1] == []
+    assert kept == "own\nC\nThree. Four.\nYes. This other line belongs to nobody else here."
+
+
 # operator 7
 
 
