@@ -7,8 +7,10 @@ neighbour if that is of type L, a backward sweep does the same for type S.  The
 sweeps' queues are monotone priority queues: a pushed suffix has the priority
 (first symbol, rank of the suffix that pushed it), pushes come in rank order, so
 one first-in-first-out run a symbol is in priority order.  Runs live in memory
-up to a budget and go to scratch files beyond it, so a shard may be much larger
-than memory; a sweep handles a whole run by array operations.
+up to a budget and go to scratch files beyond it; a sweep handles a whole run by
+array operations.  Only the queues spill: the text, the suffix types, the LMS,
+name and rank arrays and the runs of one symbol are held whole, so a shard must
+fit in memory (README).
 
 Common-prefix values travel with the suffixes: two neighbours in a run have one
 more symbol in common than the least value between the two suffixes that pushed
