@@ -137,7 +137,7 @@ class Scorer:
         lower = text.lower()
         words = set(_WORDS(lower))
         weight = self.weight
-        if not any(weight(w) for w in words):
+        if not any(weight(w) or FIXED.get(w) == THREAT for w in words):
             return []
         clauses, total, state = [], 0.0, 0
         for token in _TOKENS(lower):

@@ -363,6 +363,15 @@ def test_grammar_weakens_and_strengthens():
     assert s.matched("nothing here") == [] and len(s.matched("blockhead. blockhead")) == 2
 
 
+def test_threats_count_without_an_insult():
+    from rulenet.llm import toxicity as T
+
+    s = T.Scorer({"=blockhead": 2.0}, 1.0, -1.0)
+    (plain,), (denied,), (aimed,) = (s.matched(t) for t in ("they: kill.", "not kill.", "kill you."))
+    assert 0 < denied < plain <= aimed and s.score(s.evidence("kill you.")) > s.score(s.evidence("fine."))
+    assert s.matched("kill. blockhead.") == [*s.matched("kill."), *s.matched("blockhead.")]
+
+
 # operator 8
 
 
