@@ -242,7 +242,8 @@ _LINKS = "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"
 @query("w24_link_retrieve", f"WITH l AS ({_LINKS}), t AS (SELECT href FROM l GROUP BY 1 ORDER BY count(*) DESC, href LIMIT 1) SELECT page_id, href, CAST(0 AS INTEGER) AS generation FROM l JOIN t USING (href)")
 def w24(spark, sf_dir):
     arcs, names = nets.page_links(spark, sf_dir)
-    goal = support.top_places(arcs, 50).join(names, F.col("place") == F.col("place_id")).orderBy(F.desc("arcs"), "name").first()
+    counted = arcs.groupBy(F.col("postplace").alias("place")).agg(F.count(F.lit(1)).alias("arcs"))
+    goal = counted.join(names, F.col("place") == F.col("place_id")).orderBy(F.desc("arcs"), "name").first()
     found = retrieve(build_grid(arcs), [goal["place_id"]])
     return found.join(F.broadcast(names.where(F.col("place_id") == goal["place_id"])), F.col("postplace") == F.col("place_id")).select((-F.col("preplace") - 1).alias("page_id"), F.col("name").alias("href"), "generation")
 

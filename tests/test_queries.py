@@ -41,3 +41,11 @@ def test_query(spark, duck, name):
     want = cur.fetchall()
     assert sorted(columns) == sorted(got.columns)
     assert rows(got.columns, data) == rows(columns, want)
+
+
+def test_w24_takes_the_first_name_of_many_ties(spark, tmp_path):
+    from rulenet import queries
+
+    html = "".join(f'<a href="h{i:04}">x</a>' for i in range(2000))
+    spark.createDataFrame([(1, "u", html)], "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    assert [tuple(r) for r in queries.QUERIES["w24_link_retrieve"](spark, str(tmp_path)).collect()] == [(1, "h0000", 0)]
