@@ -15,7 +15,7 @@ The index is built in parts of at most ``PART_CHARS`` characters of items, so
 what is broadcast is bounded; documents are read once a part.
 
 Edge cases: null and empty documents and items match nothing.  Items of fewer
-than ``min_words`` words prove nothing and match nothing.  Passages are twice as
+than ``min_words`` words match where all their words stand in a row.  Passages are twice as
 long as the part's longest item, so an item always lies whole in one.  Repeated
 items are reported each.  No documents or no items: no rows.
 """
@@ -66,6 +66,11 @@ class ItemIndex:
 
     def __init__(self, items: list[tuple[int, str]], min_words: int = 8):
         self.items = [(i, words_of(t), *map(_grams, question_and_answer(t))) for i, t in items if len(words_of(t or "")) >= min_words]
+        self.short: dict[tuple[str, ...], list[int]] = {}
+        for i, t in items:
+            if 0 < len(w := words_of(t or "")) < min_words:
+                self.short.setdefault(tuple(w), []).append(i)
+        self.short_sizes = sorted({len(w) for w in self.short})
         self.longest = max((len(x[1]) for x in self.items), default=1)
         n = len(self.items)
         df = Counter(w for x in self.items for w in set(x[1]))
@@ -186,6 +191,9 @@ class ItemIndex:
 
 def _lot_matches(index: ItemIndex, ids: list[int], texts: list[str], threshold: float, overlap: float) -> list[tuple]:
     split = [words_of(t) for t in texts]
+    found = _short_matches(index, ids, split)
+    if not index.items:
+        return found
     lengths = np.array([len(w) for w in split])
     if not lengths.sum():
         return []
@@ -203,7 +211,21 @@ def _lot_matches(index: ItemIndex, ids: list[int], texts: list[str], threshold:
             q, a = index.verify(item, grams)
             if q >= overlap and a >= overlap and ((doc, item) not in best or score > best[doc, item][4]):
                 best[doc, item] = (ids[doc], index.items[item][0], s, e, score, q, a)
-    return list(best.values())
+    return found + list(best.values())
+
+
+def _short_matches(index: ItemIndex, ids: list[int], split: list[list[str]]) -> list[tuple]:
+    """The first exact, contiguous match of each short item in each document."""
+    found = []
+    for doc_id, words in zip(ids, split):
+        seen = set()
+        for n in index.short_sizes:
+            for s in range(len(words) - n + 1):
+                key = tuple(words[s : s + n])
+                if key in index.short and key not in seen:
+                    seen.add(key)
+                    found += [(doc_id, item, s, s + n, 1.0, 1.0, 1.0) for item in index.short[key]]
+    return found
 
 
 def _passage_grams(words: list[str]) -> set[tuple[str, ...]]:
@@ -229,7 +251,7 @@ def contaminated(docs: DataFrame, items: DataFrame, threshold: float = 0.5, over
     rows, out = id_text(docs), None
     for part in _parts(items):
         index = ItemIndex(sorted(part), min_words)
-        if not index.items:
+        if not index.items and not index.short:
             continue
         held = spark.sparkContext.broadcast(index)
 

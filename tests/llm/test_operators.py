@@ -408,6 +408,16 @@ def test_decontamination_finds_planted_items(spark):
     assert len(found - planted) <= 0.1 * len(found) + 1
 
 
+def test_short_items_match_exactly(spark):
+    from rulenet.llm import decontamination as C
+
+    docs = frame(spark, [(1, "Well: who wrote Faust? Goethe, of course."), (2, "Goethe wrote Faust, who else?"), (3, None)])
+    long_item = (8, "one two three four five six seven eight nine ten")
+    for extra in ([], [long_item]):
+        items = spark.createDataFrame([(7, "Who wrote Faust? Goethe"), (9, ""), *extra], "item_id long, text string")
+        assert [tuple(r)[:4] for r in C.contaminated(docs, items).collect()] == [(1, 7, 1, 5)]
+
+
 # operator 9
 
 
