@@ -2,8 +2,9 @@
 
 Every operator takes a DataFrame with at least ``doc_id`` and ``text``; it
 selects these two by name first, so further columns, whatever they are called,
-never clash.  A null text counts as the empty text.  A repeated row is a row of
-its own.
+never clash.  A null text counts as the empty text.  A null doc_id is the least
+one; it is null again in results.  A repeated row is a row of its own; rows that
+share a doc_id and have different texts are told apart by ``VERSION``.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -23,9 +24,30 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Stands for a null doc_id within an operator.
+NULL_ID = -(1 << 63)
+VERSION = "version"
+
+
+def own_id(docs: DataFrame) -> Column:
+    """The column doc_id as a number, null as the least one."""
+    return F.coalesce(docs["doc_id"].cast("long"), F.lit(NULL_ID))
+
+
 def id_text(docs: DataFrame) -> DataFrame:
-    """The two columns that the operators read; null text becomes empty."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
+    """The two columns that the operators read; null text becomes empty, a null id the least one."""
+    return docs.select(own_id(docs).alias("doc_id"), F.coalesce(docs["text"], F.lit("")).alias("text"))
+
+
+def versions(docs: DataFrame) -> DataFrame:
+    """doc_id, version (hash of the text), text."""
+    return id_text(docs).select("doc_id", F.xxhash64("text").alias(VERSION), "text")
+
+
+def null_ids(df: DataFrame, *columns: str) -> DataFrame:
+    """The result with the least id as null again, in doc_id or the columns named."""
+    named = columns or ("doc_id",)
+    return df.select(*[F.when(F.col(c) != NULL_ID, F.col(c)).alias(c) if c in named else F.col(f"`{c}`") for c in df.columns])
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -71,7 +93,7 @@ def id_bounds(docs: DataFrame, n: int, column: str = "doc_id") -> list[int]:
     if n <= 1:
         return []
     cuts = [i / n for i in range(1, n)]
-    got = docs.agg(F.percentile_approx(F.col(column).cast("long"), cuts, 100 * n).alias("cuts")).first()
+    got = docs.agg(F.percentile_approx(F.coalesce(F.col(column).cast("long"), F.lit(NULL_ID)), cuts, 100 * n).alias("cuts")).first()
     return sorted({int(x) for x in (got["cuts"] or [])}) if got else []
 
 

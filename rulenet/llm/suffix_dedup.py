@@ -5,18 +5,22 @@ in the corpus.  To send equal strings to one shard without moving the corpus,
 every string has an anchor, the leftmost least hash of ``GRAM`` bytes in it, a
 function of its content alone.  Anchors that occur once in the corpus can't
 belong to a repeated string; around the others the strings that have this
-anchor form a short segment.  Equal segments fold to their first occurrence
-(the others are repeats throughout).  The rest goes by anchor to shards; a shard
-sorts the suffixes of all its segments by external induced sorting, and in every
-group of suffixes with ``length`` bytes in common all but the earliest are
-repeats.  No string is dropped, capped or sampled on the way.
+anchor form a short segment.  Segments of an anchor that occurs more than
+``HOT`` times are cut into pieces by the anchor's offset in the string, and the
+pieces go to different shards.  Equal segments fold to their first occurrence
+(the others are repeats throughout).  The rest goes by anchor and piece to
+shards.  A shard streams its segments into scratch files and sorts the suffixes
+of all by external induced sorting; in every group of suffixes with ``length``
+bytes in common all but the earliest are repeats.  Scratch space bounds a shard,
+memory does not.  No string is dropped, capped or sampled on the way.
 
 Equal whole texts are settled first: a later copy of ``length`` bytes or more
 goes entirely, and takes no further part.
 
-Edge cases: null and empty texts have nothing to remove.  Rows with the same
-doc_id are ordered by text hash where their texts differ; rows equal in id and
-text are one document and get the same result.
+Edge cases: null and empty texts have nothing to remove.  A null doc_id is the
+least and stays null in the result.  Rows with the same doc_id are ordered by
+text hash where their texts differ; rows equal in id and text are one document
+and get the same result, each.
 """
 
 from __future__ import annotations
@@ -26,19 +30,24 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 import xxhash
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, pieces, stored
+from rulenet.llm.common import null_ids, stored, versions
 from rulenet.llm.hashing import prefix_sums, windows
-from rulenet.llm.induced_sort import sorted_suffixes
+from rulenet.llm.induced_sort import Column, Lists, sorted_suffixes
 
 LENGTH, GRAM = 100, 32
-#: Bytes that a sort's queues hold in memory before they go to scratch files.
+#: Bytes that a sort's arrays and queues hold in memory before they go to scratch files.
 BUDGET = 64_000_000
-_CHUNK = 1 << 22
+#: Occurrences from which an anchor's segments are cut, and offsets of the anchor a piece.
+HOT, OFFSETS = 4096, 12
+_CHUNK = 1 << 20
+_BLOCK = 1 << 20
+_SEGMENT = "anchor long, piece int, doc_id long, version long, start long, segment binary"
 
 
 def _leftmost_least(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
@@ -54,30 +63,33 @@ def _leftmost_least(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarra
     return h, (low & np.uint64((1 << 23) - 1)).astype(np.int64)
 
 
-def _chunk_anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, first string's start, last string's start) of each anchor, for all strings of ``length`` bytes in data."""
+Anchors = tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]
+
+
+def _chunk_anchors(data: np.ndarray, length: int, gram: int) -> Anchors:
+    """(hash, first string's start, last string's start, place) of each anchor, for all strings of ``length`` bytes in data."""
     h, at = _leftmost_least(data, length, gram)
     first = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
     last = np.append(first[1:] - 1, len(at) - 1)
-    return h[at[first]], first, last
+    return h[at[first]], first, last, at[first]
 
 
-def anchors(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def anchors(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> Anchors:
     """Anchors of a text in order.  Texts longer than a chunk go chunk by chunk; strings of one anchor that meet a border make two segments."""
     n = len(data) - length + 1
     if n <= 0:
         empty = np.empty(0, np.int64)
-        return empty.astype(np.uint64), empty, empty
+        return empty.astype(np.uint64), empty, empty, empty
     parts = []
     for s in range(0, n, _CHUNK):
-        h, a, b = _chunk_anchors(data[s : min(len(data), s + _CHUNK + length - 1)], length, gram)
-        parts.append((h, a + s, b + s))
+        h, *places = _chunk_anchors(data[s : min(len(data), s + _CHUNK + length - 1)], length, gram)
+        parts.append((h, *(x + s for x in places)))
     return tuple(np.concatenate(x) for x in zip(*parts))
 
 
-def lot_anchors(raws: list[bytes], length: int = LENGTH, gram: int = GRAM) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def lot_anchors(raws: list[bytes], length: int = LENGTH, gram: int = GRAM) -> list[Anchors]:
     """``anchors`` of every text, several texts by one set of array operations; the same whatever the lot."""
-    out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    out: list[Anchors] = []
     group: list[bytes] = []
     size = 0
     for raw in [*raws, None]:
@@ -92,7 +104,7 @@ def lot_anchors(raws: list[bytes], length: int = LENGTH, gram: int = GRAM) -> li
     return out
 
 
-def _group_anchors(raws: list[bytes], length: int, gram: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def _group_anchors(raws: list[bytes], length: int, gram: int) -> list[Anchors]:
     data = np.frombuffer(b"".join(raws), np.uint8)
     sizes = np.array([len(r) for r in raws])
     begins = np.cumsum(sizes) - sizes
@@ -106,151 +118,221 @@ def _group_anchors(raws: list[bytes], length: int, gram: int) -> list[tuple[np.n
         return [anchors(data[:0], length, gram)] * len(raws)
     edge = np.flatnonzero(np.append(True, (at[1:] != at[:-1]) | (doc[1:] != doc[:-1])))
     last = inside[np.append(edge[1:] - 1, len(at) - 1)]
-    first, doc, h = inside[edge], doc[edge], h[at[edge]]
+    first, doc, h, place = inside[edge], doc[edge], h[at[edge]], at[edge]
     cuts = np.searchsorted(doc, np.arange(len(raws) + 1))
-    return [(h[a:b], first[a:b] - begins[k], last[a:b] - begins[k]) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:]))]
+    return [(h[a:b], first[a:b] - begins[k], last[a:b] - begins[k], place[a:b] - begins[k]) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:]))]
+
+
+def _lots(batch: pa.RecordBatch, column: int, chars: int = 4_000_000) -> Iterator[pa.RecordBatch]:
+    """The batch in slices of 256 rows at most and about so many bytes of a column."""
+    sizes = np.cumsum(pa.compute.binary_length(batch.column(column)).to_numpy(zero_copy_only=False))
+    s = 0
+    while s < batch.num_rows:
+        e = int(np.searchsorted(sizes, (sizes[s - 1] if s else 0) + chars, "right"))
+        e = min(max(e, s + 1), s + 256, batch.num_rows)
+        yield batch.slice(s, e - s)
+        s = e
 
 
 def scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """doc_id, h1, h2 (whole text's hash), n_bytes, anchors (hashes in order)."""
+    """doc_id, version, h1, h2 (whole text's hash), n_bytes, anchors (hashes in order)."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, texts in pieces(batches):
-            raw = [t.encode("utf-8", "surrogatepass") for t in texts]
-            whole = [xxhash.xxh3_128_intdigest(r) for r in raw]
-            lists = [np.ascontiguousarray(h).view(np.int64) for h, _, _ in lot_anchors(raw, length, gram)]
-            offsets = np.concatenate([[0], np.cumsum([len(x) for x in lists])])
-            found = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(lists)))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([(w >> 64) - (1 << 63) for w in whole], pa.int64()), pa.array([(w & (1 << 64) - 1) - (1 << 63) for w in whole], pa.int64()), pa.array([len(r) for r in raw], pa.int64()), found], ["doc_id", "h1", "h2", "n_bytes", "anchors"])
+        for whole_batch in batches:
+            for b in _lots(whole_batch, 2):
+                raw = [t.encode("utf-8", "surrogatepass") for t in b.column(2).to_pylist()]
+                whole = [xxhash.xxh3_128_intdigest(r) for r in raw]
+                lists = [np.ascontiguousarray(h).view(np.int64) for h, *_ in lot_anchors(raw, length, gram)]
+                offsets = np.concatenate([[0], np.cumsum([len(x) for x in lists])])
+                found = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(lists)))
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([(w >> 64) - (1 << 63) for w in whole], pa.int64()), pa.array([(w & (1 << 64) - 1) - (1 << 63) for w in whole], pa.int64()), pa.array([len(r) for r in raw], pa.int64()), found], ["doc_id", "version", "h1", "h2", "n_bytes", "anchors"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, h1 long, h2 long, n_bytes long, anchors array<long>")
+    return versions(docs).mapInArrow(work, "doc_id long, version long, h1 long, h2 long, n_bytes long, anchors array<long>")
 
 
 def _segments(texts: DataFrame, length: int, gram: int) -> DataFrame:
-    """anchor, doc_id, start, segment for the anchors whose numbers are given."""
+    """Segments of the anchors whose numbers are given; a negative number -1 - k asks for anchor k in pieces."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
         for whole in batches:
-            for lot in range(0, whole.num_rows, 256):
-                b = whole.slice(lot, 256)
-                columns: list[list] = [[], [], [], []]
-                raws = [unpack.decompress(x) for x in b.column(1).to_pylist()]
-                for doc_id, raw, numbers, (h, first, last) in zip(b.column(0).to_pylist(), raws, b.column(2).to_pylist(), lot_anchors(raws, length, gram)):
-                    chosen = np.unique(np.array(numbers, np.int64))
-                    columns[0].append(h[chosen].view(np.int64))
-                    columns[1].append(np.full(len(chosen), doc_id, np.int64))
-                    columns[2].append(first[chosen])
-                    columns[3].extend([raw[a:b] for a, b in zip(first[chosen].tolist(), (last[chosen] + length).tolist())])
-                if columns[3]:
-                    yield pa.RecordBatch.from_arrays([*(pa.array(np.concatenate(c)) for c in columns[:3]), pa.array(columns[3], pa.binary())], ["anchor", "doc_id", "start", "segment"])
-
-    return texts.mapInArrow(work, "anchor long, doc_id long, start long, segment binary")
-
-
-def repeats_in_shard(segments: list[bytes], length: int = LENGTH, budget: int = BUDGET) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(segment, offset) of the strings that also start earlier; segments come in corpus order."""
-    if not segments:
-        return
-    sizes = np.array([len(s) for s in segments], np.int64)
-    starts = np.concatenate([[0], np.cumsum(sizes + 1)])[:-1]
-    text = np.frombuffer(b"\xff".join(segments) + b"\xff", np.uint8)  # no byte of UTF-8 is 0xff
-    owner = np.repeat(np.arange(len(segments)), sizes + 1)
-    limit = starts + sizes - length
-    for positions, common in sorted_suffixes(text, length, budget):
-        whole = positions <= limit[owner[positions]]
-        group = np.cumsum(common < length) - 1
-        positions, group = positions[whole], group[whole]
-        if not len(positions):
-            continue
-        edge = np.flatnonzero(np.append(True, group[1:] != group[:-1]))
-        earliest = np.repeat(np.minimum.reduceat(positions, edge), np.diff(np.append(edge, len(group))))
-        later = positions[positions != earliest]
-        if len(later):
-            which = owner[later]
-            yield which, later - starts[which]
-
-
-def _runs(which: np.ndarray, offsets: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(segment, start, stop) of the stretches that the strings at these offsets cover."""
-    order = np.lexsort((offsets, which))
-    which, offsets = which[order], offsets[order]
-    new = np.append(True, (which[1:] != which[:-1]) | (offsets[1:] > offsets[:-1] + length))
-    first = np.flatnonzero(new)
-    last = np.append(first[1:] - 1, len(which) - 1)
-    return which[first], offsets[first], offsets[last] + length
+            for lot in range(0, whole.num_rows, 128):
+                b = whole.slice(lot, 128)
+                columns: list[list] = [[] for _ in range(6)]
+                raws = [unpack.decompress(x) for x in b.column(2).to_pylist()]
+                for doc_id, version, raw, asked, (h, first, last, place) in zip(*(b.column(i).to_pylist() for i in (0, 1)), raws, b.column(3).to_pylist(), lot_anchors(raws, length, gram)):
+                    asked = np.unique(np.array(asked, np.int64))
+                    hot = asked < 0
+                    number = np.where(hot, -1 - asked, asked)
+                    span = length - gram + 1
+                    turns = -(-span // OFFSETS)
+                    number, piece = np.repeat(number, np.where(hot, turns, 1)), np.concatenate([np.arange(turns) if x else [-1] for x in hot.tolist()])
+                    # a string's offset is the anchor's place less its start; a piece has the offsets from OFFSETS * piece on
+                    lo = np.where(piece < 0, first[number], np.maximum(first[number], place[number] - OFFSETS * (piece + 1) + 1))
+                    hi = np.where(piece < 0, last[number], np.minimum(last[number], place[number] - OFFSETS * piece))
+                    good = np.flatnonzero(lo <= hi)
+                    lo, hi, number, piece = lo[good], hi[good], number[good], piece[good]
+                    for column, values in zip(columns, (h[number].view(np.int64), piece.astype(np.int32), np.full(len(good), doc_id, np.int64), np.full(len(good), version, np.int64), lo)):
+                        column.append(values)
+                    columns[5].extend([raw[x:y] for x, y in zip(lo.tolist(), (hi + length).tolist())])
+                if columns[5]:
+                    yield pa.RecordBatch.from_arrays([*(pa.array(np.concatenate(c)) for c in columns[:5]), pa.array(columns[5], pa.binary())], [x.split()[0] for x in _SEGMENT.split(", ")])
+
+    return texts.mapInArrow(work, _SEGMENT)
+
+
+class _Shard:
+    """The segments of a shard in the order in which they come, in scratch files: text and where each segment lies."""
+
+    def __init__(self, length: int, budget: int):
+        self.length, self.budget, self.n = length, budget, 0
+        room = budget // 64
+        self.ids, self.versions, self.starts, self.begins = (Column("<i8", room) for _ in range(4))
+        self.first: list[int] = []  # first segment that ends in or after each block of the text
+        self.text = Column("u1", budget // 16)
+
+    def add(self, ids: np.ndarray, versions_: np.ndarray, starts: np.ndarray, segments: pa.Array) -> None:
+        raws = segments.to_pylist()
+        sizes = np.array([len(r) for r in raws], np.int64) + 1
+        ends = self.n + np.cumsum(sizes)
+        for column, values in ((self.ids, ids), (self.versions, versions_), (self.starts, starts), (self.begins, ends - sizes)):
+            column.append(values)
+        while len(self.first) * _BLOCK < int(ends[-1]):
+            self.first.append(len(self.ids) - len(ends) + int(np.searchsorted(ends, len(self.first) * _BLOCK, "right")))
+        self.text.append(np.frombuffer(b"\xff".join(raws) + b"\xff", np.uint8))  # no byte of UTF-8 is 0xff
+        self.n = int(ends[-1])
+
+    def _later(self) -> Iterator[np.ndarray]:
+        """Positions of suffixes that aren't the earliest of their group."""
+        least = -1
+        for positions, common in sorted_suffixes((self.text.read(s, s + _BLOCK) for s in range(0, self.n, _BLOCK)), self.length, self.budget):
+            edge = common < self.length
+            goes_on = not edge[0]
+            edge[0] = True
+            at = np.flatnonzero(edge)
+            lows = np.minimum.reduceat(positions, at)
+            if goes_on and least >= 0:
+                if lows[0] < least:
+                    yield np.array([least])
+                lows[0] = min(lows[0], least)
+            later = positions[positions != np.repeat(lows, np.diff(np.append(at, len(positions))))]
+            if len(later):
+                yield later
+            least = int(lows[-1])
+
+    def repeats(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+        """(doc_id, version, start, stop) of the stretches of strings that also start earlier, by blocks of the text."""
+        if not self.n:
+            return
+        found = Lists(-(-self.n // _BLOCK), np.dtype("<i8"), self.budget // 4, groups=False)
+        for later in self._later():
+            block = later // _BLOCK
+            order = np.argsort(block, kind="stable")
+            found.push(block[order], later[order])
+        for k, first in enumerate(self.first):
+            positions = np.sort(np.concatenate([np.empty(0, np.int64), *found.take(k)]))
+            if not len(positions):
+                continue
+            last = self.first[k + 1] + 1 if k + 1 < len(self.first) else len(self.ids)
+            begins = self.begins.read(first, last + 1)
+            ends = np.append(begins[1:], self.n)[: last - first]
+            which = np.searchsorted(begins[: last - first], positions, "right") - 1
+            inside = positions + self.length < ends[which]  # a string that reaches into the next segment is none
+            which, positions = which[inside], positions[inside]
+            if not len(which):
+                continue
+            new = np.append(True, (which[1:] != which[:-1]) | (positions[1:] > positions[:-1] + self.length))
+            head = np.flatnonzero(new)
+            tail = np.append(head[1:] - 1, len(which) - 1)
+            own = which[head]
+            start = self.starts.read(first, last)[own] - begins[own]
+            yield self.ids.read(first, last)[own], self.versions.read(first, last)[own], start + positions[head], start + positions[tail] + self.length
 
 
 def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
-    """doc_id, start, stop of repeated stretches; one shard a task."""
+    """doc_id, version, start, stop of repeated stretches; a shard a task, rows sorted by anchor, piece, document and start."""
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, starts, keys, parts = [], [], [], []
+    def several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Without the segments that have their anchor to themselves: they equal nothing, and no string occurs twice in one."""
+        held = None
         for b in batches:
-            for column, into in enumerate((ids, starts, keys)):
-                into.append(b.column(column).to_numpy(zero_copy_only=False))
-            parts.append(b.column(3))
-        if not parts:
-            return
-        # a segment that has its anchor to itself equals nothing, and no string occurs twice in one segment
-        _, inverse, counts = np.unique(np.concatenate(keys), return_inverse=True, return_counts=True)
-        several = counts[inverse] > 1
-        id_of, start_of = np.concatenate(ids)[several], np.concatenate(starts)[several]
-        found = pa.chunked_array(parts).filter(pa.array(several)).to_pylist()
-        parts = list(repeats_in_shard(found, length, budget))
-        if not parts:
-            return
-        which, first, stop = _runs(*(np.concatenate(x) for x in zip(*parts)), length)
-        for s in range(0, len(which), 100_000):
-            w = which[s : s + 100_000]
-            yield pa.RecordBatch.from_arrays([pa.array(id_of[w]), pa.array(start_of[w] + first[s : s + 100_000]), pa.array(start_of[w] + stop[s : s + 100_000])], ["doc_id", "start", "stop"])
+            if not b.num_rows:
+                continue
+            rows = pa.Table.from_batches([b] if held is None else [held, b]).combine_chunks().to_batches()[0]
+            keep = np.zeros(rows.num_rows, bool)
+            anchor, piece = (rows.column(i).to_numpy() for i in (0, 1))
+            same = (anchor[1:] == anchor[:-1]) & (piece[1:] == piece[:-1])
+            keep[1:] |= same
+            keep[:-1] |= same
+            if held is not None and twin:
+                keep[0] = True
+            yield rows.slice(0, rows.num_rows - 1).filter(pa.array(keep[:-1]))
+            held, twin = rows.slice(rows.num_rows - 1), bool(keep[-1])  # the last row awaits the next batch
+        if held is not None and twin:
+            yield held
 
-    return segments.select("doc_id", "start", "anchor", "segment").mapInArrow(work, "doc_id long, start long, stop long")
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard = _Shard(length, budget)
+        for b in several(batches):
+            for lot in range(0, b.num_rows, 4096):
+                part = b.slice(lot, 4096)
+                shard.add(*(part.column(i).to_numpy(zero_copy_only=False) for i in (2, 3, 4)), part.column(5))
+        for columns in shard.repeats():
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["doc_id", "version", "start", "stop"])
+
+    ordered = segments.select("anchor", "piece", "doc_id", "version", "start", "segment")
+    return ordered.mapInArrow(work, "doc_id long, version long, start long, stop long")
 
 
 def repeated_stretches(docs: DataFrame, scanned: DataFrame, copies: DataFrame, length: int = LENGTH, gram: int = GRAM, budget: int = BUDGET) -> DataFrame:
-    """doc_id, start, stop (bytes) of what also occurs earlier, for documents that aren't later copies."""
-    own = scanned.join(copies.select("doc_id"), "doc_id", "left_anti")
-    placed = own.select("doc_id", F.posexplode("anchors").alias("number", "anchor"))
-    repeated = placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor")
-    numbers = placed.join(repeated, "anchor", "left_semi").groupBy("doc_id").agg(F.collect_list("number").alias("numbers"))
+    """doc_id, version, start, stop (bytes) of what also occurs earlier, for documents that aren't later copies."""
+    document = ["doc_id", "version"]
+    own = scanned.join(copies.select(*document), document, "left_anti")
+    placed = own.select(*document, F.posexplode("anchors").alias("number", "anchor"))
+    repeated = placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor", (F.col("n") > HOT).alias("hot"))
+    asked = F.when(F.col("hot"), -1 - F.col("number")).otherwise(F.col("number")).alias("number")
+    numbers = placed.join(repeated, "anchor").select(*document, asked).groupBy(*document).agg(F.collect_list("number").alias("numbers"))
     numbers = stored(numbers, "numbers", release=True)
-    found = stored(_segments(packed_texts(docs).join(numbers, "doc_id").select("doc_id", "packed", "numbers"), length, gram), "segments", release=True)
-    keyed = found.select("anchor", F.xxhash64("segment").alias("s1"), F.xxhash64(F.lit(3), "segment").alias("s2"), "doc_id", "start", F.octet_length("segment").alias("size"), "segment")
-    firsts = stored(keyed.groupBy("anchor", "s1", "s2").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "start", "segment")).alias("first")), "firsts", release=True)
-    again = keyed.select("anchor", "s1", "s2", "doc_id", "start", "size").join(firsts.where("n > 1").select("anchor", "s1", "s2", F.col("first.doc_id").alias("d"), F.col("first.start").alias("p")), ["anchor", "s1", "s2"])
-    folded = again.where("doc_id != d or start != p").select("doc_id", "start", (F.col("start") + F.col("size")).alias("stop"))
-    sharded = firsts.select("anchor", "first.doc_id", "first.start", "first.segment").repartition("anchor").sortWithinPartitions("doc_id", "start")
+    found = stored(_segments(packed_texts(docs).join(numbers, document).select(*document, "packed", "numbers"), length, gram), "segments", release=True)
+    content = ["anchor", "piece", "s1", "s2"]
+    keyed = found.select("anchor", "piece", F.xxhash64("segment").alias("s1"), F.xxhash64(F.lit(3), "segment").alias("s2"), *document, "start", F.octet_length("segment").alias("size"), "segment")
+    firsts = stored(keyed.groupBy(*content).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*document, "start", "segment")).alias("first")), "firsts", release=True)
+    known = firsts.where("n > 1").select(*content, F.col("first.doc_id").alias("d"), F.col("first.version").alias("v"), F.col("first.start").alias("p"))
+    again = keyed.select(*content, *document, "start", "size").join(known, content)
+    folded = again.where("doc_id != d or version != v or start != p").select(*document, "start", (F.col("start") + F.col("size")).alias("stop"))
+    sharded = firsts.select("anchor", "piece", "first.doc_id", "first.version", "first.start", "first.segment").repartition("anchor", "piece").sortWithinPartitions("anchor", "piece", *document, "start")
     return _sort_shards(sharded, length, budget).unionByName(folded)
 
 
 def packed_texts(docs: DataFrame) -> DataFrame:
-    """doc_id, packed (Zstandard): texts take less when they move."""
+    """doc_id, version, packed (Zstandard): texts take less when they move."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pack = zstandard.ZstdCompressor(level=1)
-        for ids, texts in pieces(batches):
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([pack.compress(t.encode("utf-8", "surrogatepass")) for t in texts], pa.binary())], ["doc_id", "packed"])
+        for whole in batches:
+            for b in _lots(whole, 2):
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([pack.compress(t.encode("utf-8", "surrogatepass")) for t in b.column(2).to_pylist()], pa.binary())], ["doc_id", "version", "packed"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, packed binary")
+    return versions(docs).mapInArrow(work, "doc_id long, version long, packed binary")
 
 
 def dedup_substrings(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, budget: int = BUDGET) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, spans (start, stop), kept_sha256 of every document."""
+    document = ["doc_id", "version"]
     scanned = stored(scan(docs, length, gram), "anchors")
-    heads = scanned.select("doc_id", "h1", "h2", "n_bytes")
+    heads = scanned.select(*document, "h1", "h2", "n_bytes")
     classes = heads.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first != last")
-    copies = stored(heads.join(classes, ["h1", "h2"]).where("doc_id != first").select("doc_id", "n_bytes").distinct(), "copies")
+    copies = stored(heads.join(classes, ["h1", "h2"]).where("doc_id != first").select(*document, "n_bytes").distinct(), "copies")
     stretches = stored(repeated_stretches(docs, scanned, copies, length, gram, budget), "stretches", release=True)
-    entire = copies.where(F.col("n_bytes") >= length).select("doc_id", F.lit(0).cast("long").alias("start"), F.col("n_bytes").alias("stop"))
-    runs = stretches.unionByName(entire).groupBy("doc_id").agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
-    joined = packed_texts(docs).join(runs, "doc_id", "left").select("doc_id", "packed", "runs")
+    entire = copies.where(F.col("n_bytes") >= length).select(*document, F.lit(0).cast("long").alias("start"), F.col("n_bytes").alias("stop"))
+    runs = stretches.unionByName(entire).groupBy(*document).agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
+    joined = packed_texts(docs).join(runs, document, "left").select("doc_id", "packed", "runs")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
         for whole in batches:
-            for lot in range(0, whole.num_rows, 256):
-                b = whole.slice(lot, 256)
+            for lot in range(0, whole.num_rows, 128):
+                b = whole.slice(lot, 128)
                 rows = []
                 for doc_id, packed, given in zip(*(b.column(i).to_pylist() for i in range(3))):
                     raw = unpack.decompress(packed)
@@ -265,7 +347,7 @@ def dedup_substrings(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bu
                     kinds = [pa.int64()] * 4 + [pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())])), pa.string()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], ["doc_id", "n_bytes", "n_removed", "n_spans", "spans", "kept_sha256"])
 
-    return joined.mapInArrow(work, "doc_id long, n_bytes long, n_removed long, n_spans long, spans array<struct<start:long,stop:long>>, kept_sha256 string")
+    return null_ids(joined.mapInArrow(work, "doc_id long, n_bytes long, n_removed long, n_spans long, spans array<struct<start:long,stop:long>>, kept_sha256 string"))
 
 
 def merged(runs: list[tuple[int, int]]) -> list[tuple[int, int]]:

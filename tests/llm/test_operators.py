@@ -118,25 +118,115 @@ def test_substring_dedup_against_brute_force(spark, texts, small, budget):
             assert r["kept_sha256"] == hashlib.sha256(raw[~mask].tobytes()).hexdigest()
 
 
-def test_induced_sort_against_sorting():
-    from rulenet.llm.induced_sort import sorted_suffixes
-
+def sorted_by_force(raw, cap):
+    order = sorted(range(len(raw)), key=lambda i: (raw[i : i + cap], i))
+    shared = [0]
+    for a, b in zip(order, order[1:]):
+        x, y = raw[a : a + cap], raw[b : b + cap]
+        shared.append(next((d for d in range(min(len(x), len(y))) if x[d] != y[d]), min(len(x), len(y))))
+    return order, shared
+
+
+@pytest.mark.parametrize(("step", "small"), [(1 << 16, 1 << 19), (16, 0), (4, 5)])
+def test_induced_sort_against_sorting(monkeypatch, step, small):
+    """Whole recursion (small = 0) and its end in memory, with queues and arrays in memory and in scratch files."""
+    from rulenet.llm import induced_sort as I
+
+    monkeypatch.setattr(I, "STEP", step)
+    monkeypatch.setattr(I, "SMALL", small)
     rng = np.random.default_rng(5)
-    for turn in range(150):
+    words = [rng.integers(97, 123, int(rng.integers(2, 9))).astype(np.uint8) for _ in range(30)]
+    for turn in range(60):
         text = rng.integers(0, int(rng.integers(1, 6)), int(rng.integers(1, 150))).astype(np.uint8)
         if turn % 3 == 0:
             text = np.tile(text, 3)
-        cap, raw = int(rng.integers(1, 40)), text.tobytes()
-        parts = list(sorted_suffixes(text, cap, int(rng.integers(1, 2000))))[::-1]
-        order = [int(x) for p, _ in parts for x in p]
-        values = [int(x) for _, c in parts for x in c]
-        assert sorted(order) == list(range(len(text)))
-        assert [raw[i : i + cap] for i in order] == sorted(raw[i : i + cap] for i in range(len(raw)))
-        firsts = np.cumsum([0] + [len(p) for p, _ in parts])
-        for k in range(1, len(order)):
-            a, b = raw[order[k - 1] : order[k - 1] + cap], raw[order[k] : order[k] + cap]
-            want = next((d for d in range(min(len(a), len(b))) if a[d] != b[d]), min(len(a), len(b)))
-            assert values[k] == (0 if k in firsts else want)
+        if turn % 10 == 9:
+            text = np.concatenate([np.append(words[i], 32) for i in rng.integers(0, 30, 300)]).astype(np.uint8)
+        cap, raw = int(rng.integers(1, 100 if turn % 10 == 9 else 40)), text.tobytes()
+        parts = list(I.sorted_suffixes(text, cap, [64_000_000, 20_000, 500][turn % 3]))
+        order = [int(x) for p, _ in parts for x in p][::-1]
+        shared = [0, *[int(x) for _, c in parts for x in c][:0:-1]]
+        want, values = sorted_by_force(raw, cap)
+        assert sorted(order) == sorted(want) and shared == values
+        assert [raw[i : i + cap] for i in order] == [raw[i : i + cap] for i in want]
+
+
+def test_a_shard_takes_scratch_space_and_not_memory(monkeypatch):
+    """Eight times the segments take a few megabytes more (not 59 bytes a byte), with the recursion as deep as it goes."""
+    import threading
+    import time
+
+    import pyarrow as pa
+
+    from rulenet.llm import induced_sort as I
+    from rulenet.llm import suffix_dedup as S
+
+    monkeypatch.setattr(I, "STEP", 1 << 13)
+    monkeypatch.setattr(I, "SMALL", 1 << 14)
+    monkeypatch.setattr(S, "_BLOCK", 1 << 18)
+    rng = random.Random(2)
+    words = ["".join(rng.choices("abcdefgh", k=rng.randrange(2, 9))) for _ in range(300)]
+
+    def own():
+        return " ".join(rng.choices(words, k=9))[:40].encode()
+
+    def resident():
+        return int(open("/proc/self/statm").read().split()[1]) * 4096
+
+    line, peaks = " ".join(rng.choices(words, k=12))[:63].encode(), []
+    for n in (1_000, 1_000, 8_000):
+        peak, done = [resident()], threading.Event()
+
+        def watch(peak=peak, done=done):
+            while not done.is_set():
+                peak[0] = max(peak[0], resident())
+                time.sleep(0.005)
+
+        thread = threading.Thread(target=watch)
+        thread.start()
+        shard, kept = S._Shard(100, 4_000_000), None
+        for s in range(0, n, 500):
+            rows = [own() + line + own() for _ in range(500)]
+            if s == 0:
+                kept = rows[3]
+            if s + 500 == n:
+                rows[7] = kept
+            ids = np.arange(s, s + 500)
+            shard.add(ids, ids * 0, ids * 0, pa.array(rows, pa.binary()))
+        got = [tuple(map(int, x)) for part in shard.repeats() for x in zip(*part)]
+        done.set()
+        thread.join()
+        peaks.append(peak[0])
+        assert (n - 493, 0, 0, len(kept)) in got and shard.text.file is not None or n < 8_000
+    assert peaks[2] - peaks[1] < 48_000_000, peaks
+
+
+def test_substring_dedup_of_hot_anchors_and_shared_ids(spark, monkeypatch):
+    from rulenet.llm import suffix_dedup as S
+
+    rng = random.Random(11)
+    line = "".join(rng.choice("abcdefgh ") for _ in range(70))
+    texts = ["".join(rng.choices("abcdefgh ", k=60)) + line + "".join(rng.choices("abcdefgh ", k=rng.choice([3, 60]))) for _ in range(40)] + [line * 3, line + "x" * 80]
+    texts += [texts[3][30:] + texts[5], texts[7][:95] + line]
+    rows = [(i if i > 5 else None if i == 0 else 2, t) for i, t in enumerate(texts)]  # a null id, and one id with several texts
+    rows += [rows[9], rows[2]]  # repeated rows are one document
+    want = {}
+    seen = set()
+    keyed = {}
+    for r in S.versions(frame(spark, rows)).distinct().collect():
+        keyed[r["doc_id"], r["version"]] = r["text"]
+    for key in sorted(keyed):
+        raw = keyed[key].encode()
+        mask = np.zeros(len(raw), bool)
+        for s in range(len(raw) - 99):
+            if raw[s : s + 100] in seen:
+                mask[s : s + 100] = True
+            seen.add(raw[s : s + 100])
+        want[keyed[key]] = hashlib.sha256(np.frombuffer(raw, np.uint8)[~mask].tobytes()).hexdigest()
+    for hot in (1, S.HOT):
+        monkeypatch.setattr(S, "HOT", hot)
+        got = S.dedup_substrings(frame(spark, rows)).collect()
+        assert sorted((r["doc_id"] if r["doc_id"] is not None else -1, r["kept_sha256"]) for r in got) == sorted((i if i is not None else -1, want[t]) for i, t in rows)
 
 
 # operator 3
