@@ -24,7 +24,7 @@ import regex
 import xxhash
 from pyspark.sql import DataFrame
 
-from rulenet.llm.common import id_text, pieces, vocabulary_path
+from rulenet.llm.common import id_text, null_ids, pieces, vocabulary_path
 
 #: Pre-tokens remembered by a worker before it starts afresh.
 REMEMBERED = 400_000
@@ -179,7 +179,7 @@ def encode_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.tiktoken")
         for ids, texts in pieces(batches):
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([c.encode(t) for t in texts], pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, ids array<int>")
+    return null_ids(id_text(docs).mapInArrow(work, "doc_id long, ids array<int>"))
 
 
 def decode_documents(encoded: DataFrame, vocabulary: str = "byte_bpe_50k.tiktoken") -> DataFrame:
@@ -208,4 +208,4 @@ def round_trip(docs: DataFrame, vocabulary: str = "byte_bpe_50k.tiktoken") -> Da
                 of_bytes.append(hashlib.sha256(c.decode(ids)).hexdigest())
             yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), pa.array(counts, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_bytes, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return null_ids(id_text(docs).mapInArrow(work, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"))

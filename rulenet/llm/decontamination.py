@@ -17,7 +17,9 @@ what is broadcast is bounded; documents are read once a part.
 Edge cases: null and empty documents and items match nothing.  Items of fewer
 than ``min_words`` words match where all their words stand in a row.  Passages are twice as
 long as the part's longest item, so an item always lies whole in one.  Repeated
-items are reported each.  No documents or no items: no rows.
+items are reported each.  No documents or no items: no rows.  Null ids of
+documents and items stay null in the result; rows are judged by their own text,
+repeated ones and those that share a doc_id too.
 """
 
 from __future__ import annotations
@@ -31,8 +33,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from rulenet.llm.common import id_text, pieces
+from rulenet.llm.common import NULL_ID, id_text, null_ids, pieces
 
 PART_CHARS = 8_000_000
 K1, B = 1.2, 0.75
@@ -237,7 +240,7 @@ _OUT = "doc_id long, item_id long, first_word long, end_word long, score double,
 
 def _parts(items: DataFrame) -> list[list[tuple[int, str]]]:
     """The items in lots of bounded size, each fetched by itself."""
-    rows = items.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text"))
+    rows = items.select(F.coalesce(F.col("item_id").cast("long"), F.lit(NULL_ID)).alias("item_id"), F.coalesce("text", F.lit("")).alias("text"))
     total = rows.agg(F.sum(F.char_length("text")).alias("n")).first()["n"] or 0
     n = -(-total // PART_CHARS)
     if n <= 1:
@@ -265,10 +268,25 @@ def contaminated(docs: DataFrame, items: DataFrame, threshold: float = 0.5, over
 
         one = rows.mapInArrow(work, _OUT)
         out = one if out is None else out.unionByName(one)
-    return out if out is not None else spark.createDataFrame([], _OUT)
+    return null_ids(out, "doc_id", "item_id") if out is not None else spark.createDataFrame([], _OUT)
 
 
-def without_contaminated(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """The documents, all columns, that hold no benchmark item."""
-    hit = contaminated(docs, items, **options).select(F.col("doc_id").alias("__hit")).distinct()
-    return docs.join(hit, F.col("doc_id").cast("long") == F.col("__hit"), "left_anti")
+def without_contaminated(docs: DataFrame, items: DataFrame, threshold: float = 0.5, overlap: float = 0.5, min_words: int = 8) -> DataFrame:
+    """The documents, all columns, that hold no benchmark item; each row is judged by its own text and texts don't move."""
+    out, position = docs, docs.columns.index("text")
+    for part in _parts(items):
+        index = ItemIndex(sorted(part), min_words)
+        if not index.items and not index.short:
+            continue
+        held = docs.sparkSession.sparkContext.broadcast(index)
+
+        def work(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                keep = np.ones(b.num_rows, bool)
+                numbers = pa.RecordBatch.from_arrays([pa.array(np.arange(b.num_rows)), b.column(position)], ["row", "text"])
+                for rows, texts in pieces([numbers]):
+                    keep[[found[0] for found in _lot_matches(held.value, rows, texts, threshold, overlap)]] = False
+                yield b.filter(pa.array(keep))
+
+        out = out.mapInArrow(work, StructType(docs.schema.fields))
+    return out

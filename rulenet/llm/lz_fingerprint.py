@@ -9,7 +9,8 @@ phrase sets' Jaccard similarity: texts that compress each other well agree.
 
 Edge cases: null text is the empty text; empty texts have the empty
 fingerprint, two of which have likeness 1, and likeness 0 to any other.  Rows
-with the same doc_id are ordered by text.  The table's last document is
+with the same doc_id are ordered by text, repeated rows follow one another; a
+null doc_id is the least and stays null in the result.  The table's last document is
 followed by its first; a single document follows itself.
 """
 
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_bounds, id_text, slice_of, slices, to_slices
+from rulenet.llm.common import id_bounds, id_text, null_ids, slice_of, slices, to_slices
 
 SIZE = 128
 _PRIME = (1 << 61) - 1
@@ -116,7 +117,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
             texts = b.column(1).to_pylist()
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array([text_form(fingerprint(t)) for t in texts], pa.string())], ["doc_id", "n_chars", "fingerprint"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, n_chars long, fingerprint string")
+    return null_ids(id_text(docs).mapInArrow(work, "doc_id long, n_chars long, fingerprint string"))
 
 
 def compare_with_edit(docs: DataFrame, n_slices: int = 0) -> DataFrame:
@@ -160,4 +161,4 @@ def compare_with_edit(docs: DataFrame, n_slices: int = 0) -> DataFrame:
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names)
 
-    return placed.mapInArrow(work, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    return null_ids(placed.mapInArrow(work, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"))

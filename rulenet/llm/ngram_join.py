@@ -23,7 +23,9 @@ product of membership matrices; no list of pairs is made.
 
 Edge cases: null, empty and wordless texts are copies of one another.  Texts of
 one to four words have one shingle, all their words.  Rows with the same doc_id
-count as one document (the one with the least set hash); all get its class.
+count as one document (the text with the least set hash stands for it); all get
+its class.  A null doc_id is a document, the least; it stays null, and so does
+the class_id of its class.
 """
 
 from __future__ import annotations
@@ -38,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, pieces, stored
+from rulenet.llm.common import id_text, null_ids, own_id, pieces, stored
 from rulenet.llm.hashing import MinHash, mix, prefix_sums, spans
 
 WORDS, THRESHOLD = 5, 0.8
@@ -115,8 +117,13 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return common / (len(a) + len(b) - common)
 
 
+def _set_hashes(sets: list[np.ndarray]) -> tuple[pa.Array, pa.Array]:
+    sums = [(int(s.sum(dtype=np.uint64)), int(mix(s).sum(dtype=np.uint64))) for s in sets]
+    return tuple(pa.array([x[k] - (1 << 63) for x in sums], pa.int64()) for k in (0, 1))
+
+
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n, s1, s2 (hash of the set), bands (array<bigint>) of every document."""
+    """doc_id, n, s1, s2 (hash of the set), bands (array<bigint>) of every row."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, texts in pieces(batches):
@@ -128,23 +135,23 @@ def sketches(docs: DataFrame) -> DataFrame:
                 keys = mix(keys * np.uint64(0x9E3779B97F4A7C15) + grid[:, :, r])
             flat = pa.array(keys.view(np.int64).reshape(-1))
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sets) + 1, BANDS), pa.int32()), flat)
-            s1 = [int(s.sum(dtype=np.uint64)) - (1 << 63) for s in sets]
-            s2 = [int(mix(s).sum(dtype=np.uint64)) - (1 << 63) for s in sets]
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), lists], ["doc_id", "n", "s1", "s2", "bands"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), *_set_hashes(sets), lists], ["doc_id", "n", "s1", "s2", "bands"])
 
     return id_text(docs).mapInArrow(work, "doc_id long, n long, s1 long, s2 long, bands array<long>")
 
 
 def _full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """id, signature, hashes of the documents named in ``ids`` (column id)."""
+    """id, signature, hashes of the documents named in ``ids`` (id, and s1, s2 of the text that stands for it)."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for doc_ids, texts in pieces(batches):
             sets = shingle_sets(texts)
-            yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), pa.array([_FAMILY(s).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["id", "signature", "hashes"])
+            one, two = _set_hashes(sets)
+            yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), one, two, pa.array([_FAMILY(s).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["id", "s1", "s2", "signature", "hashes"])
 
-    chosen = id_text(docs).join(ids, F.col("doc_id") == F.col("id"), "left_semi")
-    return chosen.mapInArrow(work, "id long, signature binary, hashes binary")
+    chosen = id_text(docs).join(ids.select("id"), F.col("doc_id") == F.col("id"), "left_semi")
+    made = chosen.mapInArrow(work, "id long, s1 long, s2 long, signature binary, hashes binary")
+    return made.join(ids.select("id", "s1", "s2"), ["id", "s1", "s2"], "left_semi").drop("s1", "s2")
 
 
 def verify(pairs: DataFrame, sets: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
@@ -336,7 +343,8 @@ def similarity_classes(docs: DataFrame, threshold: float = THRESHOLD, with_links
     bands = firsts.select(F.col("doc_id").alias("id"), F.explode("bands").alias("key"))
     shared = bands.groupBy("key").agg(F.min("id").alias("pivot"), F.count(F.lit(1)).alias("size")).where("size > 1").select("key", "pivot")
     members = stored(bands.join(shared, "key"), "buckets")
-    sets = stored(_full_sets(docs, members.select("id").distinct()).dropDuplicates(["id"]), "sets")
+    chosen = members.select("id").distinct().join(classes.select("id", "s1", "s2"), "id")
+    sets = stored(_full_sets(docs, chosen).dropDuplicates(["id"]), "sets")
     nearest = members.groupBy("id").agg(F.min("pivot").alias("pivot")).where("id != pivot")
     done = stored(nearest.select(F.col("id").alias("a"), F.col("pivot").alias("b")), "candidates")
     links = stored(verify(done, sets, threshold).select("a", "b"), "verified")
@@ -364,12 +372,17 @@ def similarity_classes(docs: DataFrame, threshold: float = THRESHOLD, with_links
         grouped = joined.withColumn("n_links", F.col("copies") - 1 + F.coalesce("links", F.lit(0).cast("long")))
     else:
         grouped = grouped.withColumn("n_links", F.lit(None).cast("long"))
+    return null_ids(_every_row(docs, once, grouped), "doc_id", "class_id")
+
+
+def _every_row(docs: DataFrame, once: DataFrame, grouped: DataFrame) -> DataFrame:
     rows = id_text(docs).select("doc_id")
     keyed = once.select("doc_id", "s1", "s2").join(grouped.select("s1", "s2", F.col("label").alias("class_id"), "n_links"), ["s1", "s2"])
     return rows.join(keyed.select("doc_id", "class_id", "n_links"), "doc_id")
 
 
 def one_of_each_class(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The documents, all columns, with the least doc_id of each class."""
-    gone = similarity_classes(docs, threshold, with_links=False).where("doc_id != class_id").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
+    """The documents, all columns, with the least doc_id of each class; repeated rows of it all stay."""
+    classes = similarity_classes(docs, threshold, with_links=False)
+    gone = classes.where(~F.col("doc_id").eqNullSafe(F.col("class_id"))).select(own_id(classes).alias("gone")).distinct()
+    return docs.join(gone, own_id(docs) == gone["gone"], "left_anti")

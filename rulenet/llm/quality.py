@@ -12,7 +12,9 @@ runs on the driver over that bounded sample.
 
 Edge cases: null and empty texts have the features of no content; with fewer
 than two grades among the labels nothing can be told apart and every document
-is selected.  Labels that are null are left out.
+is selected.  Labels that are null, or of a null doc_id, are left out.  A row is
+scored by its own text alone, whatever its doc_id, which may be null; a label
+of a doc_id with several texts counts for each.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, pieces
+from rulenet.llm.common import id_text, null_ids, pieces
 
 #: Most labelled rows that are fitted.
 MAX_LABELLED = 5_000
@@ -150,7 +152,7 @@ def score_documents(docs: DataFrame, model: OrdinalModel, tail: int = 1, least:
             tails = model.tails(np.stack([features(t) for t in texts]))
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(tails.sum(1).astype(np.float64)), pa.array(tails[:, at].astype(np.float64)), pa.array(tails[:, at] >= least)], ["doc_id", "expected_grade", "tail_probability", "selected"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, expected_grade double, tail_probability double, selected boolean")
+    return null_ids(id_text(docs).mapInArrow(work, "doc_id long, expected_grade double, tail_probability double, selected boolean"))
 
 
 def select_documents(docs: DataFrame, model: OrdinalModel, tail: int = 1, least: float = 0.5) -> DataFrame:

@@ -18,8 +18,9 @@ Segments are rows of a Spark table (the container is Parquet, one file a slice
 of ascending doc_id), so writing goes through Spark's commit protocol, in any
 store, and a lost executor costs only its tasks.
 
-Edge cases: null is the empty text; it still gets the end id.  Rows with the
-same doc_id are ordered by their ids.  A document longer than a segment makes a
+Edge cases: null is the empty text; it still gets the end id.  A null doc_id is
+the least and stays null.  Rows with the same doc_id are ordered by their ids,
+repeated rows are written each.  A document longer than a segment makes a
 longer segment.
 """
 
@@ -35,7 +36,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_bounds, id_text, lots, slice_of, slices, stored, to_slices, vocabulary_path
+from rulenet.llm.common import id_bounds, id_text, lots, null_ids, slice_of, slices, stored, to_slices, vocabulary_path
 
 #: Ids a segment gets before the next one starts, and the blocks that it is cut into.
 SEGMENT = 4_000_000
@@ -455,7 +456,7 @@ def read_token_files(files: DataFrame) -> DataFrame:
                 starts = x["begins"] + x["ids_before"] + stops - lengths
                 yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(x["doc_ids"], "<i8")), pa.array(starts), pa.array([ids[e - n : e].tobytes() for e, n in zip(stops, lengths)], pa.binary())], ["doc_id", "start", "ids"])
 
-    return files.join(F.broadcast(offsets), "slice").mapInArrow(work, "doc_id long, start long, ids binary")
+    return null_ids(files.join(F.broadcast(offsets), "slice").mapInArrow(work, "doc_id long, start long, ids binary"))
 
 
 def digests(read: DataFrame) -> DataFrame:

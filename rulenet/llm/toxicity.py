@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, pieces
+from rulenet.llm.common import id_text, null_ids, pieces
 
 #: Most labelled rows that are learned from (the first by a hash of the id).
 MAX_LABELLED = 16_000
@@ -243,5 +243,5 @@ def score_documents(docs: DataFrame, scorer: Scorer, threshold: float = THRESHOL
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(scores, pa.float64()), pa.array([int(s >= threshold) for s in scores], pa.int32()), pa.array([len(m) for m in matched], pa.int32())], ["doc_id", "score", "predicted", "n_clauses"])
 
     scored = id_text(docs).mapInArrow(work, "doc_id long, score double, predicted int, n_clauses int")
-    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2
-    return scored.select("doc_id", held_out.alias("held_out"), "score", "predicted", "n_clauses")
+    held_out = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
+    return null_ids(scored).select("doc_id", held_out.alias("held_out"), "score", "predicted", "n_clauses")

@@ -1,22 +1,25 @@
-"""Operator 6: substring dedup by hashes of lines, paragraphs or sentences.
-
-Every line with a visible sign is a unit, however short.  In a line of several
-sentences these are units too if they have ``min_words`` words or ``MIN_CHARS``
-characters.  A shorter sentence goes if it and its neighbours in the line, up to
-that length on one side, occurred before; so a passage inside a line goes whole,
-and a "Yes." stays in its own context.  A unit's key is its words, lower-cased,
-joined by one space; below ``min_words`` words all its signs count.  128-bit digests
-of the keys are grouped over the whole corpus.  The occurrence of lowest rank
-(document, then offset) stays, all others go.  Offsets count code points of the
-original text and are returned as removed runs.
+"""Operator 6: substring dedup by hashes of lines, paragraphs or the sentences of lines.
 
-Grouping combines within each task before it shuffles (a key's least rank and
-count), so a unit that is everywhere moves one row a task; only keys that occur
-twice meet the units again.
+A text is cut into units that follow one another: paragraphs, lines, or (the
+default) the sentences of each line.  A unit's key is its words, lower-cased,
+joined by one space; below ``SHORT`` words all its signs count.  128-bit digests
+of the keys are grouped over the whole corpus.  The occurrence of lowest rank
+(document, then offset) stays.  All others are later ones, and a passage of
+later units in a row goes if its units of ``SHORT`` words or more have
+``min_words`` words together; so a passage goes whole, with the short sentences
+in it, and a phrase or notice that many documents share by itself stays (lines
+of that kind are operator 4's).  Offsets count code points of the original text
+and are returned as removed runs.
+
+Units are written once.  Grouping combines within each task before it shuffles
+(a key's least rank and count).  Keys with more than ``HOT`` occurrences are
+joined apart, by broadcast up to ``BROADCAST_KEYS`` of them, a checked count,
+and on salted digests beyond; so no key sends more than ``HOT`` rows to a task.
 
 Edge cases: null, empty and blank texts have no unit.  A unit repeated within a
-document loses its later copies too.  Rows with the same doc_id rank equally;
-if all copies of a unit share document and offset, none is removed.
+document counts too.  A null doc_id is the least and stays null in the result.
+Rows with the same doc_id are ordered by text hash; rows equal in id and text
+are one document and get the same result, each.
 """
 
 from __future__ import annotations
@@ -30,89 +33,90 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, pieces
+from rulenet.llm.common import null_ids, stored, versions
 
 #: A unit with its end, by kind.
-SHAPES = {"line": re.compile(r"[^\n]+\n?"), "paragraph": re.compile(r"(?:[^\n]|\n(?!\n))+\n*"), "sentence": re.compile(r"[^\n.!?。！？]*(?:[.!?](?!\s)[^\n.!?。！？]*)*(?:[.!?。！？]+\s?|\n|$)")}
-#: Characters from which a sentence of few words is a unit by itself.
-MIN_CHARS = 30
+SHAPES = {
+    "line": re.compile(r"[^\n]+\n?|\n"),
+    "paragraph": re.compile(r"(?:[^\n]|\n(?!\n))+\n*|\n+"),
+    "sentence": re.compile(r"[^\n.!?。！？]*(?:[.!?](?!\s)[^\n.!?。！？]*)*(?:[.!?。！？]+\s?|\n|$)"),
+}
+#: Words from which a unit counts towards a passage, and words of a passage that goes.
+SHORT, MIN_WORDS = 6, 18
+#: Occurrences from which a key is joined apart; such keys that are broadcast at most; tasks one spreads over beyond that.
+HOT, BROADCAST_KEYS, SALTS = 10_000, 500_000, 64
 _WORDS = re.compile(r"\w+").findall
+_UNIT = "doc_id long, version long, start long, stop long, words int, d1 long, d2 long"
+_RANK = ["doc_id", "version", "start"]
 
 
-def _key(text: str, words: list[str], min_words: int, role: str = "") -> tuple[int, int]:
-    """The two halves of the digest of a unit's key."""
-    d = xxhash.xxh3_128_intdigest(role + " ".join(words if len(words) >= min_words else text.split()).lower())
-    return (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)
-
-
-def unit_spans(text: str, kind: str = "nested", min_words: int = 6) -> list[tuple[int, int, int, int]]:
-    """(start, end, two halves of the key's digest) of the units; ``nested``: lines and the sentences in them."""
-    found = []
-    for m in SHAPES["line" if kind == "nested" else kind].finditer(text):
-        words = _WORDS(m[0])
-        if len(words) >= min_words if kind == "sentence" else m[0] and not m[0].isspace():
-            found.append((*m.span(), *_key(m[0], words, min_words)))
-            if kind == "nested":
-                found += _sentence_units(text, *m.span(), min_words)
-    return found
-
-
-def _sentence_units(text: str, start: int, end: int, min_words: int) -> list[tuple[int, int, int, int]]:
-    """Units within a line of several sentences."""
-    inner = [(*m.span(), w) for m in SHAPES["sentence"].finditer(text, start, end) if (w := _WORDS(m[0]))]
-    if len(inner) < 2:
-        return []
+def unit_spans(text: str, kind: str = "sentence") -> list[tuple[int, int, int, int, int]]:
+    """(start, end, words, two halves of the key's digest) of the units that aren't blank."""
     found = []
-    for k, (s, e, words) in enumerate(inner):
-        if len(words) >= min_words or len(text[s:e].strip()) >= MIN_CHARS:
-            found.append((s, e, *_key(text[s:e], words, min_words)))
-            continue
-        for role, others in (("next\n", range(k + 1, len(inner))), ("last\n", range(k - 1, -1, -1))):
-            low, high, near = s, e, words
-            for other in others:
-                a, b, more = inner[other]
-                low, high, near = min(low, a), max(high, b), near + more if role == "next\n" else more + near
-                if len(near) >= min_words or len(text[low:high].strip()) >= MIN_CHARS:
-                    found.append((s, e, *_key(text[low:high], near, min_words, role)))
-                    break
+    for m in SHAPES[kind].finditer(text):
+        unit = m[0]
+        if unit and not unit.isspace():
+            words = _WORDS(unit)
+            d = xxhash.xxh3_128_intdigest(" ".join(words if len(words) >= SHORT else unit.split()).lower().encode("utf-8", "surrogatepass"))
+            found.append((*m.span(), len(words), (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63)))
     return found
 
 
-def units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
-    """doc_id, start, stop, d1, d2 of every unit."""
+def units(docs: DataFrame, kind: str = "sentence") -> DataFrame:
+    """doc_id, version, start, stop, words, d1, d2 of every unit."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, texts in pieces(batches):
-            rows = [(i, *u) for i, t in zip(ids, texts) for u in unit_spans(t, kind, min_words)]
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], ["doc_id", "start", "stop", "d1", "d2"])
-
-    return id_text(docs).mapInArrow(work, "doc_id long, start long, stop long, d1 long, d2 long")
-
-
-def removed_runs(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
-    """doc_id, runs (array of start, stop; sorted) of every document that loses a unit."""
-    found = units(docs, kind, min_words)
-    repeated = found.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc_id", "start")).alias("first")).where(F.col("n") > 1).select("d1", "d2", "first")
-    later = found.join(repeated, ["d1", "d2"]).where((F.col("doc_id") != F.col("first.doc_id")) | (F.col("start") != F.col("first.start")))
-    return later.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("runs"))
-
-
-def merge_runs(runs: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """Sorted runs with those that touch joined."""
-    out: list[tuple[int, int]] = []
-    for start, stop in runs:
-        if out and start <= out[-1][1]:
-            out[-1] = (out[-1][0], max(stop, out[-1][1]))
+        names = [x.split()[0] for x in _UNIT.split(", ")]
+        kinds = [pa.int64()] * 4 + [pa.int32()] + [pa.int64()] * 2
+        for whole in batches:
+            for s in range(0, whole.num_rows, 64):
+                b = whole.slice(s, 64)
+                rows = [(i, v, *u) for i, v, t in zip(*(b.column(k).to_pylist() for k in range(3))) for u in unit_spans(t, kind)]
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
+
+    return versions(docs).mapInArrow(work, _UNIT)
+
+
+def later_units(found: DataFrame, hot: int = HOT, broadcast_keys: int = BROADCAST_KEYS) -> DataFrame:
+    """doc_id, version, start, stop, words of the units whose key occurs at a lower rank."""
+    key = ["d1", "d2"]
+    firsts = found.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*_RANK)).alias("first")).where("n > 1")
+    repeated = stored(firsts, "repeated-units")
+    rare, common = repeated.where(F.col("n") <= hot).select(*key, "first"), repeated.where(F.col("n") > hot).select(*key, "first")
+    n = common.count()
+    if n <= broadcast_keys:
+        tagged = found.join(F.broadcast(common), key, "left")
+    else:
+        salted = common.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        tagged = found.withColumn("salt", F.pmod(F.xxhash64("doc_id", "start"), F.lit(SALTS)).cast("int")).join(salted, [*key, "salt"], "left").drop("salt")
+    columns = [*_RANK, "stop", "words"]
+    later = F.struct(*_RANK) != F.col("first")
+    of_common = tagged.where(F.col("first").isNotNull() & later).select(*columns)
+    of_rare = tagged.where(F.col("first").isNull()).drop("first").join(rare, key).where(later).select(*columns)
+    return of_common.unionByName(of_rare)
+
+
+def passages(text: str, later: list[tuple[int, int, int]], min_words: int = MIN_WORDS) -> list[tuple[int, int]]:
+    """Runs of later units (start, stop, words) in a row, with at most blanks between, that have enough words."""
+    out, counted = [], 0
+    for start, stop, words in sorted(later):
+        if out and (start <= out[-1][1] or text[out[-1][1] : start].isspace()):
+            out[-1] = (out[-1][0], max(stop, out[-1][1]), out[-1][2])
         else:
-            out.append((start, stop))
-    return out
+            out.append((start, stop, 0))
+        counted = words if words >= SHORT else 0
+        out[-1] = (*out[-1][:2], out[-1][2] + counted)
+    return [(start, stop) for start, stop, words in out if words >= min_words]
 
 
-def dedup_units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> DataFrame:
+def dedup_units(docs: DataFrame, kind: str = "sentence", min_words: int = MIN_WORDS, hot: int = HOT, broadcast_keys: int = BROADCAST_KEYS) -> DataFrame:
     """doc_id, n_chars, n_removed, n_spans, spans, kept_sha256 of every document."""
-    rows = id_text(docs)
-    joined = rows.join(removed_runs(docs, kind, min_words), "doc_id", "left").select("doc_id", "text", "runs")
+    document = ["doc_id", "version"]
+    found = stored(units(docs, kind), "units")
+    # units of one row only: rows equal in id and text have the same
+    gone = later_units(found, hot, broadcast_keys).groupBy(*document).agg(F.collect_set(F.struct("start", "stop", "words")).alias("later"))
+    joined = versions(docs).join(gone, document, "left").select("doc_id", "text", "later")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int64()] * 4 + [pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())])), pa.string()]
@@ -120,8 +124,8 @@ def dedup_units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> Da
             for lot in range(0, whole.num_rows, 128):  # few texts at a time as Python objects
                 b = whole.slice(lot, 128)
                 out = []
-                for doc_id, text, runs in zip(*(b.column(i).to_pylist() for i in range(3))):
-                    spans = merge_runs([(r["start"], r["stop"]) for r in runs or []])
+                for doc_id, text, later in zip(*(b.column(i).to_pylist() for i in range(3))):
+                    spans = passages(text, [(u["start"], u["stop"], u["words"]) for u in later or []], min_words)
                     kept, at = [], 0
                     for start, stop in spans:
                         kept.append(text[at:start])
@@ -131,4 +135,4 @@ def dedup_units(docs: DataFrame, kind: str = "nested", min_words: int = 6) -> Da
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["doc_id", "n_chars", "n_removed", "n_spans", "spans", "kept_sha256"])
 
-    return joined.mapInArrow(work, "doc_id long, n_chars long, n_removed long, n_spans long, spans array<struct<start:long,stop:long>>, kept_sha256 string")
+    return null_ids(joined.mapInArrow(work, "doc_id long, n_chars long, n_removed long, n_spans long, spans array<struct<start:long,stop:long>>, kept_sha256 string"))

@@ -281,17 +281,39 @@ def test_line_dedup_against_brute_force(spark, texts, small):
 
     many = [(i, "\n".join(["\t Common LINE\x0b", "", f"own {i}"] * (40 if i == 3 else 1))) for i in range(12)] + [(50, None), (51, ""), (52, "\n"), (53, "common line"), (54, "\x1fcommon line")]
     for docs, known, least in ((small, texts, 10), (frame(spark, many), {i: t or "" for i, t in many}, 10), (small, texts, 2)):
-        got = {r["doc_id"]: (r["n_lines"], r["n_dropped"], r["kept_sha256"]) for r in D.dedup_lines(docs, min_docs=least).collect()}
-        assert got == brute_lines(known, least)
+        for broadcast_keys in (D.BROADCAST_KEYS, 0):
+            got = {r["doc_id"]: (r["n_lines"], r["n_dropped"], r["kept_sha256"]) for r in D.dedup_lines(docs, min_docs=least, broadcast_keys=broadcast_keys).collect()}
+            assert got == brute_lines(known, least)
 
 
 def test_first_occurrence_mode_and_bitmaps(spark):
     from rulenet.llm import line_dedup as D
 
     docs = frame(spark, [(2, "x\ny\nx"), (1, "y\nz"), (3, "q\nx")])
-    got = {r["doc_id"]: r["kept"] for r in D.apply_bitmaps(docs, D.drop_bitmaps(docs, "first", 1)).collect()}
+    got = {r["row"]["doc_id"]: r["kept"] for r in D.apply_bitmaps(docs, D.keep_bitmaps(docs, "first", 1)).collect()}
     assert got == {1: "y\nz", 2: "x", 3: "q"}
-    assert {r["doc_id"]: r["words"] for r in D.drop_bitmaps(docs, "first", 1).collect()} == {2: [6], 3: [2]}
+    every = (1 << D.WORD) - 1
+    assert {r["doc_id"]: r["keep"] for r in D.keep_bitmaps(docs, "first", 1).collect()} == {2: {0: every - 6}, 3: {0: every - 2}}
+    far = frame(spark, [(1, "x"), (2, "\n".join(f"own {i}" for i in range(200)) + "\nx")])
+    assert {r["doc_id"]: r["keep"] for r in D.keep_bitmaps(far, "first", 1).collect()} == {2: {3: every - (1 << (200 - 3 * D.WORD))}}
+
+
+def test_lines_of_repeated_rows_and_shared_ids(spark):
+    from rulenet.llm import line_dedup as D
+
+    rows = [(7, "a line\nanother line")] * 10  # one document, however often its row occurs
+    rows += [(i, "common\nown") for i in range(20, 29)] + [(29, "common\nx"), (29, "y\nown"), (None, "common\nz"), (None, None)]
+    got = sorted((r["doc_id"] or -1, r["n_lines"], r["n_dropped"]) for r in D.dedup_lines(frame(spark, rows)).collect())
+    want = sorted([(7, 2, 0)] * 10 + [(i, 2, 2) for i in range(20, 29)] + [(29, 2, 1), (29, 2, 1), (-1, 2, 1), (-1, 1, 0)])
+    assert got == want
+
+
+def test_line_records_stay_put_when_a_document_is_counted_once(spark, small):
+    from rulenet.llm import line_dedup as D
+
+    plan = D.key_table(D.line_records(small))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 2 and plan.count("rangepartitioning") == 1  # the records, then a row a key and task
+    assert "Python" not in plan and "Arrow" not in plan
 
 
 # operator 5
@@ -359,7 +381,8 @@ def test_members_meet_one_another_across_blocks(spark):
             w[rng.randrange(120)] = f"u{rng.randrange(9999)}"
             texts.append(" ".join(w))
     rng.shuffle(texts)
-    sets = J._full_sets(frame(spark, list(enumerate(texts))), spark.range(len(texts)))
+    docs = frame(spark, list(enumerate(texts)))
+    sets = J._full_sets(docs, J.sketches(docs).selectExpr("doc_id as id", "s1", "s2"))
     members = spark.range(len(texts)).selectExpr("explode(array(7L, 9L)) as key", "id", "id as label")
     got = J.components(J._meet_one_another(members, sets, J.THRESHOLD))
     want = brute_links(dict(enumerate(texts)))
@@ -391,45 +414,95 @@ def test_posterior_prunes_monotonically():
 # operator 6
 
 
-def test_unit_dedup_keeps_first_and_offsets(spark, texts, small):
+def brute_passages(rows, least=18):
+    """Kept text by (id, text): sentences of lines cut by hand, later ones in a row with enough words taken out."""
+    import xxhash  # noqa: F401
+
+    def cut(text):
+        out, start, i = [], 0, 0
+        while i < len(text):
+            stops = text[i] == "\n" or text[i] in "。！？" or text[i] in ".!?" and (i + 1 == len(text) or text[i + 1].isspace() or text[i + 1] in ".!?。！？")
+            i += 1
+            if stops:
+                while text[i - 1] != "\n" and i < len(text) and text[i] in ".!?。！？":
+                    i += 1
+                if text[i - 1] != "\n" and i < len(text) and text[i].isspace():
+                    i += 1
+                out.append((start, i))
+                start = i
+        return [(a, b) for a, b in [*out, (start, len(text))] if text[a:b].strip()]
+
+    def key(unit):
+        words = re.findall(r"\w+", unit)
+        return " ".join(words if len(words) >= 6 else unit.split()).lower()
+
+    first, want = {}, {}
+    for i, t in rows:
+        for a, b in cut(t):
+            first.setdefault(key(t[a:b]), (i, t, a))
+    for i, t in rows:
+        kept, run = [], []
+        gone = []
+        for a, b in [*cut(t), (len(t), len(t))]:
+            if a < len(t) and first[key(t[a:b])] != (i, t, a):
+                run.append((a, b))
+            else:
+                if sum(n for x, y in run if (n := len(re.findall(r"\w+", t[x:y]))) >= 6) >= least:
+                    gone.append((run[0][0], run[-1][1]))
+                run = []
+        at = 0
+        for a, b in gone:
+            kept.append(t[at:a])
+            at = b
+        want[i, t] = ("".join([*kept, t[at:]]), len(gone))
+    return want
+
+
+def test_unit_dedup_against_brute_force(spark, texts, small):
     from rulenet.llm import unit_dedup as U
 
     for docs, known in ((small, texts), (frame(spark, odd_rows()), {i: t or "" for i, t in odd_rows()})):
-        seen, want = set(), {}
-        for i in sorted(known):
-            gone = []
-            for s, e, a, b in U.unit_spans(known[i]):
-                if (a, b) in seen:
-                    gone.append((s, e))
-                seen.add((a, b))
-            want[i] = U.merge_runs(gone)
-        for r in U.dedup_units(docs).collect():
-            spans = [(x["start"], x["stop"]) for x in r["spans"]]
-            assert spans == want[r["doc_id"]]
-            text, kept, at = known[r["doc_id"]], "", 0
-            for s, e in spans:
-                kept, at = kept + text[at:s], e
-            assert r["kept_sha256"] == hashlib.sha256((kept + text[at:]).encode()).hexdigest()
-    for kind in U.SHAPES:
+        want = brute_passages(sorted(known.items()))
+        for settings in ({}, {"hot": 1}, {"hot": 1, "broadcast_keys": 0}):
+            for r in U.dedup_units(docs, **settings).collect():
+                text = known[r["doc_id"]]
+                kept, n = want[r["doc_id"], text]
+                assert (r["n_spans"], r["n_removed"]) == (n, len(text) - len(kept)) and r["kept_sha256"] == hashlib.sha256(kept.encode()).hexdigest()
+                whole, at = "", 0
+                for x in r["spans"]:
+                    whole, at = whole + text[at : x["start"]], x["stop"]
+                assert whole + text[at:] == kept
+
+
+def test_units_follow_one_another(texts):
+    from rulenet.llm import unit_dedup as U
+
+    for kind, shape in U.SHAPES.items():
         for t in texts.values():
-            whole = [(s, e) for s, e, _, _ in U.unit_spans(t, kind, 1)]
-            assert all(b <= c for (_, b), (c, _) in zip(whole, whole[1:]))
+            assert "".join(m[0] for m in shape.finditer(t)) == t, kind
 
 
-def test_short_lines_and_short_sentences_of_passages_go(spark):
+def test_passages_go_whole_and_notices_stay(spark):
     from rulenet.llm import unit_dedup as U
 
-    passage = "The river rose over the old stone bridge. Nobody slept. They carried sand through all of the night."
-    rows = [
-        (1, f"All rights reserved\n版权所有\n---\nC++\nOne. {passage} Two.\nYes. I think this line is entirely my own."),
-        (2, f"all  rights reserved\nown\n版权所有\n---\nC\nThree. {passage} Four.\nYes. This other line belongs to nobody else here."),
-    ]
-    got = {r["doc_id"]: [(x["start"], x["stop"]) for x in r["spans"]] for r in U.dedup_units(frame(spark, rows)).collect()}
-    text, kept = rows[1][1], ""
-    for s, e in zip([0, *(x for _, x in got[2])], [*(x for x, _ in got[2]), len(text)]):
-        kept += text[s:e]
-    assert got[1] == []
-    assert kept == "own\nC\nThree. Four.\nYes. This other line belongs to nobody else here."
+    passage = "The river rose over the old stone bridge. Nobody slept. They carried sand and timber through all of the night."
+    rows = [(1, f"All rights reserved\nOne. {passage} Two.\nYes. I think this line is entirely my own."), (2, f"all  rights reserved\nown\nThree. {passage} Four.\nYes. This other line belongs to nobody else here.")]
+    got = {r["doc_id"]: [rows[r["doc_id"] - 1][1][x["start"] : x["stop"]].strip() for x in r["spans"]] for r in U.dedup_units(frame(spark, rows)).collect()}
+    assert got == {1: [], 2: [passage]}
+    lines = U.dedup_units(frame(spark, rows), "line", 0).where("doc_id = 2").first()
+    assert [rows[1][1][x["start"] : x["stop"]] for x in lines["spans"]] == ["all  rights reserved\n"]
+
+
+def test_units_of_shared_ids_and_repeated_rows(spark):
+    from rulenet.llm import unit_dedup as U
+
+    one = "This first sentence has a good many words of its own to count. And so has the sentence that comes after it here."
+    other = "Quite another text under the very same number as the first one. " + one
+    rows = [(3, one), (3, one), (3, other), (None, "Something else that is said in rather many words, once and never again, by nobody.")]
+    order = sorted({(r["doc_id"], r["version"]): r["text"] for r in U.versions(frame(spark, rows)).collect()}.items())
+    want = brute_passages([(i, t) for (i, _), t in order])
+    got = sorted((r["doc_id"] or -1, r["kept_sha256"]) for r in U.dedup_units(frame(spark, rows)).collect())
+    assert got == sorted((i or -1, hashlib.sha256(want[i if i is not None else -(1 << 63), t][0].encode()).hexdigest()) for i, t in rows)
 
 
 # operator 7
@@ -587,14 +660,72 @@ def test_coder_round_trips_and_checks():
 # extra columns and the pipeline
 
 
+#: Names that operators use inside.
+TAKEN = ["words", "pos", "label", "kept", "n_dropped", "n_lines", "row", "keep", "version", "lines", "left", "class_id", "id", "hashes", "score", "grade", "selected", "item_id", "spans", "slice", "ids", "start", "packed", "anchors", "__gone", "__hit", "__doc", "count", "value"]
+
+
 def test_clashing_extra_columns(spark):
-    from rulenet.llm import line_dedup, ngram_join
+    from rulenet.llm import decontamination, line_dedup, ngram_join, quality
 
-    rows = [(i, f"line {i % 3}\nsame", "x", i, 1.0) for i in range(30)]
-    docs = spark.createDataFrame(rows, "doc_id long, text string, words string, pos int, label double")
+    rows = [(i, f"line {i % 3}\nsame", *[f"{name} {i}" for name in TAKEN]) for i in range(30)]
+    docs = spark.createDataFrame(rows, ["doc_id", "text", *TAKEN])
+    items = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(30)], "doc_id long, quality int, toxic int")
     out = line_dedup.without_frequent_lines(docs)
     assert out.columns == docs.columns and {r["text"] for r in out.collect()} == {""}
-    assert ngram_join.one_of_each_class(docs).columns == docs.columns
+    assert sorted(tuple(r)[2:] for r in out.collect()) == sorted(r[2:] for r in rows)
+    assert ngram_join.one_of_each_class(docs).columns == docs.columns and ngram_join.one_of_each_class(docs).count() == 3
+    assert decontamination.without_contaminated(docs, items).count() == 30
+    assert quality.select_documents(docs, quality.train(docs, quality.graded(labels))).columns == docs.columns
+    for one in EVERY:
+        assert one(docs, items, labels).count() >= 30 or one is EVERY[-1]
+
+
+def _tokens(docs):
+    from rulenet.llm import token_files as F
+
+    return F.digests(F.read_token_files(F.write_token_files(F.tokenize(docs), docs)))
+
+
+def _each():
+    from rulenet.llm import byte_bpe, decontamination, line_dedup, lz_fingerprint, ngram_join, quality, suffix_dedup, toxicity, unit_dedup
+
+    return [
+        lambda d, items, labels: lz_fingerprint.compare_with_edit(d),
+        lambda d, items, labels: suffix_dedup.dedup_substrings(d),
+        lambda d, items, labels: quality.score_documents(d, quality.train(d, quality.graded(labels))),
+        lambda d, items, labels: line_dedup.dedup_lines(d),
+        lambda d, items, labels: ngram_join.similarity_classes(d),
+        lambda d, items, labels: unit_dedup.dedup_units(d),
+        lambda d, items, labels: toxicity.score_documents(d, toxicity.train(d, labels)),
+        lambda d, items, labels: byte_bpe.round_trip(d),
+        lambda d, items, labels: _tokens(d),
+        lambda d, items, labels: decontamination.contaminated(d, items),
+    ]
+
+
+EVERY = _each()
+
+
+def test_null_ids_repeated_rows_and_shared_ids_in_every_operator(spark):
+    """A row each in the result, a null id as null; equal rows get equal results."""
+    item = "who wrote the long book about the old whale and the sea the answer is a tall sailor from the north"
+    rows = [(None, "some words of one text " * 9), (4, "same text"), (4, "same text"), (4, "another text with more words in it"), (9, None), (None, None), (11, item), (None, item)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    items = spark.createDataFrame([(1, item), (None, None), (2, None), (None, item)], "item_id long, text string")
+    labels = spark.createDataFrame([(4, 1, 0), (9, 0, 1), (None, 1, 1), (11, None, None)], "doc_id long, quality int, toxic int")
+    for one in EVERY[:-1]:
+        got = [r.asDict() for r in one(docs, items, labels).collect()]
+        assert sorted((r["doc_id"] is not None, r["doc_id"] or 0) for r in got) == sorted((i is not None, i or 0) for i, _ in rows)
+    hits = {(r["doc_id"], r["item_id"]) for r in EVERY[-1](docs, items, labels).collect()}
+    assert hits == {(11, 1), (None, 1), (11, None), (None, None)}
+    assert decontaminated(docs, items) == sorted((i is not None, i or 0) for i, t in rows if t != item)
+
+
+def decontaminated(docs, items):
+    from rulenet.llm import decontamination
+
+    return sorted((r["doc_id"] is not None, r["doc_id"] or 0) for r in decontamination.without_contaminated(docs, items).collect())
 
 
 def test_pipeline_against_brute_force(spark, small, texts):
