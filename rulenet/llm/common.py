@@ -80,6 +80,39 @@ def stored(df: DataFrame, label: str, release: bool = False) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def discard(df: DataFrame) -> None:
+    """Empty the folder of a stored table that no later step reads."""
+    files = df.inputFiles()
+    if files:
+        df.sparkSession.createDataFrame([], df.schema).write.mode("overwrite").parquet(files[0].rsplit("/", 1)[0])
+
+
+#: Rows from which a key is joined apart; such keys that are broadcast at most; tasks that one spreads over beyond that.
+HOT, BROADCAST_KEYS, SALTS = 10_000, 500_000, 64
+
+
+def join_counted(rows: DataFrame, keys: DataFrame, on: list[str], spread: list[str], hot: int = HOT, broadcast_keys: int = BROADCAST_KEYS) -> DataFrame:
+    """Inner join of rows with a stored table of keys, whose column ``n`` tells how many rows have each.
+
+    No key sends more than ``hot`` rows to a task: more frequent ones are
+    broadcast, or, if there are more than ``broadcast_keys`` of them, joined on
+    the key and a salt from the columns ``spread``.
+    """
+    common, rare = keys.where(F.col("n") > hot).drop("n"), keys.where(F.col("n") <= hot).drop("n")
+    found = common.count()
+    if not found:
+        return rows.join(rare, on)
+    if found <= broadcast_keys:
+        hit = rows.join(F.broadcast(common), on)
+        rest = rows.join(F.broadcast(common.select(*on)), on, "left_anti")
+    else:
+        salted = common.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        marked = rows.withColumn("salt", F.pmod(F.xxhash64(*spread), F.lit(SALTS)).cast("int"))
+        hit = marked.join(salted, [*on, "salt"]).drop("salt")
+        rest = marked.join(salted.select(*on, "salt"), [*on, "salt"], "left_anti").drop("salt")
+    return hit.unionByName(rest.join(rare, on))
+
+
 def slices(n_partitions_hint: int, spark: SparkSession) -> int:
     """Number of ordered slices: the session's shuffle partitions unless a hint is given."""
     return n_partitions_hint or int(spark.conf.get("spark.sql.shuffle.partitions", "200"))

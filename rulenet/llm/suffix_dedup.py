@@ -36,13 +36,13 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import null_ids, stored, versions
+from rulenet.llm.common import discard, join_counted, null_ids, stored, versions
 from rulenet.llm.hashing import prefix_sums, windows
 from rulenet.llm.induced_sort import Column, Lists, sorted_suffixes
 
 LENGTH, GRAM = 100, 32
 #: Bytes that a sort's arrays and queues hold in memory before they go to scratch files.
-BUDGET = 64_000_000
+BUDGET = 128_000_000
 #: Occurrences from which an anchor's segments are cut, and offsets of the anchor a piece.
 HOT, OFFSETS = 4096, 12
 _CHUNK = 1 << 20
@@ -285,23 +285,29 @@ def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
 
 
 def repeated_stretches(docs: DataFrame, scanned: DataFrame, copies: DataFrame, length: int = LENGTH, gram: int = GRAM, budget: int = BUDGET) -> DataFrame:
-    """doc_id, version, start, stop (bytes) of what also occurs earlier, for documents that aren't later copies."""
+    """doc_id, version, start, stop (bytes) of what also occurs earlier, for documents that aren't later copies; empties ``scanned``."""
     document = ["doc_id", "version"]
     own = scanned.join(copies.select(*document), document, "left_anti")
     placed = own.select(*document, F.posexplode("anchors").alias("number", "anchor"))
-    repeated = placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor", (F.col("n") > HOT).alias("hot"))
+    repeated = stored(placed.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").withColumn("hot", F.col("n") > HOT), "repeated", release=True)
     asked = F.when(F.col("hot"), -1 - F.col("number")).otherwise(F.col("number")).alias("number")
-    numbers = placed.join(repeated, "anchor").select(*document, asked).groupBy(*document).agg(F.collect_list("number").alias("numbers"))
+    numbers = join_counted(placed, repeated, ["anchor"], ["doc_id", "number"], HOT).select(*document, asked).groupBy(*document).agg(F.collect_list("number").alias("numbers"))
     numbers = stored(numbers, "numbers", release=True)
+    discard(scanned)
+    discard(repeated)
     found = stored(_segments(packed_texts(docs).join(numbers, document).select(*document, "packed", "numbers"), length, gram), "segments", release=True)
+    discard(numbers)
     content = ["anchor", "piece", "s1", "s2"]
     keyed = found.select("anchor", "piece", F.xxhash64("segment").alias("s1"), F.xxhash64(F.lit(3), "segment").alias("s2"), *document, "start", F.octet_length("segment").alias("size"), "segment")
     firsts = stored(keyed.groupBy(*content).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*document, "start", "segment")).alias("first")), "firsts", release=True)
-    known = firsts.where("n > 1").select(*content, F.col("first.doc_id").alias("d"), F.col("first.version").alias("v"), F.col("first.start").alias("p"))
-    again = keyed.select(*content, *document, "start", "size").join(known, content)
+    known = firsts.where("n > 1").select(*content, "n", F.col("first.doc_id").alias("d"), F.col("first.version").alias("v"), F.col("first.start").alias("p"))
+    again = join_counted(keyed.select(*content, *document, "start", "size"), known, content, ["doc_id", "start"], HOT)
     folded = again.where("doc_id != d or version != v or start != p").select(*document, "start", (F.col("start") + F.col("size")).alias("stop"))
     sharded = firsts.select("anchor", "piece", "first.doc_id", "first.version", "first.start", "first.segment").repartition("anchor", "piece").sortWithinPartitions("anchor", "piece", *document, "start")
-    return _sort_shards(sharded, length, budget).unionByName(folded)
+    out = stored(_sort_shards(sharded, length, budget).unionByName(folded), "stretches", release=True)
+    discard(found)
+    discard(firsts)
+    return out
 
 
 def packed_texts(docs: DataFrame) -> DataFrame:
@@ -323,7 +329,7 @@ def dedup_substrings(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bu
     heads = scanned.select(*document, "h1", "h2", "n_bytes")
     classes = heads.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first != last")
     copies = stored(heads.join(classes, ["h1", "h2"]).where("doc_id != first").select(*document, "n_bytes").distinct(), "copies")
-    stretches = stored(repeated_stretches(docs, scanned, copies, length, gram, budget), "stretches", release=True)
+    stretches = repeated_stretches(docs, scanned, copies, length, gram, budget)
     entire = copies.where(F.col("n_bytes") >= length).select(*document, F.lit(0).cast("long").alias("start"), F.col("n_bytes").alias("stop"))
     runs = stretches.unionByName(entire).groupBy(*document).agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
     joined = packed_texts(docs).join(runs, document, "left").select("doc_id", "packed", "runs")

@@ -12,9 +12,8 @@ of that kind are operator 4's).  Offsets count code points of the original text
 and are returned as removed runs.
 
 Units are written once.  Grouping combines within each task before it shuffles
-(a key's least rank and count).  Keys with more than ``HOT`` occurrences are
-joined apart, by broadcast up to ``BROADCAST_KEYS`` of them, a checked count,
-and on salted digests beyond; so no key sends more than ``HOT`` rows to a task.
+(a key's least rank and count).  Frequent keys are joined apart from the rest, so
+none sends more than ``HOT`` rows to a task.
 
 Edge cases: null, empty and blank texts have no unit.  A unit repeated within a
 document counts too.  A null doc_id is the least and stays null in the result.
@@ -33,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import null_ids, stored, versions
+from rulenet.llm.common import BROADCAST_KEYS, HOT, join_counted, null_ids, stored, versions
 
 #: A unit with its end, by kind.
 SHAPES = {
@@ -43,8 +42,6 @@ SHAPES = {
 }
 #: Words from which a unit counts towards a passage, and words of a passage that goes.
 SHORT, MIN_WORDS = 6, 18
-#: Occurrences from which a key is joined apart; such keys that are broadcast at most; tasks one spreads over beyond that.
-HOT, BROADCAST_KEYS, SALTS = 10_000, 500_000, 64
 _WORDS = re.compile(r"\w+").findall
 _UNIT = "doc_id long, version long, start long, stop long, words int, d1 long, d2 long"
 _RANK = ["doc_id", "version", "start"]
@@ -82,19 +79,8 @@ def later_units(found: DataFrame, hot: int = HOT, broadcast_keys: int = BROADCAS
     """doc_id, version, start, stop, words of the units whose key occurs at a lower rank."""
     key = ["d1", "d2"]
     firsts = found.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*_RANK)).alias("first")).where("n > 1")
-    repeated = stored(firsts, "repeated-units")
-    rare, common = repeated.where(F.col("n") <= hot).select(*key, "first"), repeated.where(F.col("n") > hot).select(*key, "first")
-    n = common.count()
-    if n <= broadcast_keys:
-        tagged = found.join(F.broadcast(common), key, "left")
-    else:
-        salted = common.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-        tagged = found.withColumn("salt", F.pmod(F.xxhash64("doc_id", "start"), F.lit(SALTS)).cast("int")).join(salted, [*key, "salt"], "left").drop("salt")
-    columns = [*_RANK, "stop", "words"]
-    later = F.struct(*_RANK) != F.col("first")
-    of_common = tagged.where(F.col("first").isNotNull() & later).select(*columns)
-    of_rare = tagged.where(F.col("first").isNull()).drop("first").join(rare, key).where(later).select(*columns)
-    return of_common.unionByName(of_rare)
+    joined = join_counted(found, stored(firsts, "repeated-units"), key, ["doc_id", "start"], hot, broadcast_keys)
+    return joined.where(F.struct(*_RANK) != F.col("first")).select(*_RANK, "stop", "words")
 
 
 def passages(text: str, later: list[tuple[int, int, int]], min_words: int = MIN_WORDS) -> list[tuple[int, int]]:
