@@ -9,10 +9,11 @@ numpy operations over all lanes: step k codes id k of every block.
 The model mixes predictions of order 2, 1 and 0.  Hashed contexts of the last
 two ids and of the last id each name one likely next id with a confidence.  The
 chance that such a named id comes is learned for each pair of confidences (the
-mixing weights adapt within the block), the rest of the probability goes to
-order 0: an adaptive distribution of the id's number of bits.  An id takes one
-range-coder step; of an id that was not named, the bits below the leading one
-(even odds) stand plainly at the end of the block, in reverse order of words.
+mixing weights adapt within the block); the rest of the probability goes to
+order 0, a distribution of whole ids.  It adapts from segment to segment: its
+table is measured on the segment's ids and stored with them, so that a block
+starts with it and needs no other block.  Every id is coded by one range-coder
+step; no bit goes past the coder.
 
 Segments are rows of a Spark table (the container is Parquet, one file a slice
 of ascending doc_id), so writing goes through Spark's commit protocol, in any
@@ -40,40 +41,69 @@ from rulenet.llm.common import id_bounds, id_text, lots, null_ids, slice_of, sli
 
 #: Ids a segment gets before the next one starts, and the blocks that it is cut into.
 SEGMENT = 4_000_000
-LANES = 4096
-SHORTEST_BLOCK = 256
+LANES = 2048
+SHORTEST_BLOCK = 1024
 #: Chunks remembered by a worker before it starts afresh.
 REMEMBERED = 800_000
-_CONTEXTS = 256  # hashed contexts a lane, of either order
-_CLASSES = 17  # order 0: the number of bits of an id
-_LEAST = 64  # share of 2**15 that no class falls below by more than half
+_CONTEXTS = 1024  # hashed contexts a lane, of either order
+_TABLE = 18  # order 0: bits of its scale
+_SCALE = 26  # bits of the coder's scale: the least share of order 0, 168 of 2**15, leaves every id of it one part
 _FULL = np.int64(0xFFFFFFFF)
 
 
-def _bits_table() -> np.ndarray:
-    return np.frexp(np.arange(65537, dtype=np.float64))[1].astype(np.int8) - np.int8(1)
+def measured_table(ids: np.ndarray) -> np.ndarray:
+    """Shares of 2**_TABLE of the ids 0, 1, ..., in proportion to their counts, 1 at least where an id occurs."""
+    counts = np.bincount(ids)
+    present = np.flatnonzero(counts)
+    shares = np.maximum(1, (counts[present] * ((1 << _TABLE) - len(present)) // len(ids)))
+    shares[np.argmax(shares)] += (1 << _TABLE) - shares.sum()
+    out = np.zeros(len(counts), np.int64)
+    out[present] = shares
+    return out
+
+
+def pack_table(shares: np.ndarray) -> bytes:
+    """Gaps between the ids that occur (16 bits), and their shares in three planes of bytes, deflated."""
+    present = np.flatnonzero(shares)
+    planes = shares[present].astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3]
+    return zlib.compress(np.diff(present, prepend=0).astype("<u2").tobytes() + np.ascontiguousarray(planes.T).tobytes(), 9)
+
+
+def unpack_table(packed: bytes) -> np.ndarray:
+    raw = zlib.decompress(packed)
+    n = len(raw) // 5
+    present = np.cumsum(np.frombuffer(raw, "<u2", n).astype(np.int64))
+    planes = np.zeros((n, 4), np.uint8)
+    planes[:, :3] = np.frombuffer(raw, np.uint8, 3 * n, 2 * n).reshape(3, n).T
+    out = np.zeros(int(present[-1]) + 1, np.int64)
+    out[present] = planes.view("<u4")[:, 0]
+    return out
 
 
 class LaneModel:
     """Adaptive model of many blocks at once, a lane each.
 
-    A symbol is an id plus one, and its class one less than its number of bits.
-    Chances are of 15 bits, bounds in the coder's scale of 24 bits.
+    A symbol is an id plus one.  The bounds between the orders are of 15 bits,
+    all others in the coder's scale.
     """
 
-    def __init__(self, lanes: int):
-        self.lanes, self.lane = lanes, np.arange(lanes)
+    def __init__(self, lanes: int, shares: np.ndarray):
+        self.lane = np.arange(lanes)
         self.row, self.cell0 = self.lane * _CONTEXTS, self.lane * 16
         self.named = [np.zeros(lanes * _CONTEXTS, np.int32) for _ in range(2)]  # symbol * 4 + confidence; 0: none
-        self.edges = np.tile(np.array([4500, 7000], np.int16), lanes * 16).view(np.int32)  # two edges a cell
+        # two edges a cell: an order with nothing to name has nearly no share, one with a sure name a large one
+        first = np.empty((4, 4, 2), np.int16)
+        first[..., 0] = np.array([100, 2500, 9000, 20000])[:, None]
+        first[..., 1] = first[..., 0] + np.array([100, 1500, 5000, 9000])
+        self.edges = np.tile(first.reshape(-1), lanes).view(np.int32)
         self.goals = np.array([[32400, 32600], [150, 32600], [150, 350]], np.int16).reshape(-1).view(np.int32)
-        self.cdf = np.repeat((np.arange(_CLASSES + 1) * 32767 // _CLASSES).astype(np.int16)[:, None], lanes, axis=1)
-        self.inner, self.flat = self.cdf[1:_CLASSES], self.cdf.reshape(-1)
-        self.least = (np.arange(1, _CLASSES, dtype=np.int16) * _LEAST)[:, None]
-        self.numbers = np.arange(1, _CLASSES, dtype=np.int8)[:, None]
-        self.rise = np.int16(32768 - _CLASSES * _LEAST)
+        self.below = np.concatenate([[0, 0], np.cumsum(shares)])  # by symbol; no id has symbol 0
         self.last = [np.zeros(lanes, np.int64), np.zeros(lanes, np.int64)]
 
+    def slots(self) -> np.ndarray:
+        """The symbol of each part of order 0's scale."""
+        return np.repeat(np.arange(len(self.below) - 1, dtype=np.int32), np.diff(self.below))
+
     def look(self) -> None:
         """Named symbols of order 1 and 2, and the bounds between order 2, order 1 and order 0."""
         one, two = self.last
@@ -83,36 +113,30 @@ class LaneModel:
         self.conf = [e1 & 3, e2 & 3]
         self.cell = ((self.conf[1] << 2) | self.conf[0]) + self.cell0
         self.pair = self.edges.take(self.cell).view(np.int16).reshape(-1, 2)
-        both = self.pair.astype(np.int64)
-        self.edge1, self.edge2, self.rest = both[:, 0] << 9, both[:, 1] << 9, 32768 - both[:, 1]
+        both = self.pair.astype(np.int64) << (_SCALE - 15)
+        self.edge1, self.edge2 = both[:, 0], both[:, 1]
+        self.rest = (1 << _SCALE) - self.edge2
         self.one, self.two = e1 >> 2, e2 >> 2
 
-    def class_at(self, t: np.ndarray) -> np.ndarray:
-        """The class whose part of order 0 holds t."""
-        v = ((((t - self.edge2 + 1) << 6) - 1) / self.rest).astype(np.int64)
-        below = self.inner <= np.clip(v, 0, 32767).astype(np.int16)
-        return np.add.reduce(below.view(np.int8), axis=0, dtype=np.int8)
-
-    def interval(self, hit2: np.ndarray, hit1: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(start, size) of a symbol that order 2 named, else order 1, else of class c."""
-        at = c * self.lanes + self.lane
-        start = np.where(hit1, self.edge1, self.edge2 + ((self.rest * self.flat.take(at)) >> 6))
-        stop = np.where(hit1, self.edge2, self.edge2 + ((self.rest * self.flat.take(at + self.lanes)) >> 6))
-        start[hit2] = 0
-        return start, np.where(hit2, self.edge1, stop) - start
-
-    def learn(self, symbols: np.ndarray, kind: np.ndarray, hits: list[np.ndarray], c: np.ndarray) -> None:
-        """``hits``: whether the names of order 1 and 2 were right; ``c``: the class as 8-bit numbers."""
+    def slot_at(self, t: np.ndarray) -> np.ndarray:
+        """The part of order 0's scale that holds t; quotients of such numbers are exact in double precision."""
+        v = ((((t - self.edge2 + 1) << _TABLE) - 1) / self.rest).astype(np.int64)
+        return np.clip(v, 0, (1 << _TABLE) - 1)
+
+    def interval(self, hit2: np.ndarray, hit1: np.ndarray, symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(start, size) of a symbol that order 2 named, else order 1, else by order 0."""
+        start = self.edge2 + ((self.rest * self.below.take(symbols)) >> _TABLE)
+        stop = self.edge2 + ((self.rest * self.below.take(symbols + 1, mode="clip")) >> _TABLE)
+        start = np.where(hit2, 0, np.where(hit1, self.edge1, start))
+        return start, np.where(hit2, self.edge1, np.where(hit1, self.edge2, stop)) - start
+
+    def learn(self, symbols: np.ndarray, kind: np.ndarray, hits: list[np.ndarray]) -> None:
+        """``hits``: whether the names of order 1 and 2 were right."""
         self.pair += (self.goals.take(kind).view(np.int16).reshape(-1, 2) - self.pair) >> 5
         self.edges[self.cell] = self.pair.reshape(-1).view(np.int32)
-        new = (symbols << 2).astype(np.int32)
+        new = ((symbols << 2) | 1).astype(np.int32)
         for table, at, e, conf, hit in zip(self.named, self.at, self.entry, self.conf, hits):
-            table[at] = np.where(hit, e + (conf < 3), np.where(conf > 1, e - 2, new))
-        step = np.multiply((self.numbers > c).view(np.int8), self.rise, dtype=np.int16)
-        step += self.least
-        step -= self.inner
-        step >>= 5
-        self.inner += step
+            table[at] = np.where(hit, e + (conf < 3), np.where(conf > 1, e - 1, new))
         self.last = [symbols, self.last[0]]
 
 
@@ -127,8 +151,17 @@ class _Writer:
         self.base = np.arange(lanes) * room
         self.at = self.base.copy()
 
+    def widen(self) -> None:
+        """Twice the room, if some lane has used nearly all of it."""
+        used, room = self.at - self.base, self.out.shape[1]
+        if int(used.max()) + 256 > room:
+            self.out = np.concatenate([self.out, np.zeros_like(self.out)], axis=1)
+            self.flat = self.out.reshape(-1)
+            self.base = np.arange(len(used)) * 2 * room
+            self.at = self.base + used
+
     def put(self, start: np.ndarray, size: np.ndarray) -> None:
-        r = self.range >> 24
+        r = self.range >> _SCALE
         self.low += r * start
         np.multiply(r, size, out=self.range)
         short = np.flatnonzero(self.range <= _FULL)
@@ -155,120 +188,81 @@ class _Writer:
         return [words[i, :k] for i, k in enumerate(n.tolist())]
 
 
-def _plain_bits(values: np.ndarray, widths: np.ndarray) -> list[np.ndarray]:
-    """For each row of numbers of so many bits, the 16-bit words that hold them one after another."""
-    lanes = len(values)
-    ends = np.cumsum(widths, axis=1, dtype=np.int64)
-    room = int(ends[:, -1].max() >> 4) + 2
-    begin = ends - widths
-    put = values << (begin & 15)
-    word = ((begin >> 4) + np.arange(lanes)[:, None] * room).reshape(-1)
-    put = put.reshape(-1)
-    words = np.zeros(lanes * room, np.int64)
-    first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
-    words[word[first]] = np.add.reduceat(put & 0xFFFF, first)
-    over = np.flatnonzero(put >> 16)  # one number at most runs over into a word
-    words[word[over] + 1] += put[over] >> 16
-    grid = words.astype("<u2").reshape(lanes, room)
-    return [grid[i, :k] for i, k in enumerate(((ends[:, -1] + 15) >> 4).tolist())]
-
-
 class _Reader:
-    """The coder's digits from the front of each payload, plain bits from its end."""
-
     def __init__(self, payloads: list[bytes]):
         lanes = len(payloads)
         lengths = [len(p) // 2 for p in payloads]
         room = max(lengths) + 4
         words = np.zeros((lanes, room), np.uint16)
-        turned = np.zeros((lanes, room), np.uint32)
         for i, (p, k) in enumerate(zip(payloads, lengths)):
             words[i, :k] = np.frombuffer(p, "<u2")
-            turned[i, :k] = words[i, :k][::-1]
-        turned[:, :-1] |= turned[:, 1:] << 16  # every word with the next one above it
-        self.words, self.turned = words.reshape(-1), turned.reshape(-1)
-        self.base = np.arange(lanes) * room
+        self.words = words.reshape(-1)
         first = words[:, :3].astype(np.int64)
         self.code = (first[:, 0] << 32) | (first[:, 1] << 16) | first[:, 2]
         self.range = np.full(lanes, (1 << 48) - 1, np.int64)
-        self.at = self.base + 3
-        self.bit = self.base << 4
-        self.masks = (1 << np.arange(_CLASSES)) - 1
+        self.at = np.arange(lanes) * room + 3
 
     def peek(self) -> np.ndarray:
-        """Place in the scale of 24 bits; the quotient of such numbers is exact in double precision."""
-        self.r = self.range >> 24
-        return np.minimum((self.code / self.r).astype(np.int64), (1 << 24) - 1)
+        """Place in the coder's scale; the quotient of such numbers is exact in double precision."""
+        self.r = self.range >> _SCALE
+        return np.minimum((self.code / self.r).astype(np.int64), (1 << _SCALE) - 1)
 
     def take(self, start: np.ndarray, size: np.ndarray) -> None:
         self.code -= self.r * start
         np.multiply(self.r, size, out=self.range)
         short = np.flatnonzero(self.range <= _FULL)
         while len(short):
-            at, rng = self.at[short], self.range[short] << 16
-            self.code[short] = (self.code[short] << 16) | self.words.take(at, mode="clip")  # a damaged block may run on
+            at, rng = self.at[short], np.maximum(self.range[short], 1) << 16  # a damaged block may run on
+            self.code[short] = (self.code[short] << 16) | self.words.take(at, mode="clip")
             self.at[short] = at + 1
             self.range[short] = rng
             short = short[rng <= _FULL]
 
-    def plain(self, widths: np.ndarray) -> np.ndarray:
-        pair = self.turned.take(self.bit >> 4, mode="clip").astype(np.int64)
-        return (pair >> (self.bit & 15)) & self.masks.take(widths)
-
 
 def block_length(n: int) -> int:
     return max(SHORTEST_BLOCK, -(-n // LANES))
 
 
-def encode_ids(ids: np.ndarray) -> tuple[int, list[bytes], list[int]]:
-    """(ids a block, payload of each block, CRC-32 of each block's ids)."""
+def encode_ids(ids: np.ndarray) -> tuple[int, bytes, list[bytes], list[int]]:
+    """(ids a block, order 0's table, payload of each block, CRC-32 of each block's ids)."""
     n = len(ids)
     if not n:
-        return SHORTEST_BLOCK, [], []
+        return SHORTEST_BLOCK, b"", [], []
     length = block_length(n)
     lanes = -(-n // length)
-    grid = np.zeros(lanes * length, np.uint16)
+    grid = np.full(lanes * length, ids[-1], np.uint16)
     grid[:n] = ids
-    grid = grid.reshape(lanes, length)
-    columns = np.ascontiguousarray(grid.T)
-    class_of = _bits_table()
-    widths = np.empty((length, lanes), np.int8)
-    model, coder = LaneModel(lanes), _Writer(lanes, length + length // 8 + 16)  # an id takes less than 18 bits
-    for column, width in zip(columns, widths):
+    shares = measured_table(grid)
+    columns = np.ascontiguousarray(grid.reshape(lanes, length).T)
+    model, coder = LaneModel(lanes, shares), _Writer(lanes, length + 272)
+    for k, column in enumerate(columns):
+        if k % 64 == 0:
+            coder.widen()  # an id takes less than two words
         row = np.add(column, 1, dtype=np.int64)
-        c = class_of.take(row)
         model.look()
         hit1, hit2 = row == model.one, row == model.two
-        free = ~(hit1 | hit2)
-        coder.put(*model.interval(hit2, hit1, c.astype(np.int64)))
-        model.learn(row, np.where(hit2, 0, free + 1), [hit1, hit2], c)
-        np.multiply(c, free, out=width)
-    plain: list[np.ndarray] = []
-    for k in range(0, lanes, 256):
-        width = np.ascontiguousarray(widths[:, k : k + 256].T)
-        plain += _plain_bits((grid[k : k + 256] + np.int64(1)) & ((1 << width.astype(np.int64)) - 1), width)
+        coder.put(*model.interval(hit2, hit1, row))
+        model.learn(row, np.where(hit2, 0, 2 - hit1), [hit1, hit2])
     sums = [zlib.crc32(ids[k : k + length].astype("<u4").tobytes()) for k in range(0, n, length)]
-    return length, [np.concatenate([front, back[::-1]]).tobytes() for front, back in zip(coder.finish(), plain)], sums
+    return length, pack_table(shares), [words.tobytes() for words in coder.finish()], sums
 
 
-def decode_ids(n: int, length: int, payloads: list[bytes], sums: list[int]) -> np.ndarray:
-    """The ids of a segment; raises ValueError if a block fails its checksum."""
+def decode_ids(n: int, length: int, table: bytes, payloads: list[bytes], sums: list[int]) -> np.ndarray:
+    """The ids of a segment, or of some of its blocks; raises ValueError if a block fails its checksum."""
     if not n:
         return np.empty(0, np.uint32)
     lanes = len(payloads)
-    model, coder = LaneModel(lanes), _Reader(payloads)
-    class_of = _bits_table()
+    model, coder = LaneModel(lanes, unpack_table(table)), _Reader(payloads)
+    slots = model.slots()
     columns = np.empty((length, lanes), np.uint16)
     for column in columns:
         model.look()
         t = coder.peek()
-        c = model.class_at(t).astype(np.int64)
-        free, not2 = t >= model.edge2, t >= model.edge1
-        start, size = model.interval(~not2, not2 & ~free, c)
-        coder.take(start, size)
-        row = np.where(free, (1 << c) + coder.plain(c), np.where(not2, model.one, model.two))
-        coder.bit += c * free
-        model.learn(row, not2.astype(np.int64) + free, [row == model.one, row == model.two], class_of.take(row, mode="clip"))
+        named2, named1 = t < model.edge1, t < model.edge2
+        named1 &= ~named2
+        row = np.where(named2, model.two, np.where(named1, model.one, slots.take(model.slot_at(t)))).astype(np.int64)
+        coder.take(*model.interval(named2, named1, row))
+        model.learn(row, np.where(named2, 0, 2 - named1), [row == model.one, row == model.two])
         np.subtract(row, 1, out=column, casting="unsafe")
     ids = np.ascontiguousarray(columns.T).reshape(-1)[:n].astype("<u4")
     for k, want in enumerate(sums):
@@ -298,6 +292,8 @@ class ChunkTokenizer:
         self.ascii_words.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.memory: dict[str, bytes] = {"": b""}
         vocabulary = self.library.get_vocab()
+        if max(vocabulary.values(), default=0) >= 1 << 16:
+            raise ValueError("ids of more than 16 bits")
         self.ends_word = np.zeros(1 << 16, bool)
         self.ends_word[[number for token, number in vocabulary.items() if token.endswith("</w>")]] = True
 
@@ -393,7 +389,7 @@ def tokenize(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int
     return id_text(docs).mapInArrow(work, "doc_id long, ids binary")
 
 
-_SEGMENT_SCHEMA = "slice int, number int, ids_before long, n_ids long, block_ids int, doc_ids binary, doc_lengths binary, payload binary, payload_lengths binary, checksums binary"
+_SEGMENT_SCHEMA = "slice int, number int, ids_before long, n_ids long, block_ids int, order0 binary, doc_ids binary, doc_lengths binary, payload binary, payload_lengths binary, checksums binary"
 
 
 def write_token_files(tokens: DataFrame, ids: DataFrame, n_slices: int = 0) -> DataFrame:
@@ -407,9 +403,9 @@ def write_token_files(tokens: DataFrame, ids: DataFrame, n_slices: int = 0) -> D
 
     def segment(part: int, number: int, before: int, doc_ids: list[int], ids: list[bytes]) -> pa.RecordBatch:
         every = np.frombuffer(b"".join(ids), "<u2")
-        length, payloads, sums = encode_ids(every)
-        row = [part, number, before, len(every), length, np.array(doc_ids, "<i8").tobytes(), np.array([len(x) // 2 for x in ids], "<i8").tobytes(), b"".join(payloads), np.array([len(p) for p in payloads], "<i4").tobytes(), np.array(sums, "<u4").tobytes()]
-        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32()] + [pa.binary()] * 5
+        length, table, payloads, sums = encode_ids(every)
+        row = [part, number, before, len(every), length, table, np.array(doc_ids, "<i8").tobytes(), np.array([len(x) // 2 for x in ids], "<i8").tobytes(), b"".join(payloads), np.array([len(p) for p in payloads], "<i4").tobytes(), np.array(sums, "<u4").tobytes()]
+        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32()] + [pa.binary()] * 6
         return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, kinds)], [x.split()[0] for x in _SEGMENT_SCHEMA.split(", ")])
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -450,7 +446,7 @@ def read_token_files(files: DataFrame) -> DataFrame:
                 x = {name: b.column(i)[k].as_py() for i, name in enumerate(b.schema.names)}
                 ends = np.cumsum(np.frombuffer(x["payload_lengths"], "<i4"))
                 payloads = [x["payload"][e - n : e] for e, n in zip(ends, np.frombuffer(x["payload_lengths"], "<i4"))]
-                ids = decode_ids(x["n_ids"], x["block_ids"], payloads, list(np.frombuffer(x["checksums"], "<u4")))
+                ids = decode_ids(x["n_ids"], x["block_ids"], x["order0"], payloads, list(np.frombuffer(x["checksums"], "<u4")))
                 lengths = np.frombuffer(x["doc_lengths"], "<i8")
                 stops = np.cumsum(lengths)
                 starts = x["begins"] + x["ids_before"] + stops - lengths

@@ -644,17 +644,46 @@ def test_coder_round_trips_and_checks():
     from rulenet.llm import token_files as F
 
     rng = np.random.default_rng(2)
-    for n in (0, 1, 255, 256, 257, 5000):
-        for ids in (rng.integers(0, 49408, n), np.zeros(n), np.full(n, 65535), rng.zipf(1.3, n) % 5000):
+    for n in (0, 1, 255, 1024, 1025, 5000):
+        for ids in (rng.integers(0, 49408, n), np.zeros(n), np.full(n, 65535), rng.zipf(1.3, n) % 5000, np.arange(n) % 65536):
             ids = ids.astype("<u2")
-            length, payloads, sums = F.encode_ids(ids)
-            assert np.array_equal(F.decode_ids(n, length, payloads, sums), ids)
+            assert np.array_equal(F.decode_ids(n, *F.encode_ids(ids)), ids)
     repeated = np.tile(rng.integers(0, 49408, 50), 400).astype("<u2")
-    assert sum(map(len, F.encode_ids(repeated)[1])) < 0.5 * 2 * len(repeated)
-    length, payloads, sums = F.encode_ids(repeated)
+    length, table, payloads, sums = F.encode_ids(repeated)
+    assert sum(map(len, payloads)) < 0.2 * 2 * len(repeated)
+    for k in (0, 7):  # a block by itself
+        assert np.array_equal(F.decode_ids(length, length, table, payloads[k : k + 1], sums[k : k + 1]), repeated[k * length : (k + 1) * length])
     payloads[0] = bytes([payloads[0][0] ^ 1]) + payloads[0][1:]
     with pytest.raises(ValueError):
-        F.decode_ids(len(repeated), length, payloads, sums)
+        F.decode_ids(len(repeated), length, table, payloads, sums)
+
+
+def test_tables_are_whole_and_round_trip():
+    from rulenet.llm import token_files as F
+
+    rng = np.random.default_rng(4)
+    for ids in (np.array([5]), rng.integers(0, 65536, 200_000), rng.zipf(1.1, 300_000) % 49408):
+        shares = F.measured_table(ids)
+        assert shares.sum() == 1 << F._TABLE and ((shares > 0) == (np.bincount(ids) > 0)).all()
+        assert np.array_equal(F.unpack_table(F.pack_table(shares)), shares)
+
+
+def test_mixing_beats_a_static_order_0_code(spark):
+    """All ids of the middle documents: fewer bits an id, tables included, than the ids' own entropy of order 0."""
+    import pyarrow as pa
+
+    from rulenet.llm import token_files as F
+
+    texts = [r["text"] for r in spark.read.parquet(f"{MEDIUM}/documents.parquet").orderBy("doc_id").collect()]
+    t = F.ChunkTokenizer(P.path("word_bpe_49k.json"))
+    ids = np.frombuffer(b"".join(t.lot(pa.array(texts, pa.string()), np.array([1], "<u2").tobytes()).to_pylist()), "<u2")
+    counts = np.bincount(ids)
+    counts = counts[counts > 0]
+    entropy = -(counts * np.log2(counts / len(ids))).sum() / len(ids)
+    length, table, payloads, sums = F.encode_ids(ids)
+    bits = 8 * (len(table) + sum(map(len, payloads))) / len(ids)
+    assert np.array_equal(F.decode_ids(len(ids), length, table, payloads, sums), ids)
+    assert bits < entropy, (bits, entropy)
 
 
 # extra columns and the pipeline
