@@ -1,25 +1,31 @@
 """Operator 7: toxicity by a weighted finite-state pattern grammar.
 
 Words become symbols (insult, threat, target, negation, reported speech, end of
-clause, other).  Small weighted transducers, one a phenomenon, read the symbols
-in turn and are composed into one machine ahead of time:
-
-* negation: a negation word weakens insults and threats of the next few words;
-* reported speech: a verb of saying weakens what follows it in the clause;
-* target: a word of address near an insult or threat strengthens it;
-* clause: sums the weights of a clause's insults and threats and hands them on
-  at its end.
-
-A clause counts with the weight that the composed machine gives it; a text's
-score is a logistic function of the sum over its clauses.  Insult words differ
-between corpora and languages, so the lexicon (whole words and word beginnings
-with their log-odds) and the logistic's two numbers are learned from labelled
+clause, other).  Five weighted transducers read the symbols in turn and are
+composed into one machine ahead of time:
+
+* insult: an insult word is a match; one close behind another is a stronger one;
+* threat: a verb of harm is a weak match, and a strong one when a target follows;
+* target: an insult just after or just before a word of address is stronger;
+* negation: a negation word weakens the matches of the next few words;
+* reported speech: a verb of saying weakens what follows it in the clause.
+
+A transition gives a factor for the weight of the word that it reads, and an
+echo: the part of the last match's weight that is added when what follows it
+makes it stronger.  The weights of a clause's matches are summed; a text's score
+is a logistic function of the sum over its clauses.  Insult words differ between
+corpora and languages, so the lexicon (words, and beginnings of ``STEMS``
+letters that ``FORMS`` words or more share, with their log-odds), the weight of
+a threat and the logistic's two numbers are learned from labelled
 rows; the words of the other classes are fixed and public.  Only rows of which
 crc32(doc_id as text) mod 4 is not 2 are learned from, ``MAX_LABELLED`` at most.
+A corpus without threats still has a weight for them: ``PRIOR_THREATS`` toxic
+texts with one are added to the counts.
 
 Edge cases: null and empty texts, and texts without a match, get the score of
 no match.  Without labels of both kinds the lexicon is empty and every score is
-0.  Repeated labelled texts count once in the lexicon.
+0.  Repeated labelled texts count once in the lexicon.  A row is scored by its
+own text alone, whatever its doc_id; a null one is not held out.
 """
 
 from __future__ import annotations
@@ -34,12 +40,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, null_ids, pieces
+from rulenet.llm.common import id_text, null_ids, pieces, stored
 
 #: Most labelled rows that are learned from (the first by a hash of the id).
 MAX_LABELLED = 16_000
-#: Most entries of the learned lexicon.
-MAX_LEXICON = 4_000
+#: Letters of a beginning, and different words that must have it; so no part of a single word is an entry.
+STEMS, FORMS = (6, 5), 4
+#: Probability that some word comes into the lexicon by chance.
+CHANCE = 0.05
+#: Toxic texts with a threat that are added to the counts.
+PRIOR_THREATS = 4
 THRESHOLD = 0.3
 
 # Public function words of four languages, by class.
@@ -52,107 +62,150 @@ OTHER, INSULT, THREAT, TARGET, NEGATION, REPORT, END = range(7)
 FIXED = {w: k for k, words in ((TARGET, TARGETS), (NEGATION, NEGATIONS), (REPORT, REPORTS), (THREAT, THREATS)) for w in words}
 _TOKENS = re.compile(r"\w+|[.!?;:\n]").findall
 _WORDS = re.compile(r"\w+").findall
+_STOPS = frozenset(".!?;:\n")
+
+
+SYMBOLS = 7
+_MATCHES = (INSULT, THREAT)
+#: Transition: (next state, symbol handed on, factor of this word's weight, share of the last match's weight added).
+Step = tuple[int, int, float, float]
 
 
 class Transducer:
-    """Weighted machine: ``step(state, symbol) -> (state, symbol out, factor)``, starting in state 0."""
+    """Weighted machine with ``table[state][symbol]`` of transitions, starting in state 0."""
 
     def __init__(self, n_states: int, rule):
-        self.n, self.rule = n_states, rule
-        self.table = [[rule(s, x) for x in range(7)] for s in range(n_states)]
+        self.n = n_states
+        self.table: list[list[Step]] = [[rule(s, x) for x in range(SYMBOLS)] for s in range(n_states)]
 
     def then(self, other: Transducer) -> Transducer:
-        """Composition: the other machine reads what this one writes; factors multiply."""
+        """Composition: the other machine reads what this one hands on; factors multiply, echoes add."""
 
-        def rule(state: int, symbol: int) -> tuple[int, int, float]:
+        def rule(state: int, symbol: int) -> Step:
             a, b = divmod(state, other.n)
-            a, mid, f = self.table[a][symbol]
-            b, out, g = other.table[b][mid]
-            return a * other.n + b, out, f * g
+            a, middle, f, x = self.table[a][symbol]
+            b, out, g, y = other.table[b][middle]
+            return a * other.n + b, out, f * g, x + y
 
         return Transducer(self.n * other.n, rule)
 
 
-def negation(reach: int = 3, factor: float = 0.4) -> Transducer:
-    """State: words that the last negation still reaches."""
+def insult(reach: int = 2, again: float = 1.25) -> Transducer:
+    """State: words that the last insult still reaches."""
 
-    def rule(state: int, x: int):
-        if x == NEGATION:
-            return reach, x, 1.0
-        if x == END:
-            return 0, x, 1.0
-        return max(0, state - 1), x, factor if state and x in (INSULT, THREAT) else 1.0
+    def rule(state: int, x: int) -> Step:
+        if x == INSULT:
+            return reach, x, again if state else 1.0, 0.0
+        return (0 if x == END else max(0, state - 1)), x, 1.0, 0.0
 
     return Transducer(reach + 1, rule)
 
 
-def reported(factor: float = 0.6) -> Transducer:
-    def rule(state: int, x: int):
-        return (0 if x == END else 1 if x == REPORT else state), x, factor if state and x in (INSULT, THREAT) else 1.0
+def threat(reach: int = 3, bare: float = 0.5, aimed: float = 3.0) -> Transducer:
+    """State: words within which a target makes the last threat a strong one."""
 
-    return Transducer(2, rule)
+    def rule(state: int, x: int) -> Step:
+        if x == THREAT:
+            return reach, x, bare, 0.0
+        if x == TARGET and state:
+            return 0, x, 1.0, aimed
+        return (0 if x == END else max(0, state - 1)), x, 1.0, 0.0
 
+    return Transducer(reach + 1, rule)
 
-def addressed(reach: int = 4, factor: float = 1.25) -> Transducer:
-    """State: words since the last target, counted down."""
 
-    def rule(state: int, x: int):
+def target(before: int = 4, after: int = 2, factor: float = 1.25) -> Transducer:
+    """State: words that the last target still reaches, and words within which the next one reaches back to an insult."""
+
+    def rule(state: int, x: int) -> Step:
+        ahead, back = divmod(state, after + 1)
         if x == TARGET:
-            return reach, x, 1.0
+            return before * (after + 1), x, 1.0, factor - 1 if back else 0.0
         if x == END:
-            return 0, x, 1.0
-        return max(0, state - 1), x, factor if state and x in (INSULT, THREAT) else 1.0
+            return 0, x, 1.0, 0.0
+        ahead = max(0, ahead - 1)
+        if x == INSULT:
+            return ahead * (after + 1) + (0 if state // (after + 1) else after), x, factor if state // (after + 1) else 1.0, 0.0
+        return ahead * (after + 1) + max(0, back - 1), x, 1.0, 0.0
+
+    return Transducer((before + 1) * (after + 1), rule)
+
+
+def negation(reach: int = 3, factor: float = 0.1) -> Transducer:
+    """State: words that the last negation still reaches."""
+
+    def rule(state: int, x: int) -> Step:
+        if x == NEGATION:
+            return reach, x, 1.0, 0.0
+        return (0 if x == END else max(0, state - 1)), x, factor if state and x in _MATCHES else 1.0, 0.0
 
     return Transducer(reach + 1, rule)
 
 
+def reported(factor: float = 0.2) -> Transducer:
+    """State: whether a verb of saying came in this clause."""
+
+    def rule(state: int, x: int) -> Step:
+        return (0 if x == END else 1 if x == REPORT else state), x, factor if state and x in _MATCHES else 1.0, 0.0
+
+    return Transducer(2, rule)
+
+
 def grammar() -> Transducer:
-    return negation().then(reported()).then(addressed())
+    return insult().then(threat()).then(target()).then(negation()).then(reported())
 
 
-def beginnings(word: str) -> list[str]:
-    """Lexicon entries that a word matches, longest first; '=' marks a whole word."""
-    return ["=" + word, *(word[:n] for n in (6, 5, 4) if len(word) > n)]
+def word_list() -> Transducer:
+    """No grammar: every match counts the same wherever it stands; for comparison."""
+    return Transducer(1, lambda state, x: (0, x, 1.0, 0.0))
+
+
+_GRAMMAR = grammar()
 
 
 class Scorer:
-    """Lexicon, grammar and calibration; small, and sent with the task."""
+    """Lexicon, weight of a threat, grammar and calibration; small, and sent with the task."""
 
-    def __init__(self, lexicon: dict[str, float], slope: float = 1.0, shift: float = 0.0):
-        self.lexicon, self.slope, self.shift = lexicon, slope, shift
-        self.table = grammar().table
+    def __init__(self, lexicon: dict[str, float], slope: float = 1.0, shift: float = 0.0, threat_weight: float = 2.0, machine: Transducer | None = None):
+        self.lexicon, self.slope, self.shift, self.threat_weight = lexicon, slope, shift, threat_weight
+        self.table = (machine or _GRAMMAR).table
+        self.threats = frozenset(THREATS)
         self.seen: dict[str, float] = {}
 
     def weight(self, word: str) -> float:
-        """Weight of a word's longest matching entry; 0 if none."""
-        if word not in self.seen:
+        """Weight of an insult: the word's own entry or that of its beginning (written with a hyphen); 0 if none."""
+        known = self.seen.get(word)
+        if known is None:
             if len(self.seen) > 500_000:
                 self.seen.clear()
-            found = next((self.lexicon[b] for b in beginnings(word) if b in self.lexicon), 0.0)
-            self.seen[word] = found
-        return self.seen[word]
+            known = 0.0
+            if word not in FIXED:
+                entries = [word, *(word[:n] + "-" for n in STEMS if len(word) > n)]
+                known = next((self.lexicon[e] for e in entries if e in self.lexicon), 0.0)
+            self.seen[word] = known
+        return known
 
     def matched(self, text: str) -> list[float]:
         """Weights of the clauses with a match, in order."""
         lower = text.lower()
         words = set(_WORDS(lower))
-        weight = self.weight
-        if not any(weight(w) or FIXED.get(w) == THREAT for w in words):
+        if self.threats.isdisjoint(words) and not any(map(self.weight, words)):
             return []
-        clauses, total, state = [], 0.0, 0
+        clauses, total, last, state = [], 0.0, 0.0, 0
+        weight, table = self.weight, self.table
         for token in _TOKENS(lower):
-            if token[0].isalnum() or token[0] == "_":
-                w = weight(token)
-                symbol = INSULT if w else FIXED.get(token, OTHER)
-                if symbol == THREAT:
-                    w = 0.1
-            else:
-                symbol, w = END, 0.0
-            state, _, factor = self.table[state][symbol]
-            total += w * factor
-            if symbol == END and total:
-                clauses.append(total)
-                total = 0.0
+            own = weight(token)
+            symbol = INSULT if own else END if token in _STOPS else FIXED.get(token, OTHER)
+            state, _, factor, echo = table[state][symbol]
+            if echo:
+                total += last * echo
+            if symbol in _MATCHES:
+                last = (own or self.threat_weight) * factor
+                total += last
+            elif symbol == END:
+                if total:
+                    clauses.append(total)
+                total = last = 0.0
         if total:
             clauses.append(total)
         return clauses
@@ -173,31 +226,43 @@ def training_rows(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED)
     return id_text(docs).join(F.broadcast(chosen), "doc_id")
 
 
-def learn_lexicon(rows: DataFrame) -> dict[str, float]:
-    """Entry -> log-odds: entries that texts labelled toxic have and others hardly have."""
+def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], float]:
+    """(word -> log-odds of the words that texts labelled toxic have and others hardly have, weight of a threat)."""
+    any_text, any_threat = "", "\0"
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: dict[int, Counter] = {0: Counter(), 1: Counter()}
-        texts = [0, 0]
         for b in batches:
             for text, toxic in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                texts[toxic > 0] += 1
-                counts[int(toxic > 0)].update({e for w in set(_WORDS(text.lower())) for e in beginnings(w)})
+                words = set(_WORDS(text.lower()))
+                counts[int(toxic > 0)].update(words | {any_text} | ({any_threat} if not words.isdisjoint(THREATS) else set()))
         for toxic in (0, 1):
-            entries = [""] + list(counts[toxic])
-            yield pa.RecordBatch.from_arrays([pa.array(entries), pa.array([toxic] * len(entries), pa.int32()), pa.array([texts[toxic]] + [counts[toxic][e] for e in entries[1:]], pa.int64())], ["entry", "toxic", "n"])
+            words = list(counts[toxic])
+            yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([toxic] * len(words), pa.int32()), pa.array([counts[toxic][w] for w in words], pa.int64())], ["word", "toxic", "n"])
 
     once = rows.groupBy(F.xxhash64("text").alias("h")).agg(F.first("text").alias("text"), F.max("toxic").alias("toxic")).select("text", "toxic")
-    counted = once.mapInArrow(work, "entry string, toxic int, n long").groupBy("entry").agg(F.sum(F.when(F.col("toxic") == 1, F.col("n")).otherwise(0)).alias("bad"), F.sum(F.when(F.col("toxic") == 0, F.col("n")).otherwise(0)).alias("good"))
-    kept = counted.where((F.col("entry") == "") | ((F.col("bad") >= 3) & (F.col("bad") >= 4 * F.col("good")))).orderBy(F.col("entry") != "", F.col("bad").desc(), "entry").limit(MAX_LEXICON).collect()
-    if not kept or kept[0]["entry"] != "":
-        return {}
-    n_bad, n_good = kept[0]["bad"], kept[0]["good"]
+    counted = stored(once.mapInArrow(work, "word string, toxic int, n long").groupBy("word").agg(F.sum(F.when(F.col("toxic") == 1, F.col("n")).otherwise(0)).alias("bad"), F.sum(F.when(F.col("toxic") == 0, F.col("n")).otherwise(0)).alias("good")), "words")
+    forms = [counted.where(F.char_length("word") > n).groupBy(F.concat(F.substring("word", 1, n), F.lit("-")).alias("word")).agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"), F.sum((F.col("bad") > 0).cast("int")).alias("forms")).where(F.col("forms") >= FORMS).drop("forms") for n in STEMS]
+    entries = counted.unionByName(forms[0]).unionByName(forms[1])
+    # what comes back is bounded by the labelled sample
+    kept = {r["word"]: (r["bad"], r["good"]) for r in entries.where(F.col("word").isin(any_text, any_threat) | ((F.col("bad") >= 3) & (F.col("bad") >= 4 * F.col("good")))).collect()}
+    n_bad, n_good = kept.pop(any_text, (0, 0))
+    threats_bad, threats_good = kept.pop(any_threat, (0, 0))
     if not n_bad or not n_good:
-        return {}
-    least = min(8, max(3, round(0.006 * n_bad)))
-    odds = {r["entry"]: math.log((r["bad"] + 0.5) / (n_bad + 1)) - math.log((r["good"] + 0.5) / (n_good + 1)) for r in kept[1:] if r["bad"] >= least}
-    return {e: w for e, w in odds.items() if w > 1.5}
+        return {}, 0.0
+
+    def odds(bad: float, good: float) -> float:
+        return math.log((bad + 0.5) / (n_bad + 1)) - math.log((good + 0.5) / (n_good + 1))
+
+    # a word must be far more toxic than chance would make one of so many words
+    share, words = n_bad / (n_bad + n_good), counted.where("bad + good >= 3").count()
+
+    def surprise(bad: int, good: int) -> float:
+        n = bad + good
+        return bad * math.log(bad / n / share) + (good * math.log(good / n / (1 - share)) if good else 0.0)
+
+    lexicon = {w: odds(*n) for w, n in kept.items() if w not in FIXED and odds(*n) > 1.5 and surprise(*n) > math.log(max(2, words) / CHANCE)}
+    return lexicon, max(0.0, odds(threats_bad + PRIOR_THREATS, threats_good))
 
 
 def _fit(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
@@ -218,10 +283,10 @@ def _fit(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 
 def train(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Scorer:
     rows = training_rows(docs, labels, limit)
-    lexicon = learn_lexicon(rows)
+    lexicon, threat_weight = learn_lexicon(rows)
     if not lexicon:
         return Scorer({})
-    bare = Scorer(lexicon)
+    bare = Scorer(lexicon, threat_weight=threat_weight)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -230,7 +295,7 @@ def train(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Scor
     got = rows.select("text", "toxic").mapInArrow(work, "x double, toxic int").toPandas()
     y = (got["toxic"].to_numpy() > 0).astype(float)
     slope, shift = _fit(got["x"].to_numpy(), y)
-    return Scorer(lexicon, slope, shift)
+    return Scorer(lexicon, slope, shift, threat_weight)
 
 
 def score_documents(docs: DataFrame, scorer: Scorer, threshold: float = THRESHOLD) -> DataFrame:

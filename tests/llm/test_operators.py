@@ -508,31 +508,73 @@ def test_units_of_shared_ids_and_repeated_rows(spark):
 # operator 7
 
 
-def test_toxicity_on_held_out_labels(spark):
+@pytest.fixture(scope="module")
+def toxic(spark):
     from rulenet.llm import toxicity as T
 
     docs, labels = (spark.read.parquet(f"{MEDIUM}/{t}.parquet") for t in ("documents", "labels"))
-    got = T.score_documents(docs, T.train(docs, labels)).join(labels, "doc_id").where("held_out").toPandas()
-    assert ((got["predicted"] == 1) == (got["toxic"] == 1)).mean() > 0.9
+    return T.train(docs, labels), docs, labels
+
+
+def test_toxicity_on_held_out_labels(toxic):
+    from rulenet.llm import toxicity as T
+
+    scorer, docs, labels = toxic
+    got = T.score_documents(docs, scorer).join(labels, "doc_id").where("held_out").toPandas()
+    assert ((got["predicted"] == 1) == (got["toxic"] == 1)).mean() > 0.92
 
 
-def test_grammar_weakens_and_strengthens():
+def test_grammar_changes_held_out_labels(toxic):
+    """Held-out toxic texts with every insult denied or reported: the grammar takes the label back, a word list can't."""
     from rulenet.llm import toxicity as T
 
-    s = T.Scorer({"=blockhead": 2.0}, 1.0, -1.0)
-    plain, denied, said, aimed = (sum(s.matched(t)) for t in ("a blockhead.", "not a blockhead.", "said blockhead.", "you blockhead."))
-    assert denied < plain < aimed and said < plain
+    scorer, docs, labels = toxic
+    plain = T.Scorer(scorer.lexicon, scorer.slope, scorer.shift, scorer.threat_weight, T.word_list())
+    rows = docs.join(labels.where("toxic = 1"), "doc_id").where("crc32(cast(cast(doc_id as string) as binary)) % 4 = 2").collect()
+    texts = [r["text"] for r in rows if scorer.score(scorer.evidence(r["text"])) >= T.THRESHOLD]
+    assert texts
+    for form in (". not {}.", ". he said {}."):
+        changed = [re.sub(r"\w+", lambda m: form.format(m[0]) if scorer.weight(m[0].lower()) else m[0], t) for t in texts]
+        kept = [s.score(s.evidence(t)) >= T.THRESHOLD for t in changed for s in (scorer, plain)]
+        assert all(kept[1::2]) and sum(kept[::2]) < 0.5 * len(texts), form
+    threats = ["I will kill you, destroy you and burn you.", "we are going to hurt her and shoot them"]
+    assert all(scorer.score(scorer.evidence(t)) >= T.THRESHOLD for t in threats)
+    assert scorer.score(scorer.evidence("kill the process")) < scorer.score(scorer.evidence("kill you"))
+    assert scorer.score(scorer.evidence("I will not kill you")) < scorer.score(scorer.evidence("I will kill you"))
+
+
+def test_each_transducer_does_its_part():
+    from rulenet.llm import toxicity as T
+
+    s = T.Scorer({"blockhead": 2.0}, 1.0, -1.0)
+    plain, denied, said, aimed, echoed, twice = (sum(s.matched(t)) for t in ("a blockhead.", "not a blockhead.", "said blockhead.", "you blockhead.", "blockhead, you.", "blockhead blockhead"))
+    assert plain == 2.0 and denied == pytest.approx(0.2) and said == pytest.approx(0.4) and aimed == echoed == 2.5 and twice == 4.5
     assert sum(s.matched("not. a blockhead.")) == plain
     assert s.matched("nothing here") == [] and len(s.matched("blockhead. blockhead")) == 2
+    assert s.matched("wort blockheads pathway") == []  # whole words only
+    assert T.Scorer({"achli-": 3.0}).matched("achliche achli") == [3.0]  # unless many words share a beginning
+    (bare,), (strong,), (denied,), (both,) = (s.matched(t) for t in ("they: kill it.", "kill you.", "not kill you.", "said not kill you."))
+    assert (bare, strong) == (1.0, 4.0) and denied == pytest.approx(0.4) and both == pytest.approx(0.08)
+    assert s.matched("kill. blockhead.") == [*s.matched("kill."), *s.matched("blockhead.")]
 
 
-def test_threats_count_without_an_insult():
+def test_machine_is_the_composition_of_the_five():
+    """Every text of symbols weighs the same by the composed machine as by the five in turn."""
     from rulenet.llm import toxicity as T
 
-    s = T.Scorer({"=blockhead": 2.0}, 1.0, -1.0)
-    (plain,), (denied,), (aimed,) = (s.matched(t) for t in ("they: kill.", "not kill.", "kill you."))
-    assert 0 < denied < plain <= aimed and s.score(s.evidence("kill you.")) > s.score(s.evidence("fine."))
-    assert s.matched("kill. blockhead.") == [*s.matched("kill."), *s.matched("blockhead.")]
+    parts = [T.insult(), T.threat(), T.target(), T.negation(), T.reported()]
+    machine = T.grammar()
+    rng = random.Random(1)
+    for _ in range(300):
+        state, states = 0, [0] * 5
+        for _ in range(12):
+            x = rng.randrange(T.SYMBOLS)
+            state, _, factor, echo = machine.table[state][x]
+            f, e = 1.0, 0.0
+            for k, part in enumerate(parts):
+                states[k], x, one, two = part.table[states[k]][x]
+                f, e = f * one, e + two
+            assert factor == pytest.approx(f) and echo == pytest.approx(e)
 
 
 # operator 8
