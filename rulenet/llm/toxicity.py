@@ -244,12 +244,14 @@ def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], float]:
     counted = stored(once.mapInArrow(work, "word string, toxic int, n long").groupBy("word").agg(F.sum(F.when(F.col("toxic") == 1, F.col("n")).otherwise(0)).alias("bad"), F.sum(F.when(F.col("toxic") == 0, F.col("n")).otherwise(0)).alias("good")), "words")
     forms = [counted.where(F.char_length("word") > n).groupBy(F.concat(F.substring("word", 1, n), F.lit("-")).alias("word")).agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"), F.sum((F.col("bad") > 0).cast("int")).alias("forms")).where(F.col("forms") >= FORMS).drop("forms") for n in STEMS]
     entries = counted.unionByName(forms[0]).unionByName(forms[1])
-    # what comes back is bounded by the labelled sample
-    kept = {r["word"]: (r["bad"], r["good"]) for r in entries.where(F.col("word").isin(any_text, any_threat) | ((F.col("bad") >= 3) & (F.col("bad") >= 4 * F.col("good")))).collect()}
-    n_bad, n_good = kept.pop(any_text, (0, 0))
-    threats_bad, threats_good = kept.pop(any_threat, (0, 0))
+    totals = {r["word"]: (r["bad"], r["good"]) for r in counted.where(F.col("word").isin(any_text, any_threat)).collect()}
+    n_bad, n_good = totals.get(any_text, (0, 0))
+    threats_bad, threats_good = totals.get(any_threat, (0, 0))
     if not n_bad or not n_good:
         return {}, 0.0
+    # what comes back is bounded by the labelled sample
+    found = entries.where((F.length("word") > 0) & (F.col("word") != any_threat) & (F.col("bad") >= 3) & (F.col("bad") * n_good > 4 * F.col("good") * n_bad))
+    kept = {r["word"]: (r["bad"], r["good"]) for r in found.collect()}
 
     def odds(bad: float, good: float) -> float:
         return math.log((bad + 0.5) / (n_bad + 1)) - math.log((good + 0.5) / (n_good + 1))
