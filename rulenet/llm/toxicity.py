@@ -142,7 +142,7 @@ def negation(reach: int = 3, factor: float = 0.1) -> Transducer:
     return Transducer(reach + 1, rule)
 
 
-def reported(factor: float = 0.2) -> Transducer:
+def reported(factor: float = 0.1) -> Transducer:
     """State: whether a verb of saying came in this clause."""
 
     def rule(state: int, x: int) -> Step:

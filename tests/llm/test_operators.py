@@ -548,13 +548,13 @@ def test_each_transducer_does_its_part():
 
     s = T.Scorer({"blockhead": 2.0}, 1.0, -1.0)
     plain, denied, said, aimed, echoed, twice = (sum(s.matched(t)) for t in ("a blockhead.", "not a blockhead.", "said blockhead.", "you blockhead.", "blockhead, you.", "blockhead blockhead"))
-    assert plain == 2.0 and denied == pytest.approx(0.2) and said == pytest.approx(0.4) and aimed == echoed == 2.5 and twice == 4.5
+    assert plain == 2.0 and denied == pytest.approx(0.2) and said == pytest.approx(0.2) and aimed == echoed == 2.5 and twice == 4.5
     assert sum(s.matched("not. a blockhead.")) == plain
     assert s.matched("nothing here") == [] and len(s.matched("blockhead. blockhead")) == 2
     assert s.matched("wort blockheads pathway") == []  # whole words only
     assert T.Scorer({"achli-": 3.0}).matched("achliche achli") == [3.0]  # unless many words share a beginning
     (bare,), (strong,), (denied,), (both,) = (s.matched(t) for t in ("they: kill it.", "kill you.", "not kill you.", "said not kill you."))
-    assert (bare, strong) == (1.0, 4.0) and denied == pytest.approx(0.4) and both == pytest.approx(0.08)
+    assert (bare, strong) == (1.0, 4.0) and denied == pytest.approx(0.4) and both == pytest.approx(0.04)
     assert s.matched("kill. blockhead.") == [*s.matched("kill."), *s.matched("blockhead.")]
 
 
