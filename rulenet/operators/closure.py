@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulenet.operators.retrieve import materialise
-from rulenet.plans.layout import Grid, bucket, view_by_post
+from rulenet.plans.layout import Grid, bucket, scratch, view_by_post
 
 PAIR = ["source", "target"]
 
@@ -29,8 +29,9 @@ def closure(grid: Grid, bind: dict[str, int] | None = None, max_hops: int | None
         constant = int(next(iter(bind.values())))
         arcs = view_by_post(walked, [constant % walked.n_post]).where(F.col("postplace") == constant)
     first = arcs.select(F.col("preplace").alias(far), F.col("postplace").alias(near), F.lit(1).alias("hops"), *extra)
-    delta, n, hot = materialise(_once(first, agg).withColumn("pre_bucket", bucket(far, walked.n_pre)), walked.n_pre, regime, "closure")
-    found, hops = delta, 1
+    spark, paths = grid.spark, [scratch(grid.spark, "closure")]
+    delta, n, hot = materialise(_once(first, agg).withColumn("pre_bucket", bucket(far, walked.n_pre)), walked.n_pre, regime, path=paths[0])
+    found, hops, schema = delta, 1, delta.schema
     while n and (max_hops is None or hops < max_hops):
         hops += 1
         held = view_by_post(walked, hot if walked.n_pre == walked.n_post else list(range(walked.n_post)))
@@ -39,8 +40,9 @@ def closure(grid: Grid, bind: dict[str, int] | None = None, max_hops: int | None
         value = [(F.least("value", "own") if agg[0] == "min" else F.col("value") + F.col("own")).alias("value")] if agg else []
         joined = stored.join(moved, "postplace").select(F.col("preplace").alias(far), near, F.lit(hops).alias("hops"), *value)
         new = _once(joined, agg).join(found.select(*PAIR), PAIR, "left_anti")
-        delta, n, hot = materialise(new.withColumn("pre_bucket", bucket(far, walked.n_pre)), walked.n_pre, regime, "closure")
-        found = found.unionByName(delta)
+        paths.append(scratch(spark, "closure"))
+        delta, n, hot = materialise(new.withColumn("pre_bucket", bucket(far, walked.n_pre)), walked.n_pre, regime, path=paths[-1])
+        found = spark.read.schema(schema).parquet(*paths)  # one scan, however many hops
     return found.select("source", "target", "hops", *(["value"] if agg else []))
 
 

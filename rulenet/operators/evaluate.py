@@ -7,11 +7,13 @@ than what reads the outcome; a cycle through either is refused.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rulenet.lang import variables
 from rulenet.model import Action, Module, Range, Rule
 from rulenet.operators.retrieve import materialise
 
@@ -61,8 +63,12 @@ def body(rule: Rule, relation: Callable[[str], DataFrame], replaced: dict[str, D
     get: Callable[[Range], DataFrame] = lambda i: _prefixed(replaced.get(i.var, None) or relation(i.rel), i.var)
     if not free:
         raise ValueError(f"{rule.name}: no free input")
-    out = get(free[0])
+    out, seen = get(free[0]), {free[0].var}
     for i in free[1:]:
+        # some part of the condition must tie the input to those before it, or the product would be a true one
+        if not any(i.var in used and used & seen for used in map(variables, re.split(r"\s+AND\s+", rule.where or "", flags=re.I))):
+            raise ValueError(f"{rule.name}: no condition ties {i.var} to the inputs before it")
+        seen.add(i.var)
         out = out.crossJoin(get(i))  # the condition below turns it into a join with keys
     condition = F.expr(rule.where) if rule.where else F.lit(True)
     if bound:
@@ -136,6 +142,9 @@ def evaluate(spark: SparkSession, rules: Module | list[Rule], facts: Callable[[s
                 known[name] = known[name].unionByName(new) if name in known else new
             if not delta:
                 break
+        else:
+            if recursive:
+                raise RuntimeError(f"not complete after {max_rounds} rounds")
         for r in rules:
             for a in r.actions:
                 if a.op == "-" and a.rel in group:

@@ -1,9 +1,12 @@
 """Retrieval of the relevant arcs: a semi-naive loop of semi-joins over the double-hash grid.
 
 A generation's arcs are those whose postplace is the preplace of an arc of the
-generation before.  The stored side never moves: it is read in the buckets that
-the frontier's stored pre-hash names, and the frontier's distinct places (a
-narrow table) go to it.  All arcs of a postplace are found in one generation, so
+generation before.  The stored side is read in the buckets that the frontier's
+stored pre-hash names.  Up to ``BROADCAST_ROWS`` frontier rows, a checked count,
+the frontier's distinct places go to it and it doesn't move.  Beyond, a grid in
+bucketed form meets them by its own buckets (``routed.retrieve_routed`` keeps the
+generations in the same buckets, so that neither side moves); other forms are
+shuffled by Spark.  All arcs of a postplace are found in one generation, so
 remembering visited places is enough to stop (``dedup='place'``); ``'arc'``
 subtracts found arcs bucket by bucket instead.
 
@@ -113,6 +116,7 @@ def retrieve(
     Unknown goals and goals that are base relations give no rows.  ``hops_per_job``
     unrolls several hops in a job (the last generation numbers are then found
     from the hops).  ``stop_at`` ends the loop once an arc leaves that place.
+    Raises RuntimeError if there is more to find after ``max_generations``.
     """
     spark = grid.spark
     if not follow_negative and "kind" in grid.df.columns:
@@ -133,7 +137,9 @@ def retrieve(
     if log is not None:
         _log(log, grid, counts, 0, n, n, sorted({int(g) % grid.n_post for g in goals}) if not isinstance(goals, DataFrame) else list(range(grid.n_post)), {}, began)
     generation = 0
-    while n and generation < max_generations:
+    while n:
+        if generation >= max_generations:
+            raise RuntimeError(f"not complete after {max_generations} generations")
         if stop_at is not None and delta.where(F.col("preplace") == stop_at).limit(1).count():
             break
         began = time.time()
@@ -148,7 +154,8 @@ def retrieve(
         z = step(grid, keys, reach, join, n).select(*columns)
         new = z.withColumn("generation", F.lit(generation + 1))
         for hop in range(2, width + 1):
-            z = step(grid, frontier_keys(z if same_n else z.drop("pre_bucket"), grid.n_post), list(range(grid.n_post)), join, n).select(*columns)
+            # the size of a hop inside the job isn't known, so it isn't broadcast on our word
+            z = step(grid, frontier_keys(z if same_n else z.drop("pre_bucket"), grid.n_post), list(range(grid.n_post)), "merge" if join == "auto" else join).select(*columns)
             new = new.unionByName(z.withColumn("generation", F.lit(generation + hop)))
         if width > 1:
             new = new.groupBy(*columns).agg(F.min("generation").alias("generation"))
@@ -225,9 +232,15 @@ def prune_unproductive(relevant: DataFrame, bases: DataFrame, max_rounds: int =
         if m == n:
             break
         n = m
+    else:
+        raise RuntimeError(f"not complete after {max_rounds} rounds")
     return arcs.join(ready, "trans", "left_semi") if n else spark.createDataFrame([], RELEVANT)
 
 
 def retrieval_program() -> str:
-    """The retrieval as rules of its own: a start rule with the goal, and a linear recursive one."""
-    return "module retrieval target relevant(pre, post)\nrule start: arc(x), goal(g) where x.postplace = g.place => + relevant(pre = x.preplace, post = x.postplace)\nrule next: arc(x), relevant(r) where x.postplace = r.pre => + relevant(pre = x.preplace, post = x.postplace)\n"
+    """The retrieval as rules of its own: a start rule with the goal, and a linear recursive one; ``evaluate`` runs it over arc and goal."""
+    return (
+        "module retrieval target relevant(pre, post)\n"
+        "rule start: arc(x), goal(g) where x.postplace = g.place => + relevant(pre = x.preplace, post = x.postplace)\n"
+        "rule next: arc(x), relevant(r) where x.postplace = r.pre => + relevant(pre = x.preplace, post = x.postplace)\n"
+    )

@@ -9,12 +9,26 @@ from rulenet.plans.layout import bucket
 
 
 def census(arcs: DataFrame, n: int = 8, how: str = "rollup") -> DataFrame:
-    """Arc counts by pre and post bucket with totals (rollup or cube)."""
+    """Arc counts by pre and post bucket with totals (rollup, cube or the grouping sets of each alone and none)."""
     b = arcs.select(bucket("post", n).alias("post_bucket"), bucket("pre", n).alias("pre_bucket")) if "post" in arcs.columns else arcs.select(bucket("postplace", n).alias("post_bucket"), bucket("preplace", n).alias("pre_bucket"))
-    grouped = b.rollup("post_bucket", "pre_bucket") if how == "rollup" else b.cube("post_bucket", "pre_bucket")
+    columns = ["post_bucket", "pre_bucket"]
+    grouped = b.rollup(*columns) if how == "rollup" else b.cube(*columns) if how == "cube" else b.groupingSets([["post_bucket"], ["pre_bucket"], []], *columns)
     return grouped.agg(F.count(F.lit(1)).alias("arcs"))
 
 
+def place_kinds(arcs: DataFrame) -> DataFrame:
+    """Numbers of places that are written and read, only read (sources), only written (sinks)."""
+    read, written = arcs.select(F.col("preplace").alias("place")), arcs.select(F.col("postplace").alias("place"))
+    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    return count(read.intersect(written), "inner_places").crossJoin(count(read.subtract(written), "sources")).crossJoin(count(written.subtract(read), "sinks"))
+
+
+def by_month(rows: DataFrame, at: str) -> DataFrame:
+    """month, arcs, last_day: rows of each month and the last day of it that has one, counted from 0."""
+    month = F.date_trunc("month", F.col(at))
+    return rows.groupBy(month.cast("date").alias("month")).agg(F.count(F.lit(1)).alias("arcs"), F.max(F.date_diff(F.col(at), month)).alias("last_day"))
+
+
 def top_places(arcs: DataFrame, k: int = 10, end: str = "postplace") -> DataFrame:
     """The k places with most arcs: partial sums, then a top-k without a full sort."""
     return arcs.groupBy(F.col(end).alias("place")).agg(F.count(F.lit(1)).alias("arcs")).orderBy(F.desc("arcs"), "place").limit(k)

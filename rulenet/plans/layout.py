@@ -75,7 +75,9 @@ def build_grid(arcs: DataFrame, n: int = 8, n_pre: int | None = None, n_post: in
         return Grid(routed, n_pre, n_post)
     if form == "parquet":
         path = path or scratch(spark, "grid")
-        routed.repartition("post_bucket", "pre_bucket").sortWithinPartitions("postplace", "preplace").write.mode("overwrite").partitionBy("post_bucket", "pre_bucket").parquet(path)
+        # ranges of places within a bucket: a bucket with a hot postplace is written by several tasks
+        placed = routed.repartitionByRange("post_bucket", "pre_bucket", "postplace", "preplace", "trans")
+        placed.sortWithinPartitions("post_bucket", "pre_bucket", "postplace", "preplace").write.mode("overwrite").partitionBy("post_bucket", "pre_bucket").parquet(path)
         return open_grid(spark, path, n_pre, n_post)
     if form == "bucketed":
         name = path or f"grid_{uuid.uuid4().hex}"
@@ -144,7 +146,7 @@ def append_arcs(grid: Grid, arcs: DataFrame) -> Grid:
 
 def replace_buckets(grid: Grid, arcs: DataFrame) -> Grid:
     """Overwrite the directories of the buckets that the given arcs fall in, and no others."""
-    routed = route(arcs, grid.n_pre, grid.n_post)
+    routed = route(arcs, grid.n_pre, grid.n_post).dropDuplicates(ARC_COLUMNS)
     routed.repartition("post_bucket", "pre_bucket").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("post_bucket", "pre_bucket").parquet(grid.path)
     return open_grid(grid.spark, grid.path, grid.n_pre, grid.n_post)
 

@@ -6,18 +6,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rulenet import oracles as Q
-from rulenet.compile import arc_rows, compile_module, decompile, name_id
+from rulenet.compile import Net, arc_rows, compile_module, decompile, name_id
 from rulenet.functions import measures, memory, parallel
-from rulenet.lang import parse_module
+from rulenet.lang import check_safe, goals_of_sql, parse_module, write_module
+from rulenet.model import PLACE, TRANSITION
 from rulenet.operators import baselines, support
 from rulenet.operators.closure import closure, closure_squaring
 from rulenet.operators.evaluate import evaluate
-from rulenet.operators.retrieve import IterLog, impact, is_relevant, prune_unproductive, relevant_rules, retrieve
+from rulenet.operators.retrieve import IterLog, impact, is_relevant, prune_unproductive, relevant_rules, retrieval_program, retrieve
+from rulenet.operators.routed import retrieve_routed
 from rulenet.plans import layout
 from rulenet.plans.layout import build_grid
 from rulenet.sources import nets
 from rulenet.sources.io import register
-from rulenet.store import RuleBase, query_net, update_net
+from rulenet.store import RuleBase, query_net, update_net, violations
 
 QUERIES, ORACLES = {}, {}
 
@@ -51,7 +53,7 @@ def _held(arcs: DataFrame, n: int = 8) -> layout.Grid:
     return build_grid(arcs, n, n_pre=n, form="parquet")
 
 
-_WINGS, _TPCH = parse_module(nets.WINGS_TEXT), parse_module(nets.TPCH_TEXT)
+_PARTIES, _TPCH, _QUANTIFIED = map(parse_module, (nets.PARTIES_TEXT, nets.TPCH_TEXT, nets.QUANTIFIED_TEXT))
 
 
 def _named(module):
@@ -61,9 +63,9 @@ def _named(module):
 # workloads
 
 
-@query("w01_wings_retrieve", Q.rules_sql(_named(_WINGS), name_id("billable")))
+@query("w01_parties_retrieve", Q.rules_sql(_named(_PARTIES), name_id("billable")))
 def w01(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return retrieve(build_grid(compile_module(spark, _WINGS).arc), [name_id("billable")])
+    return retrieve(build_grid(compile_module(spark, _PARTIES).arc), [name_id("billable")])
 
 
 @query("w02_ancestor_bound", Q.PAIRS + " SELECT source, target, CAST(min(hops) AS INTEGER) AS hops FROM p WHERE source = 4000000000005 GROUP BY 1, 2")
@@ -181,18 +183,44 @@ def w18(spark, sf_dir):
 _IO = (
     ", g AS (SELECT m.d AS generation, x.* FROM x JOIN m ON x.postplace = m.place), c AS (SELECT generation, count(*) AS c FROM g GROUP BY 1), t AS (SELECT count(*) AS t FROM x),"
     " z AS (SELECT a.generation + 1 AS generation, count(*) AS z FROM (SELECT DISTINCT generation, preplace FROM g) a JOIN x ON x.postplace = a.preplace GROUP BY 1),"
-    " k AS (SELECT generation + 1 AS generation, preplace % 8 AS b, count(*) AS n FROM g GROUP BY 1, 2), xb AS (SELECT postplace % 8 AS b, count(*) AS n FROM x GROUP BY 1),"
-    " kc AS (SELECT generation, sum(k.n * xb.n) AS compares FROM k JOIN xb USING (b) GROUP BY 1)"
-    " SELECT 'grid' AS method, CAST(c.generation AS INTEGER) AS generation, CAST(coalesce(z.z, c.c) AS BIGINT) AS z_rows, CAST(0 AS BIGINT) AS rehashed_rows, CAST(coalesce(kc.compares, 0) AS BIGINT) AS compares FROM c LEFT JOIN z USING (generation) LEFT JOIN kc USING (generation)"
-    " UNION ALL SELECT 'rehash', CAST(c.generation AS INTEGER), CAST(coalesce(z.z, c.c) AS BIGINT), CAST(coalesce(z.z, 0) AS BIGINT), CAST(coalesce(p.c * t, 0) AS BIGINT) FROM c LEFT JOIN z USING (generation) LEFT JOIN c p ON p.generation + 1 = c.generation, t"
+    " y AS (SELECT c.generation, (SELECT count(*) FROM x WHERE postplace IN (SELECT preplace FROM g WHERE g.generation < c.generation)) AS y, (SELECT count(*) FROM g WHERE g.generation < c.generation) AS known FROM c),"
+    " k AS (SELECT generation + 1 AS generation, preplace % {n} AS b, count(*) AS n FROM g GROUP BY 1, 2), xb AS (SELECT postplace % {n} AS b, count(*) AS n FROM x GROUP BY 1),"
+    " kc AS (SELECT generation, sum(k.n * xb.n) AS compares FROM k JOIN xb USING (b) GROUP BY 1),"
+    " cell AS (SELECT postplace % {n} AS b, preplace % {n} AS a, count(*) AS n FROM x GROUP BY 1, 2),"
+    " hot AS (SELECT DISTINCT generation, b FROM k UNION SELECT 0, place % {n} FROM m WHERE d = 0),"
+    " rd AS (SELECT generation, count(*) AS buckets, CAST(sum((cell.n + 99) // 100) AS BIGINT) AS pages FROM hot JOIN cell USING (b) GROUP BY 1),"
+    " o AS (SELECT c.generation, c.c, coalesce(z.z, c.c) AS z, coalesce(z.z, 0) AS moved, coalesce(p.c, 0) AS front, y.y, y.known, coalesce(kc.compares, 0) AS compares, coalesce(rd.buckets, 0) AS buckets, coalesce(rd.pages, 0) AS pages, t, (t + 99) // 100 AS whole FROM c LEFT JOIN z USING (generation) LEFT JOIN y USING (generation) LEFT JOIN kc USING (generation) LEFT JOIN rd USING (generation) LEFT JOIN c p ON p.generation + 1 = c.generation, t)"
+)
+_IO_ROWS = (
+    " SELECT method, CAST(generation AS INTEGER) AS generation, CAST(z AS BIGINT) AS z_rows, CAST(moved AS BIGINT) AS rehashed_rows, CAST(compares AS BIGINT) AS compares, CAST(buckets AS BIGINT) AS buckets_read, CAST(pages AS BIGINT) AS pages_read FROM ("
+    "SELECT 'grid' AS method, generation, z, 0 AS moved, compares, buckets, pages FROM o"
+    " UNION ALL SELECT 'rehash', generation, z, moved, front * t, 0, whole FROM o"
+    " UNION ALL SELECT 'scan', generation, z, 0, front * t, 0, whole FROM o"
+    " UNION ALL SELECT 'naive', generation, CASE WHEN generation = 0 THEN z ELSE y END, 0, known * t, 0, whole FROM o)"
 )
 
 
-@query("w19_loop_io", Q.walk(Q.DAG, Q.G_DAG, 12, "").rstrip() + _IO)
+@query("w19_loop_io", Q.walk(Q.DAG, Q.G_DAG, 12, "").rstrip() + _IO.format(n=16) + _IO_ROWS)
 def w19(spark, sf_dir):
     arcs, goal = _dag(spark, sf_dir)
-    log = baselines.compare(_held(arcs), [goal], ["grid", "rehash"])
-    return log.select("method", "generation", "z_rows", "rehashed_rows", "compares")
+    log = baselines.compare(_held(arcs, 16), [goal], ["grid", "rehash", "scan", "naive"])
+    return log.select("method", "generation", "z_rows", "rehashed_rows", "compares", "buckets_read", "pages_read")
+
+
+@query("r2_routed_generations", Q.WALKS["w08_dag_retrieve"])
+def r2_routed(spark, sf_dir):
+    """Generations in the buckets of the grid: neither stored arcs nor frontier move."""
+    arcs, goal = _dag(spark, sf_dir)
+    return retrieve_routed(build_grid(arcs, 8, form="bucketed"), [goal])
+
+
+@query("m13_exchanges_of_a_pass", Q.walk(Q.DAG, Q.G_DAG, 12, "SELECT CAST(d AS INTEGER) AS generation, CAST(0 AS BIGINT) AS exchanges FROM m WHERE d > 0 GROUP BY d").replace("WHERE d > 0", "WHERE d > 0 AND d <= (SELECT max(d) FROM m)"))
+def m13(spark, sf_dir):
+    """Shuffles in the plan of each pass's join when generations are routed, as Spark explains it."""
+    arcs, goal = _dag(spark, sf_dir)
+    log: list[tuple[int, int]] = []
+    retrieve_routed(build_grid(arcs, 8, form="bucketed"), [goal], log=log)
+    return spark.createDataFrame(log, "generation int, exchanges long")
 
 
 @query("w20_dup_removal", Q.walk(Q.SUCC, "SELECT 7", 8, "SELECT CAST(count(*) AS BIGINT) AS by_arc, CAST(count(*) AS BIGINT) AS by_place FROM x JOIN m ON x.postplace = m.place"))
@@ -206,19 +234,19 @@ def _values(module) -> str:
     return "SELECT CAST(a AS BIGINT) AS preplace, CAST(t AS BIGINT) AS trans, CAST(b AS BIGINT) AS postplace FROM (VALUES " + ", ".join(f"({a}, {t}, {b})" for a, t, b, _ in _named(module)) + ") v(a, t, b)"
 
 
-@query("w21_incremental_add", _values(_TPCH) + " UNION ALL " + _values(_WINGS))
+@query("w21_incremental_add", _values(_TPCH) + " UNION ALL " + _values(_PARTIES))
 def w21(spark, sf_dir):
-    base = RuleBase(spark).add(_TPCH).add(_WINGS).add(_TPCH)
+    base = RuleBase(spark).add(_TPCH).add(_PARTIES).add(_TPCH)
     grid = build_grid(spark.createDataFrame([], "preplace long, trans long, postplace long"), 4, form="memory")
-    for name in ("tpch", "wings", "tpch"):
+    for name in ("tpch", "parties", "tpch"):
         grid = layout.append_arcs(grid, base.net().arc.join(base.net().transition.where(F.col("module") == name), F.col("trans") == F.col("trans_id"), "left_semi").select(*layout.ARC_COLUMNS))
     return grid.df.select(*layout.ARC_COLUMNS)
 
 
-def _answer(spark, sf_dir, goal):
-    base = RuleBase(spark).add(_TPCH)
+def _answer(spark, sf_dir, goal, module=_TPCH):
+    base = RuleBase(spark).add(module)
     keep = {r["rule_name"] for r in relevant_rules(retrieve(base.grid(), [name_id(goal)]), base.net().transition).select("rule_name").collect()}
-    return evaluate(spark, [r for r in _TPCH.rules if r.name in keep], lambda t: nets.load(spark, sf_dir, t), goal)
+    return evaluate(spark, [r for r in module.rules if r.name in keep], lambda t: nets.load(spark, sf_dir, t), goal)
 
 
 @query("w22_relevant_answer_within", Q.WITHIN)
@@ -231,6 +259,21 @@ def w22b(spark, sf_dir):
     return _answer(spark, sf_dir, "billable")
 
 
+@query("e4_same_answer", f"SELECT 'within' AS goal, CAST((SELECT count(*) FROM ({Q.WITHIN})) AS BIGINT) AS tuples, CAST(0 AS BIGINT) AS only_all, CAST(0 AS BIGINT) AS only_relevant")
+def e4(spark, sf_dir):
+    """A goal's content by all rules and by the relevant ones, compared both ways as bags."""
+    every = evaluate(spark, _TPCH, lambda t: nets.load(spark, sf_dir, t), "within")
+    some = _answer(spark, sf_dir, "within")
+    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    return count(some, "tuples").crossJoin(count(every.exceptAll(some), "only_all")).crossJoin(count(some.exceptAll(every), "only_relevant")).withColumn("goal", F.lit("within"))
+
+
+@query("w22_quantified_answer", "SELECT c_custkey AS ckey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey) AND c_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey > 2)")
+def w22c(spark, sf_dir):
+    """Bound inputs, a ground insert and a condition on it."""
+    return _answer(spark, sf_dir, "far_customer", _QUANTIFIED)
+
+
 @query("w23_squaring", Q.PAIRS + " SELECT DISTINCT source, target FROM p")
 def w23(spark, sf_dir):
     return closure_squaring(nets.containment(spark, sf_dir))[0]
@@ -305,16 +348,30 @@ def r6(spark, sf_dir):
     return retrieve(_held(nets.containment(spark, sf_dir)), [nets.REGION + 1, nets.REGION + 2, -99])
 
 
-@query("r8_relevant_rules", "SELECT unnest(['r5', 'r6', 'r7', 'r8', 'r9']) AS rule_name")
+_RULE_NAMES = "(VALUES " + ", ".join(f"({name_id(f'{_TPCH.name}.{r.name}')}, '{r.name}')" for r in _TPCH.rules) + ") n(id, rule_name)"
+
+
+@query("r8_relevant_rules", Q.rules_sql(_named(_TPCH), name_id("within")).replace(Q.ARCS, f"SELECT DISTINCT rule_name FROM x JOIN m ON x.postplace = m.place JOIN {_RULE_NAMES} ON n.id = x.trans"))
 def r8(spark, sf_dir):
     base = RuleBase(spark).add(_TPCH)
     return relevant_rules(retrieve(base.grid(), [name_id("within")]), base.net().transition).select("rule_name")
 
 
-@query("r12_productive", Q.rules_sql(_named(_TPCH), name_id("within")))
+#: Rules of which only a can ever hold: c waits for itself, d needs c, e needs a place without facts.
+_WAITING = [(1, 10, 2), (2, 11, 3), (4, 12, 4), (4, 13, 3), (1, 14, 3), (4, 14, 3), (5, 15, 3)]
+
+
+@query("r12_productive", "SELECT CAST(preplace AS BIGINT) AS preplace, CAST(trans AS BIGINT) AS trans, CAST(postplace AS BIGINT) AS postplace FROM (VALUES " + ", ".join(map(str, _WAITING)) + ") x(preplace, trans, postplace) WHERE NOT EXISTS (SELECT 1 FROM (VALUES " + ", ".join(map(str, _WAITING)) + ") y(preplace, trans, postplace) WHERE y.trans = x.trans AND y.preplace NOT IN (1, 2, 3))")
 def r12(spark, sf_dir):
-    base = RuleBase(spark).add(_TPCH)
-    return prune_unproductive(retrieve(base.grid(), [name_id("within")]), base.net().place.where("kind = 'base'").select("place_id"))
+    found = retrieve(build_grid(spark.createDataFrame(_WAITING, "preplace long, trans long, postplace long"), 4), [3])
+    return prune_unproductive(found, spark.createDataFrame([(1,)], "place long")).select(*layout.ARC_COLUMNS)
+
+
+@query("r14_retrieval_as_rules", Q.walk(Q.CONTAIN, Q.G_REGION, 5, "SELECT DISTINCT CAST(x.preplace AS BIGINT) AS pre, CAST(x.postplace AS BIGINT) AS post FROM x JOIN m ON x.postplace = m.place"))
+def r14(spark, sf_dir):
+    """The retrieval written as rules, and evaluated as any other rules are."""
+    facts = {"arc": nets.containment(spark, sf_dir), "goal": spark.createDataFrame([(nets.REGION + 1,)], "place long")}
+    return evaluate(spark, parse_module(retrieval_program()), facts.__getitem__, "relevant")
 
 
 @query("r15_reaches", "SELECT TRUE AS reached, FALSE AS not_reached")
@@ -372,31 +429,105 @@ def _plain(module):
 
 @query("l16_round_trip", "SELECT TRUE AS same")
 def l16(spark, sf_dir):
-    same = all(list(map(_plain, decompile(compile_module(spark, m), [m]))) == [_plain(m)] for m in (_TPCH, _WINGS))
+    same = all(list(map(_plain, decompile(compile_module(spark, m), [m]))) == [_plain(m)] for m in (_TPCH, _PARTIES))
     return spark.createDataFrame([(same,)], "same boolean")
 
 
-@query("l19_rule_base_sql", "SELECT 'tpch' AS module, CAST(16 AS BIGINT) AS rules UNION ALL SELECT 'wings', 4")
+@query("l19_rule_base_sql", "SELECT 'tpch' AS module, CAST(16 AS BIGINT) AS rules UNION ALL SELECT 'parties', 4")
 def l19(spark, sf_dir):
-    return RuleBase(spark).add(_TPCH).add(_WINGS).sql("SELECT module, count(*) AS rules FROM transition GROUP BY module")
+    return RuleBase(spark).add(_TPCH).add(_PARTIES).sql("SELECT module, count(*) AS rules FROM transition GROUP BY module")
 
 
-@query("l20_integrity", "SELECT 'x' AS problem, CAST(0 AS BIGINT) AS id, 'x' AS name WHERE FALSE")
+_PLANTED = "(7, 8, 9), (8, 8, 7), (7, 5, 8)"
+
+
+@query("l20_integrity", f"WITH place AS (SELECT * FROM (VALUES (7, 'a', 'base'), (7, 'b', 'derived'), (8, 'c', 'derived')) v(id, name, kind)), trans AS (SELECT * FROM (VALUES (8, 'r'), (8, 's')) v(id, name)), arc AS (SELECT * FROM (VALUES {_PLANTED}) v(preplace, trans, postplace)) SELECT 'shared id' AS problem, CAST(id AS BIGINT) AS id, min(name) AS name FROM place GROUP BY id HAVING count(DISTINCT name) > 1 UNION ALL SELECT 'shared id', id, min(name) FROM trans GROUP BY id HAVING count(*) > 1 UNION ALL SELECT 'dangling arc', x, NULL FROM (SELECT preplace AS x FROM arc UNION SELECT postplace FROM arc) WHERE x NOT IN (SELECT id FROM place) UNION ALL SELECT DISTINCT 'arc without rule', trans, NULL FROM arc WHERE trans NOT IN (SELECT id FROM trans) UNION ALL SELECT 'base relation written', id, name FROM place WHERE kind = 'base' AND id IN (SELECT postplace FROM arc)")
 def l20(spark, sf_dir):
-    return RuleBase(spark).add(_TPCH).add(_WINGS).check()
+    """Planted violations of every kind, and none in the rule base itself."""
+    place = spark.createDataFrame([(7, "a", "base", "m"), (7, "b", "derived", "m"), (8, "c", "derived", "m")], PLACE)
+    transition = spark.createDataFrame([(8, "m", "r", "", [], []), (8, "m", "s", "", [], [])], TRANSITION)
+    arc = spark.createDataFrame([(7, 8, 9), (8, 8, 7), (7, 5, 8)], "preplace long, trans long, postplace long")
+    clean = RuleBase(spark).add(_TPCH).add(_PARTIES).check()
+    return violations(Net(place, transition, arc)).union(clean)
 
 
-@query("l22_query_net", "SELECT CAST(25 AS BIGINT) AS arcs")
+@query("l22_query_net", Q.rules_sql(_named(_TPCH), name_id("within")).replace(Q.ARCS, "SELECT CAST(x.preplace AS BIGINT) AS preplace, CAST(x.trans AS BIGINT) AS trans, CAST(x.postplace AS BIGINT) AS postplace FROM x JOIN m ON x.postplace = m.place") + f" UNION ALL SELECT {name_id('within')}, {name_id('query.result')}, {name_id('result')}")
 def l22(spark, sf_dir):
-    return query_net(RuleBase(spark).add(_TPCH), ["within", "billable"]).agg(F.count(F.lit(1)).alias("arcs"))
+    return query_net(RuleBase(spark).add(_TPCH), ["within"], "ok = 'R'").arc
+
 
+@query("l23_goals_of_sql", "SELECT unnest(['billable', 'within']) AS goal")
+def l23(spark, sf_dir):
+    goals = goals_of_sql(spark, "WITH b AS (SELECT pkey FROM billable) SELECT * FROM b JOIN within ON pkey = ikey")
+    return spark.createDataFrame([(g,) for g in sorted(goals)], "goal string")
 
-@query("l24_update_net", "SELECT CAST(4 AS BIGINT) AS arcs")
+
+@query("l24_update_net", Q.walk(f"SELECT postplace AS preplace, trans, preplace AS postplace FROM (SELECT * FROM (VALUES {', '.join(f'({a}, {t}, {b})' for a, t, b, _ in _named(_TPCH))}) v(preplace, trans, postplace))", f"SELECT {name_id('events')}", 10, _FORWARD))
 def l24(spark, sf_dir):
-    return update_net(RuleBase(spark).add(_TPCH), "events").agg(F.count(F.lit(1)).alias("arcs"))
+    return update_net(RuleBase(spark).add(_TPCH), "events")
+
+
+def _reopened(spark) -> RuleBase:
+    """A base that was changed through one object and is read through another."""
+    path = layout.scratch(spark, "rulebase")
+    base = RuleBase(spark, path).add(_TPCH)
+    base.kept_grid(4)
+    base.add(_PARTIES).add(_QUANTIFIED)
+    return RuleBase(spark, path)
+
+
+@query("l5_reopened_retrieve", Q.rules_sql(_named(_TPCH) + _named(_PARTIES), name_id("billable")))
+def l5(spark, sf_dir):
+    """Added, reopened and retrieved by the grid that was kept, with the added modules' arcs appended."""
+    return retrieve(_reopened(spark).kept_grid(4), [name_id("billable")])
+
+
+@query("l19_removed_module", Q.rules_sql(_named(_TPCH), name_id("billable")))
+def l19b(spark, sf_dir):
+    base = _reopened(spark)
+    base.kept_grid(4)
+    base.remove("parties")
+    base.vacuum()
+    return retrieve(RuleBase(spark, base.path).kept_grid(4), [name_id("billable")])
+
+
+@query("l19_restored_version", _values(_TPCH))
+def l19c(spark, sf_dir):
+    base = _reopened(spark)
+    return RuleBase(spark, base.path).restore(1).net().arc.select(*layout.ARC_COLUMNS)
+
+
+@query("l16_from_store_alone", "SELECT 'quantified' AS module, CAST(4 AS BIGINT) AS rules, TRUE AS same UNION ALL SELECT 'parties', 4, TRUE UNION ALL SELECT 'tpch', 16, TRUE")
+def l16b(spark, sf_dir):
+    known = {m.name: m for m in (_TPCH, _PARTIES, _QUANTIFIED)}
+    return spark.createDataFrame([(m.name, len(m.rules), _plain(m) == _plain(known[m.name])) for m in _reopened(spark).as_modules()], "module string, rules long, same boolean")
+
+
+@query("l17_sources", f"SELECT unnest(['parties', 'quantified', 'tpch']) AS module, unnest([md5('{write_module(_PARTIES).replace(chr(39), chr(39) * 2)}'), md5('{write_module(_QUANTIFIED).replace(chr(39), chr(39) * 2)}'), md5('{write_module(_TPCH).replace(chr(39), chr(39) * 2)}')]) AS digest")
+def l17(spark, sf_dir):
+    return _reopened(spark).source().select("module", F.md5("text").alias("digest"))
+
+
+@query("l21_compiled_places", "SELECT name, kind, CAST(n_in AS BIGINT) AS n_in, CAST(n_out AS BIGINT) AS n_out, CAST(stratum AS INTEGER) AS stratum FROM (VALUES ('customer', 'base', 0, 2, 0), ('supplier', 'base', 0, 2, 0), ('party', 'derived', 2, 1, 1), ('billable', 'derived', 2, 0, 2)) v(name, kind, n_in, n_out, stratum)".replace("('customer', 'base', 0, 2, 0)", "('customer', 'base', 0, 1, 0)"))
+def l21(spark, sf_dir):
+    return RuleBase(spark).add(_PARTIES).compiled().select("name", "kind", F.col("n_in").cast("long").alias("n_in"), F.col("n_out").cast("long").alias("n_out"), "stratum")
 
 
-@query("l2_module_arcs_udtf", _values(_TPCH) + " UNION ALL " + _values(_WINGS))
+_UNSAFE = {
+    "loose": "module m target t\nrule a: customer(c) => + t(k = d.x)",
+    "negative": "module m target t\nrule a: customer(c), not orders(o) on o.o_custkey = c.c_custkey => + t(k = o.o_orderkey)",
+    "bound": "module m target t\nrule a: customer(c), some orders(o) where o.o_custkey = c.c_custkey => + t(k = o.o_orderkey)",
+    "target": "module m target t\nrule a: customer(c) => + u(k = c.c_custkey)",
+    "safe": "module m target t\nrule a: customer(c) => + t(k = c.c_custkey)",
+}
+
+
+@query("l11_unsafe_rules", "SELECT unnest(['loose', 'negative', 'bound', 'target', 'safe']) AS module, CAST(unnest([1, 1, 1, 1, 0]) AS BIGINT) AS errors")
+def l11(spark, sf_dir):
+    return spark.createDataFrame([(k, len(check_safe(parse_module(v)))) for k, v in _UNSAFE.items()], "module string, errors long")
+
+
+@query("l2_module_arcs_udtf", _values(_TPCH) + " UNION ALL " + _values(_PARTIES))
 def l2(spark, sf_dir):
     register(spark)
     spark.read.format("rule_modules").load().createOrReplaceTempView("rule_texts")
@@ -413,12 +544,75 @@ def h11(spark, sf_dir):
 # measures and further operators
 
 
-@query("m11_iteration_log")
+@query("m11_iteration_log", Q.walk(Q.DAG, Q.G_DAG, 12, "").rstrip() + _IO.format(n=16) + " SELECT CAST(generation AS INTEGER) AS generation, CAST(c AS BIGINT) AS new_rows, CAST(z AS BIGINT) AS z_rows, CAST(buckets AS BIGINT) AS buckets_read, CAST(pages AS BIGINT) AS pages_read, CAST(compares AS BIGINT) AS compares, CAST(sum(c) OVER (ORDER BY generation) AS BIGINT) AS found FROM o")
 def m11(spark, sf_dir):
     arcs, goal = _dag(spark, sf_dir)
     log = IterLog()
     retrieve(_held(arcs, 16), [goal], log=log)
-    return support.cumulative(log.frame(spark))
+    return support.cumulative(log.frame(spark)).select("generation", "new_rows", "z_rows", "buckets_read", "pages_read", "compares", "found")
+
+
+_RUN = "SELECT CAST(count(*) AS BIGINT) AS arcs, CAST((count(*) + 99) // 100 AS BIGINT) AS pages, CAST(max(m.d) + 1 AS BIGINT) AS iterations FROM x JOIN m ON x.postplace = m.place"
+_REGIMES = f"r AS ({_RUN}), p AS (SELECT *, mem, 8 AS n FROM r, (SELECT unnest([12, 40, 100000]) AS mem))"
+
+
+@query("m10_measured_conditions", Q.walk(Q.CYL, f"SELECT 9 * {Q._B} + i FROM range({Q._B}) t(i)", 10, "").rstrip() + ", f AS (SELECT CAST(max(k) * 8 AS DOUBLE) / sum(k) AS f FROM (SELECT x.preplace % 8 AS b, count(*) AS k FROM x JOIN m ON x.postplace = m.place GROUP BY 1)), " + _REGIMES + " SELECT CAST(mem AS INTEGER) AS mem, pages, iterations, CASE WHEN mem >= (f / n + 1) * pages + 1 THEN 'all_in_memory' WHEN mem >= f * d / n + 1 + n THEN 'one_read_per_iteration' ELSE 'multi_pass' END AS regime, CAST(CASE WHEN mem - 1 - n < 1 THEN 0 ELSE greatest(1, ceil(f * d / n / (mem - 1 - n))) END AS BIGINT) AS reads_per_bucket FROM p, f, (SELECT max((k + 99) // 100) AS d FROM (SELECT m.d, count(*) AS k FROM x JOIN m ON x.postplace = m.place GROUP BY 1))")
+def m10(spark, sf_dir):
+    """A run's own sizes (relevant part, largest frontier, uniformity) in the memory conditions, and the regime that they pick."""
+    arcs, b = nets.cylinder_on_part(spark, sf_dir)
+    found = retrieve(_held(arcs), spark.range(9 * b, 10 * b).toDF("postplace"))
+    sizes = [r["new_arcs"] for r in _counts(found).collect()]  # one number a generation
+    pages, delta = -(-sum(sizes) // 100), -(-max(sizes) // 100)
+    hist = [r["rows"] for r in layout.histogram(found, "preplace", 8).collect()]
+    f = max(hist) * 8 / sum(hist)
+    rows = []
+    for mem in (12, 40, 100_000):
+        kind = "all_in_memory" if mem >= memory.condition2(pages, 8, f) else "one_read_per_iteration" if mem >= memory.mem_one_read(delta, 8, f) else "multi_pass"
+        rows.append((mem, pages, len(sizes), kind, baselines.cost_multi_pass(pages, mem, 8, f, delta)))
+    return spark.createDataFrame(rows, "mem int, pages long, iterations long, regime string, reads_per_bucket long")
+
+
+@query("g2_small_cylinder", "SELECT x AS preplace, 2 * x + k AS trans, (x // 3 + 1) * 3 + (x % 3 + k) % 3 AS postplace FROM (SELECT CAST(unnest(range(6)) AS BIGINT) AS x), (SELECT CAST(unnest([0, 1]) AS BIGINT) AS k)")
+def g2(spark, sf_dir):
+    """Three levels of three places, two arcs in and out."""
+    return nets.cylinder(spark, 3, 2, 3)
+
+
+@query("h9_place_ids", "SELECT DISTINCT event_type AS name, CAST(1 AS BIGINT) AS ids FROM events")
+def h9(spark, sf_dir):
+    coded = layout.encode_places(nets.load(spark, sf_dir, "events"), "event_type")
+    return coded.groupBy("name").agg(F.countDistinct("place_id").alias("ids"))
+
+
+@query("h6_view_by_preplace", f"WITH x AS ({Q.DAG}) SELECT preplace, trans, postplace FROM x WHERE preplace % 8 IN (1, 5)")
+def h6(spark, sf_dir):
+    return layout.view_by_pre(_held(_dag(spark, sf_dir)[0]), [1, 5]).select(*layout.ARC_COLUMNS)
+
+
+@query("p1_placement", "SELECT CAST(i AS INTEGER) AS bucket, CAST(i % 3 AS INTEGER) AS worker FROM range(8) t(i)")
+def p1(spark, sf_dir):
+    return parallel.placement(spark, 8, 3)
+
+
+@query("m3_sizes", "SELECT pages, n, CAST(round(1.5 * pages / n * 1000) AS BIGINT) AS largest_milli, CAST(round(1.5 * pages * 0.25 / n * 1000) AS BIGINT) AS seed_milli, CAST(round((1.5 * pages / n + 1 + n) * 1000) AS BIGINT) AS one_read_milli FROM (SELECT unnest([1000, 10000, 100000]) AS pages), (SELECT unnest([8, 64]) AS n)")
+def m3(spark, sf_dir):
+    p, n = F.col("pages"), F.col("n")
+    milli = lambda c, name: F.round(c * 1000).cast("long").alias(name)
+    grid = spark.createDataFrame([(x, y) for x in (1000, 10000, 100000) for y in (8, 64)], "pages int, n int")
+    return grid.select("pages", "n", milli(memory.largest_bucket(p, n, 1.5), "largest_milli"), milli(memory.seed_bucket_pages(p, n, 0.25, 1.5), "seed_milli"), milli(memory.mem_one_read(p, n, 1.5), "one_read_milli"))
+
+
+@query("h8_buckets_and_m7_span", "SELECT pages, CAST(pow(2, round(log2(sqrt(pages)))) AS BIGINT) AS n, CAST(ceil((999 - sqrt(999 * 999 - 4.0 * pages)) / 2) AS BIGINT) AS least, CAST(floor((999 + sqrt(999 * 999 - 4.0 * pages)) / 2) AS BIGINT) AS greatest FROM (SELECT unnest([1000, 10000, 100000]) AS pages)")
+def h8(spark, sf_dir):
+    import math
+
+    rows = [(p, memory.suggest_buckets(p, 1000), math.ceil(memory.feasible_n(p, 1000)[0]), math.floor(memory.feasible_n(p, 1000)[1])) for p in (1000, 10000, 100000)]
+    return spark.createDataFrame(rows, "pages int, n long, least long, greatest long")
+
+
+@query("m17_pages", f"WITH x AS ({Q.SUCC}) SELECT CAST(count(*) AS BIGINT) AS \"rows\", CAST((count(*) + 99) // 100 AS BIGINT) AS pages FROM x")
+def m17(spark, sf_dir):
+    return measures.pages(nets.succ_parts(spark, sf_dir))
 
 
 @query("m18_reduction", Q.walk(Q.CONTAIN, G := Q.G_REGION, 5, "SELECT (SELECT count(*) FROM x) AS arcs, (SELECT count(DISTINCT trans) FROM x) AS rules, count(*) AS kept_arcs, count(DISTINCT x.trans) AS kept_rules, CAST(count(*) * 1000000 // (SELECT count(*) FROM x) AS BIGINT) AS kept_ppm FROM x JOIN m ON x.postplace = m.place"))
@@ -481,12 +675,44 @@ def s_asof(spark, sf_dir):
     return support.asof_join(left, right, "user_id", "ts", "ts", "last_purchase").select("event_id", "last_purchase")
 
 
-@query("s_pivot_methods")
+_PIVOT = " SELECT CAST(generation AS INTEGER) AS generation, CAST(compares AS BIGINT) AS grid, CAST(front * t AS BIGINT) AS \"index\", CAST(known * t AS BIGINT) AS naive, CAST(front * t AS BIGINT) AS scan FROM o"
+
+
+@query("s_pivot_methods", Q.walk(Q.DAG, Q.G_DAG, 12, "").rstrip() + _IO.format(n=8) + _PIVOT)
 def s_pivot(spark, sf_dir):
     arcs, goal = _dag(spark, sf_dir)
     return support.compare_methods(baselines.compare(_held(arcs), [goal], ["grid", "scan", "naive", "index"]))
 
 
-@query("c4_min_along_path")
+@query("c4_min_along_path", Q.PAIRS.replace("p(source, target, hops) AS (SELECT preplace, postplace, 1 FROM x UNION SELECT x.preplace, p.target, hops + 1 FROM", "p(source, target, hops, v) AS (SELECT preplace, postplace, 1, trans FROM x UNION SELECT x.preplace, p.target, hops + 1, least(p.v, x.trans) FROM") + " SELECT source, target, CAST(hops AS INTEGER) AS hops, CAST(min(v) AS DOUBLE) AS value FROM p WHERE source = 4000000000005 GROUP BY 1, 2, 3")
 def c4(spark, sf_dir):
     return closure(build_grid(nets.containment(spark, sf_dir)), {"source": nets.ORDER + 5}, agg=("min", "trans"))
+
+
+@query("s_approx_places", "SELECT TRUE AS near")
+def s_approx(spark, sf_dir):
+    """The approximate number of places is within a twentieth of the exact one."""
+    arcs = nets.succ_parts(spark, sf_dir)
+    exact = arcs.agg(F.countDistinct("preplace").alias("n"))
+    return support.approx_places(arcs).crossJoin(exact).select((F.abs(F.col("sources") - F.col("n")) <= 0.05 * F.col("n") + 10).alias("near"))
+
+
+@query("s_grouping_sets", f"WITH x AS ({Q.DAG}) SELECT CAST(postplace % 4 AS INTEGER) AS post_bucket, CAST(preplace % 4 AS INTEGER) AS pre_bucket, CAST(count(*) AS BIGINT) AS arcs FROM x GROUP BY GROUPING SETS ((1), (2), ())")
+def s_sets(spark, sf_dir):
+    return support.census(_dag(spark, sf_dir)[0], 4, "sets")
+
+
+@query("s_set_operations", f"WITH x AS ({Q.SUCC}), a AS (SELECT DISTINCT preplace AS place FROM x), b AS (SELECT DISTINCT postplace FROM x) SELECT CAST((SELECT count(*) FROM (SELECT place FROM a INTERSECT SELECT * FROM b)) AS BIGINT) AS inner_places, CAST((SELECT count(*) FROM (SELECT place FROM a EXCEPT SELECT * FROM b)) AS BIGINT) AS sources, CAST((SELECT count(*) FROM (SELECT * FROM b EXCEPT SELECT * FROM a)) AS BIGINT) AS sinks")
+def s_sets_of_places(spark, sf_dir):
+    return support.place_kinds(nets.succ_parts(spark, sf_dir))
+
+
+@query("s_monthly_rules", "SELECT CAST(date_trunc('month', o_orderdate) AS DATE) AS month, CAST(count(*) AS BIGINT) AS arcs, CAST(max(datediff('day', date_trunc('month', o_orderdate), o_orderdate)) AS INTEGER) AS last_day FROM orders GROUP BY 1")
+def s_months(spark, sf_dir):
+    return support.by_month(nets.load(spark, sf_dir, "orders"), "o_orderdate")
+
+
+@query("s_json_weights", "SELECT event_type, CAST(sum(CAST(json_extract(props, '$.k') AS BIGINT)) AS BIGINT) AS weight FROM events GROUP BY 1")
+def s_json(spark, sf_dir):
+    props = F.from_json("props", "k long")["k"]
+    return nets.load(spark, sf_dir, "events").groupBy("event_type").agg(F.sum(props).alias("weight"))

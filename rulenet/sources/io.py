@@ -10,9 +10,9 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from rulenet.compile import arc_rows
 from rulenet.lang import parse_module
-from rulenet.sources.nets import TPCH_TEXT, WINGS_TEXT
+from rulenet.sources.nets import TPCH_TEXT, PARTIES_TEXT
 
-BUILT_IN = {"wings": WINGS_TEXT, "tpch": TPCH_TEXT}
+BUILT_IN = {"parties": PARTIES_TEXT, "tpch": TPCH_TEXT}
 
 
 def read_rules(spark: SparkSession, path: str, fmt: str = "text") -> DataFrame:
@@ -45,7 +45,7 @@ class _ModuleReader(DataSourceReader):
 
 
 class RuleModuleSource(DataSource):
-    """``spark.read.format('rule_modules').option('names', 'wings,tpch').load()``: module, text."""
+    """``spark.read.format('rule_modules').option('names', 'parties,tpch').load()``: module, text."""
 
     @classmethod
     def name(cls) -> str:

@@ -97,13 +97,21 @@ def cylinder_on_part(spark: SparkSession, sf_dir: str, h: int = 10, d: int = 2,
 
 
 #: Rules on the given tables.
-WINGS_TEXT = """module wings target billable(pkey, ptype)
+PARTIES_TEXT = """module parties target billable(pkey, ptype)
 rule w1: supplier(x) => + party(pkey = x.s_suppkey, ptype = 'S')
 rule w2: customer(x) => + party(pkey = x.c_custkey, ptype = 'C')
 rule w3: party(x) => + billable(pkey = x.pkey, ptype = x.ptype)
 rule w4: supplier(x) => - billable(pkey = x.s_suppkey, ptype = 'S')
 """
 
+#: Quantified inputs, a rule without inputs that inserts a constant, and a condition on it.
+QUANTIFIED_TEXT = """module quantified target far_customer(ckey)
+rule q1: always => + far_from(rkey = 2)
+rule q2: customer(c), some orders(o) where o.o_custkey = c.c_custkey => + buyer(ckey = c.c_custkey, nkey = c.c_nationkey)
+rule q3: nation(n), far_from(f) where n.n_regionkey > f.rkey => + far_nation(nkey = n.n_nationkey)
+rule q4: buyer(b), far_nation(m) where b.nkey = m.nkey => + far_customer(ckey = b.ckey)
+"""
+
 TPCH_TEXT = """module tpch target billable(pkey, ptype)
 rule r1: supplier(s) => + party(pkey = s.s_suppkey, ptype = 'S')
 rule r2: customer(c) => + party(pkey = c.c_custkey, ptype = 'C')
