@@ -13,7 +13,7 @@ import contextlib
 import io
 import uuid
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulenet.plans.layout import ARC_COLUMNS, Grid
@@ -29,10 +29,9 @@ def exchanges(df: DataFrame) -> int:
 
 def write_generation(arcs: DataFrame, generation: int, table: str, n: int) -> int:
     """Route arcs to the buckets of their preplaces and append them; returns their number."""
-    seen = Observation()
-    out = arcs.select(*ARC_COLUMNS).observe(seen, F.count(F.lit(1)).alias("n")).withColumn("generation", F.lit(generation))
+    spark, out = arcs.sparkSession, arcs.select(*ARC_COLUMNS).withColumn("generation", F.lit(generation))
     out.repartition(n, "preplace").write.mode("append").partitionBy("generation").bucketBy(n, "preplace").sortBy("preplace").saveAsTable(table)
-    return seen.get["n"]
+    return spark.table(table).where(F.col("generation") == generation).count()  # from the files' footers
 
 
 def expand(grid: Grid, table: str, generation: int) -> DataFrame:

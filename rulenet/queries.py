@@ -214,7 +214,7 @@ def r2_routed(spark, sf_dir):
     return retrieve_routed(build_grid(arcs, 8, form="bucketed"), [goal])
 
 
-@query("m13_exchanges_of_a_pass", Q.walk(Q.DAG, Q.G_DAG, 12, "SELECT CAST(d AS INTEGER) AS generation, CAST(0 AS BIGINT) AS exchanges FROM m WHERE d > 0 GROUP BY d").replace("WHERE d > 0", "WHERE d > 0 AND d <= (SELECT max(d) FROM m)"))
+@query("m13_exchanges_of_a_pass", Q.walk(Q.DAG, Q.G_DAG, 12, "SELECT CAST(unnest(range(1, last + 2)) AS INTEGER) AS generation, CAST(0 AS BIGINT) AS exchanges FROM (SELECT max(m.d) AS last FROM x JOIN m ON x.postplace = m.place)"))
 def m13(spark, sf_dir):
     """Shuffles in the plan of each pass's join when generations are routed, as Spark explains it."""
     arcs, goal = _dag(spark, sf_dir)
