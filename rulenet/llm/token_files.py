@@ -44,7 +44,7 @@ SEGMENT = 4_000_000
 LANES = 2048
 SHORTEST_BLOCK = 1024
 #: Chunks remembered by a worker before it starts afresh.
-REMEMBERED = 800_000
+REMEMBERED = 500_000
 _CONTEXTS = 1024  # hashed contexts a lane, of either order
 _TABLE = 18  # order 0: bits of its scale
 _SCALE = 26  # bits of the coder's scale: the least share of order 0, 168 of 2**15, leaves every id of it one part
@@ -383,7 +383,7 @@ def tokenize(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = tokenizer(vocabulary_path(vocabulary))
         end = np.array([end_id], "<u2").tobytes()
-        for ids, texts in lots(batches):
+        for ids, texts in lots(batches, 8_000_000):
             yield pa.RecordBatch.from_arrays([ids, t.lot(texts, end)], ["doc_id", "ids"])
 
     return id_text(docs).mapInArrow(work, "doc_id long, ids binary")
