@@ -2,7 +2,7 @@
 
 The loop and its baselines retrieve the same goal from one net that is stored
 beforehand, after a round that warms the session up, in turns: ``q_<method>`` is
-the better one of two runs.  ``build_grid`` is timed by itself.  ``w26_*`` is
+the run after that round.  ``build_grid`` is timed by itself.  ``w26_*`` is
 the grid loop in a session of one core and in one of all.
 """
 
@@ -24,7 +24,7 @@ from rulenet.queries import QUERIES  # noqa: E402
 from rulenet.sources import nets  # noqa: E402
 
 HEADLINE = ["w08_dag_retrieve", "w09_cyclic_retrieve", "w07_cylinder_all_goals", "w13_tree_retrieve", "w12_skewed_states", "w03_ancestor_all", "w05_tpch_rules_billable", "w22_relevant_answer_billable"]
-TURNS = 2
+TURNS = 1
 
 
 def session(cpus: str) -> SparkSession:
@@ -78,9 +78,10 @@ def compared(spark: SparkSession, sf_dir: str) -> dict[str, float]:
 def loop_alone(sf_dir: str, cpus: str) -> float:
     spark = session(cpus)
     _, grid, _ = stored_net(spark, sf_dir)
-    took = [seconds(lambda: retrieve(grid, [7])) for _ in range(2)]
+    QUERIES["w06_cylinder_one_goal"](spark, sf_dir).count()  # warms the session up
+    took = seconds(lambda: retrieve(grid, [7]))
     spark.stop()
-    return min(took[1:])
+    return took
 
 
 def main() -> None:
