@@ -151,7 +151,8 @@ def _full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
     chosen = id_text(docs).join(ids.select("id"), F.col("doc_id") == F.col("id"), "left_semi")
     made = chosen.mapInArrow(work, "id long, s1 long, s2 long, signature binary, hashes binary")
-    return made.join(ids.select("id", "s1", "s2"), ["id", "s1", "s2"], "left_semi").drop("s1", "s2")
+    wanted = ids.select("id", F.col("s1").alias("w1"), F.col("s2").alias("w2"))  # joined by id alone, as duplicates are dropped next
+    return made.join(wanted, "id").where("s1 = w1 and s2 = w2").select("id", "signature", "hashes")
 
 
 def verify(pairs: DataFrame, sets: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
