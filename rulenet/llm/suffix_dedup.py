@@ -6,13 +6,19 @@ every string has an anchor, the leftmost least hash of ``GRAM`` bytes in it, a
 function of its content alone.  Anchors that occur once in the corpus can't
 belong to a repeated string; around the others the strings that have this
 anchor form a short segment.  Segments of an anchor that occurs more than
-``HOT`` times are cut into pieces by the anchor's offset in the string, and the
-pieces go to different shards.  Equal segments fold to their first occurrence
-(the others are repeats throughout).  The rest goes by anchor and piece to
-shards.  A shard streams its segments into scratch files and sorts the suffixes
-of all by external induced sorting; in every group of suffixes with ``length``
-bytes in common all but the earliest are repeats.  Scratch space bounds a shard,
-memory does not.  No string is dropped, capped or sampled on the way.
+``HOT`` times are cut into pieces by the anchor's offset in the string.  Strings
+whose offsets differ by less than ``OFFSETS`` share all but so many bytes around
+the anchor; a hash of these is the piece's anchor from then on, so segments that
+merely have a frequent phrase in common go to different tasks.  Equal segments
+fold to their first occurrence (the others are repeats throughout).  The rest
+goes by anchor and piece to tasks.  A task cuts them between anchors or pieces
+into shards of ``SHARD`` bytes, whatever the number of tasks, for a byte of a
+shard too large for the sort's end in memory takes nearly three times as long.
+A shard streams its segments into scratch files and sorts the suffixes of all by
+external induced sorting; in every group of suffixes with ``length`` bytes in
+common all but the earliest are repeats.  A shard is larger only if one anchor
+or piece is; scratch space bounds it, memory does not.  No string is dropped,
+capped or sampled on the way.
 
 Equal whole texts are settled first: a later copy of ``length`` bytes or more
 goes entirely, and takes no further part.
@@ -45,6 +51,8 @@ LENGTH, GRAM = 100, 32
 BUDGET = 128_000_000
 #: Occurrences from which an anchor's segments are cut, and offsets of the anchor a piece.
 HOT, OFFSETS = 4096, 12
+#: Bytes that fill a shard.  With the last anchor's segments it mostly has less than the 2**20 names that the sort orders in memory.
+SHARD = 1_400_000
 _CHUNK = 1 << 20
 _BLOCK = 1 << 20
 _SEGMENT = "anchor long, piece int, doc_id long, version long, start long, segment binary"
@@ -151,7 +159,10 @@ def scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
 
 
 def _segments(texts: DataFrame, length: int, gram: int) -> DataFrame:
-    """Segments of the anchors whose numbers are given; a negative number -1 - k asks for anchor k in pieces."""
+    """Segments of the anchors whose numbers are given; a negative number -1 - k asks for anchor k in pieces.
+
+    A piece's anchor is the hash of what all of its strings have in common.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
@@ -172,7 +183,13 @@ def _segments(texts: DataFrame, length: int, gram: int) -> DataFrame:
                     hi = np.where(piece < 0, last[number], np.minimum(last[number], place[number] - OFFSETS * piece))
                     good = np.flatnonzero(lo <= hi)
                     lo, hi, number, piece = lo[good], hi[good], number[good], piece[good]
-                    for column, values in zip(columns, (h[number].view(np.int64), piece.astype(np.int32), np.full(len(good), doc_id, np.int64), np.full(len(good), version, np.int64), lo)):
+                    # all strings of a piece have the bytes from the least offset's start to the largest one's stop in common
+                    key = h[number]
+                    for k in np.flatnonzero(piece >= 0).tolist():
+                        least = OFFSETS * int(piece[k])
+                        at = int(place[number[k]])
+                        key[k] = xxhash.xxh3_64_intdigest(raw[at - least : at - min(least + OFFSETS, span) + 1 + length])
+                    for column, values in zip(columns, (key.view(np.int64), piece.astype(np.int32), np.full(len(good), doc_id, np.int64), np.full(len(good), version, np.int64), lo)):
                         column.append(values)
                     columns[5].extend([raw[x:y] for x, y in zip(lo.tolist(), (hi + length).tolist())])
                 if columns[5]:
@@ -250,7 +267,7 @@ class _Shard:
 
 
 def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
-    """doc_id, version, start, stop of repeated stretches; a shard a task, rows sorted by anchor, piece, document and start."""
+    """doc_id, version, start, stop of repeated stretches; a task's rows, sorted by anchor, piece, document and start, make shards."""
 
     def several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Without the segments that have their anchor to themselves: they equal nothing, and no string occurs twice in one."""
@@ -271,14 +288,32 @@ def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
         if held is not None and twin:
             yield held
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard = _Shard(length, budget)
+    def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[_Shard]:
+        """Shards that end with the first anchor and piece that fill them; equal strings have these in common."""
+        shard, before = _Shard(length, budget), (0, -2)
         for b in several(batches):
             for lot in range(0, b.num_rows, 4096):
                 part = b.slice(lot, 4096)
-                shard.add(*(part.column(i).to_numpy(zero_copy_only=False) for i in (2, 3, 4)), part.column(5))
-        for columns in shard.repeats():
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["doc_id", "version", "start", "stop"])
+                anchor, piece, *places = (part.column(i).to_numpy(zero_copy_only=False) for i in range(5))
+                ends = np.cumsum(pa.compute.binary_length(part.column(5)).to_numpy(zero_copy_only=False) + 1)
+                borders = np.flatnonzero((anchor != np.append(before[0], anchor[:-1])) | (piece != np.append(before[1], piece[:-1])))
+                before, s = (anchor[-1], piece[-1]), 0
+                while s < len(ends):
+                    full = int(np.searchsorted(ends - (ends[s - 1] if s else 0) + shard.n, SHARD)) + 1 if shard.n < SHARD else s
+                    cut = int(np.searchsorted(borders, full))
+                    e = int(borders[cut]) if cut < len(borders) else len(ends)
+                    if e > s:
+                        shard.add(*(x[s:e] for x in places), part.column(5).slice(s, e - s))
+                    if cut < len(borders):
+                        yield shard
+                        shard = _Shard(length, budget)
+                    s = e
+        yield shard
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for shard in shards(batches):
+            for columns in shard.repeats():
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["doc_id", "version", "start", "stop"])
 
     ordered = segments.select("anchor", "piece", "doc_id", "version", "start", "segment")
     return ordered.mapInArrow(work, "doc_id long, version long, start long, stop long")

@@ -201,6 +201,83 @@ def test_a_shard_takes_scratch_space_and_not_memory(monkeypatch):
     assert peaks[2] - peaks[1] < 48_000_000, peaks
 
 
+@pytest.mark.parametrize("rows_a_batch", [7, 10_000])
+def test_a_task_sorts_shards_of_bounded_size(monkeypatch, rows_a_batch):
+    """Whatever a task gets, a sort has one filling of a shard and the rest of an anchor's segments at most, and every repeat is found."""
+    import pyarrow as pa
+
+    from rulenet.llm import suffix_dedup as S
+
+    monkeypatch.setattr(S, "SHARD", 5_000, raising=False)
+    sizes, sort = [], S.sorted_suffixes
+
+    def recorded(blocks, *given):
+        whole = list(blocks)
+        sizes.append(sum(map(len, whole)))
+        return sort(iter(whole), *given)
+
+    class Frame:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, work, _):
+            return work
+
+    monkeypatch.setattr(S, "sorted_suffixes", recorded)
+    rng = random.Random(8)
+    rows, want = [], set()
+    for anchor in range(60):
+        for piece in (-1,) if anchor % 3 else (0, 1):
+            middle, seen = bytes(rng.choices(b"abcdefgh ", k=90)), set()
+            for doc in range(rng.choice([1, 2, 12])):
+                text = bytes(rng.choices(b"aaaab", k=8)) + middle + bytes(rng.choices(b"aaaab", k=8))
+                rows.append((anchor, piece, doc, anchor, 500 * piece, text))
+                for s in range(len(text) - 99):
+                    if text[s : s + 100] in seen:
+                        want |= {(doc, anchor, 500 * piece + k) for k in range(s, s + 100)}
+                seen |= {text[s : s + 100] for s in range(len(text) - 99)}
+    names, kinds = ["anchor", "piece", "doc_id", "version", "start", "segment"], [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+    batches = [pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[s : s + rows_a_batch]), kinds)], names) for s in range(0, len(rows), rows_a_batch)]
+    found = set()
+    for b in S._sort_shards(Frame(), 100, 64_000_000)(iter(batches)):
+        for doc, version, start, stop in zip(*(b.column(i).to_pylist() for i in range(4))):
+            found |= {(doc, version, k) for k in range(start, stop)}
+    assert found == want and len(want) > 1_000
+    assert len(sizes) > 2 and max(sizes) < 5_000 + 13 * 107
+
+
+def test_pieces_of_a_hot_anchor_part_by_what_is_around_it():
+    """Texts that have a phrase in common but no string of 100 bytes share no group; those that have one share it."""
+    from collections import Counter
+
+    import pyarrow as pa
+    import zstandard
+
+    from rulenet.llm import suffix_dedup as S
+
+    class Frame:
+        def mapInArrow(self, work, _):
+            return work
+
+    rng = random.Random(4)
+    own = lambda k: "".join(rng.choices("abcdefgh ", k=k))
+    line = own(60)
+    texts = [(own(70) + line + own(70)).encode() for _ in range(30)]
+    texts.append(own(40).encode() + texts[3][30:160] + own(40).encode())
+    pack = zstandard.ZstdCompressor()
+    asked = [[-1 - k for k in range(len(h))] for h, *_ in S.lot_anchors(texts)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array([0] * len(texts)), pa.array([pack.compress(t) for t in texts], pa.binary()), pa.array(asked, pa.list_(pa.int64()))], ["doc_id", "version", "packed", "numbers"])
+    groups, strings = Counter(), {}
+    for b in S._segments(Frame(), 100, 32)(iter([batch])):
+        for anchor, piece, doc, start, segment in zip(*(b.column(i).to_pylist() for i in (0, 1, 2, 4, 5))):
+            groups[anchor, piece] += 1
+            assert texts[doc][start : start + len(segment)] == segment
+            for s in range(len(segment) - 99):
+                strings.setdefault(segment[s : s + 100], set()).add((anchor, piece))
+    assert max(groups.values()) == 2 and all(len(x) == 1 for x in strings.values())
+    assert set(strings) == {t[s : s + 100] for t in texts for s in range(len(t) - 99)}
+
+
 def test_substring_dedup_of_hot_anchors_and_shared_ids(spark, monkeypatch):
     from rulenet.llm import suffix_dedup as S
 
