@@ -9,6 +9,8 @@ share a doc_id and have different texts are told apart by ``VERSION``.
 
 from __future__ import annotations
 
+import ctypes
+import functools
 import gc
 import tempfile
 import uuid
@@ -143,6 +145,43 @@ def to_slices(df: DataFrame, bounds: list[int], column: str = "slice") -> DataFr
     return df.repartitionById(len(bounds) + 1, F.col(column).cast("int"))
 
 
+#: By operator: what empties the tables that it keeps in a Python worker from task to task; and who worked there last.
+KEPT: dict[str, Callable[[], None]] = {}
+_LAST: list[str] = []
+
+
+@functools.cache
+def _trim() -> Callable[[int], int]:
+    """The C library's function that gives freed memory back, if it has one."""
+    return getattr(ctypes.CDLL(None), "malloc_trim", lambda _: 0)
+
+
+def begin_work(operator: str) -> None:
+    """Tables that other operators keep in this Python worker go."""
+    if _LAST != [operator]:
+        _LAST[:] = [operator]
+        for name, empty in KEPT.items():
+            if name != operator:
+                empty()
+
+
+def end_work() -> None:
+    """What a task has freed returns to the system, as Spark's workers stay for later stages."""
+    pa.default_memory_pool().release_unused()
+    _trim()(0)
+
+
+def tidy(operator: str, work: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The work of a task in a Python worker that other operators use as well."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin_work(operator)  # by name, so that the worker's own tables are meant
+        yield from work(batches)
+        end_work()
+
+    return run
+
+
 def map_arrow(df: DataFrame, work: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
     return df.mapInArrow(work, schema)
 

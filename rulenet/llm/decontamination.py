@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from rulenet.llm.common import NULL_ID, id_text, null_ids, pieces
+from rulenet.llm.common import NULL_ID, id_text, null_ids, pieces, tidy
 
 PART_CHARS = 8_000_000
 K1, B = 1.2, 0.75
@@ -266,7 +266,7 @@ def contaminated(docs: DataFrame, items: DataFrame, threshold: float = 0.5, over
                 if found:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found), kinds)], names)
 
-        one = rows.mapInArrow(work, _OUT)
+        one = rows.mapInArrow(tidy("decontamination", work), _OUT)
         out = one if out is None else out.unionByName(one)
     return null_ids(out, "doc_id", "item_id") if out is not None else spark.createDataFrame([], _OUT)
 
@@ -288,5 +288,5 @@ def without_contaminated(docs: DataFrame, items: DataFrame, threshold: float = 0
                     keep[[found[0] for found in _lot_matches(held.value, rows, texts, threshold, overlap)]] = False
                 yield b.filter(pa.array(keep))
 
-        out = out.mapInArrow(work, StructType(docs.schema.fields))
+        out = out.mapInArrow(tidy("decontamination", work), StructType(docs.schema.fields))
     return out

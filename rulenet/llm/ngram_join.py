@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, null_ids, own_id, pieces, stored
+from rulenet.llm.common import id_text, null_ids, own_id, pieces, stored, tidy
 from rulenet.llm.hashing import MinHash, mix, prefix_sums, spans
 
 WORDS, THRESHOLD = 5, 0.8
@@ -137,7 +137,7 @@ def sketches(docs: DataFrame) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, BANDS * len(sets) + 1, BANDS), pa.int32()), flat)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), *_set_hashes(sets), lists], ["doc_id", "n", "s1", "s2", "bands"])
 
-    return id_text(docs).mapInArrow(work, "doc_id long, n long, s1 long, s2 long, bands array<long>")
+    return id_text(docs).mapInArrow(tidy("ngram_join", work), "doc_id long, n long, s1 long, s2 long, bands array<long>")
 
 
 def _full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -150,7 +150,7 @@ def _full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), one, two, pa.array([_FAMILY(s).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["id", "s1", "s2", "signature", "hashes"])
 
     chosen = id_text(docs).join(ids.select("id"), F.col("doc_id") == F.col("id"), "left_semi")
-    made = chosen.mapInArrow(work, "id long, s1 long, s2 long, signature binary, hashes binary")
+    made = chosen.mapInArrow(tidy("ngram_join", work), "id long, s1 long, s2 long, signature binary, hashes binary")
     wanted = ids.select("id", F.col("s1").alias("w1"), F.col("s2").alias("w2"))  # joined by id alone, as duplicates are dropped next
     return made.join(wanted, "id").where("s1 = w1 and s2 = w2").select("id", "signature", "hashes")
 
@@ -174,7 +174,7 @@ def verify(pairs: DataFrame, sets: DataFrame, threshold: float = THRESHOLD) -> D
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "similarity"])
 
-    return joined.mapInArrow(work, "a long, b long, similarity double")
+    return joined.mapInArrow(tidy("ngram_join", work), "a long, b long, similarity double")
 
 
 def components(edges: DataFrame) -> DataFrame:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rulenet.llm.common import id_text, null_ids, pieces
+from rulenet.llm.common import id_text, null_ids, pieces, tidy
 
 #: Most labelled rows that are fitted.
 MAX_LABELLED = 5_000
@@ -137,7 +137,7 @@ def train(docs: DataFrame, grades: DataFrame, limit: int = MAX_LABELLED, folds:
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array([features(t).astype(np.float16).tobytes() for t in b.column(0).to_pylist()], pa.binary()), b.column(1)], ["x", "grade"])
 
-    got = rows.mapInArrow(work, "x binary, grade int").toArrow()
+    got = rows.mapInArrow(tidy("quality", work), "x binary, grade int").toArrow()
     n = got.num_rows
     x = np.frombuffer(b"".join(got.column(0).to_pylist()), np.float16).astype(np.float32).reshape(n, DIMS) if n else np.zeros((0, DIMS), np.float32)
     return fit(x, np.array(got.column(1).to_pylist(), np.int64))
@@ -152,7 +152,7 @@ def score_documents(docs: DataFrame, model: OrdinalModel, tail: int = 1, least:
             tails = model.tails(np.stack([features(t) for t in texts]))
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(tails.sum(1).astype(np.float64)), pa.array(tails[:, at].astype(np.float64)), pa.array(tails[:, at] >= least)], ["doc_id", "expected_grade", "tail_probability", "selected"])
 
-    return null_ids(id_text(docs).mapInArrow(work, "doc_id long, expected_grade double, tail_probability double, selected boolean"))
+    return null_ids(id_text(docs).mapInArrow(tidy("quality", work), "doc_id long, expected_grade double, tail_probability double, selected boolean"))
 
 
 def select_documents(docs: DataFrame, model: OrdinalModel, tail: int = 1, least: float = 0.5) -> DataFrame:
@@ -171,4 +171,4 @@ def select_documents(docs: DataFrame, model: OrdinalModel, tail: int = 1, least:
                 keep.extend((model.tails(np.stack([features(t) for t in lot]))[:, at] >= least).tolist())
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(work, StructType(docs.schema.fields))
+    return docs.mapInArrow(tidy("quality", work), StructType(docs.schema.fields))
