@@ -759,6 +759,39 @@ def test_chunks_are_encoded_as_the_library_would():
     assert t.lot(pa.array(["x", "", "a b"], pa.string()).slice(1), end).to_pylist() == [end, t.whole("a b").tobytes() + end]
 
 
+def test_latin_words_are_merged_as_the_library_would():
+    """Every letter up to U+0250, words at the length where merging by lots ends, and ties."""
+    import random
+
+    import pyarrow as pa
+
+    from rulenet.llm import token_files as F
+
+    t = F.ChunkTokenizer(P.path("word_bpe_49k.json"))
+    end = np.array([1], "<u2").tobytes()
+    pick = random.Random(6)
+    letters = [chr(c) for c in range(0xA0, 0x251)]
+    texts = [f"{c}x a{c}b X{c.upper()}{c}. {c}{c}{c}" for c in letters]
+    texts += [" ".join("ab" * k + "a" * (k % 3) for k in range(24, 40)), "\u00e9" * 30 + " " + "\u00e9" * 31, " ".join("a" * k for k in range(1, 70))]
+    texts += [" ".join("".join(pick.choice("aeinortst\u00e9\u00f1") for _ in range(pick.randrange(1, 20))) for _ in range(2000))]
+    for text, got in zip(texts, t.lot(pa.array(texts, pa.string()), end)):
+        assert got.as_py() == t.whole(text).tobytes() + end, text
+
+
+def test_workers_remember_no_latin_words():
+    """They are merged again in each lot, so a worker that meets ever new words neither grows nor starts afresh."""
+    import itertools
+
+    import pyarrow as pa
+
+    from rulenet.llm import token_files as F
+
+    t = F.ChunkTokenizer(P.path("word_bpe_49k.json"))
+    words = ["".join(w) for w in itertools.product(["th", "an", "\u00e9", "er"], repeat=6)]
+    t.lot(pa.array([" ".join(words), ", ".join(words), " ".join(words).title()], pa.string()), b"")
+    assert len(t.memory) < 10
+
+
 def test_coder_round_trips_and_checks():
     from rulenet.llm import token_files as F
 
