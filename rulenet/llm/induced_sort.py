@@ -214,6 +214,18 @@ class Level:
     def origin(self, pos: np.ndarray) -> np.ndarray:
         return pos if self.base is None else self.base.gather(pos)
 
+    def _shared_at_end(self, one: np.ndarray, two: np.ndarray, width: int) -> np.ndarray:
+        """Up to ``width`` bytes that stretches of the first text share, where some may run past its end, which is no symbol."""
+        first, n = self.first, len(self.first)
+        rows = [np.full((len(one), width), -1, np.int16) for _ in range(2)]
+        for fill, at in zip(rows, (one, two)):
+            for k, start in enumerate(at.tolist()):
+                if start < n:
+                    own = first.symbols.read(start + first.pad, start + first.pad + width)
+                    fill[k, : len(own)] = own
+        differ = (rows[0] != rows[1]) | (rows[0] < 0)
+        return np.where(differ.any(1), differ.argmax(1), width)
+
     def shared(self, one: np.ndarray, two: np.ndarray) -> np.ndarray:
         """Prefix that pairs of suffixes share, by comparison in the first text."""
         a, b = self.origin(one), self.origin(two)
@@ -224,17 +236,16 @@ class Level:
             for s in range(0, len(live), max(1, STEP // 8)):
                 some = live[s : s + max(1, STEP // 8)]
                 width = min(16, self.cap - done)
-                rows = [np.zeros((len(some), width), np.int16) for _ in range(2)]
-                for fill, at in zip(rows, (a[some] + done, b[some] + done)):
-                    whole = np.flatnonzero(at + width <= n)
-                    fill[whole] = first.symbols.gather(at[whole] + first.pad, width).reshape(-1, width)
-                    for k in np.flatnonzero(at + width > n):  # the text's end is no symbol
-                        end = first.symbols.read(int(at[k]) + first.pad, int(at[k]) + first.pad + width) if at[k] < n else []
-                        fill[k] = -1
-                        fill[k, : len(end)] = end
-                differ = rows[0] != rows[1]
-                differ |= rows[0] < 0
-                out[some] = done + np.where(differ.any(1), differ.argmax(1), width)
+                x, y = a[some] + done, b[some] + done
+                inside = np.maximum(x, y) + 16 <= n
+                if not inside.all():
+                    out[some[~inside]] = done + self._shared_at_end(x[~inside], y[~inside], width)
+                    some, x, y = some[inside], x[inside], y[inside]
+                differ = (first.symbols.gather(x + first.pad, 16) ^ first.symbols.gather(y + first.pad, 16)).reshape(-1, 16).view("<u8")
+                early = differ[:, 0] != 0
+                word = np.where(early, differ[:, 0], differ[:, 1])
+                lowest = np.frexp((word & (~word + np.uint64(1))).astype(np.float64))[1]  # bit of the first byte that differs, from 1; 0: none
+                out[some] = done + np.minimum(np.where(lowest == 0, 16, np.where(early, 0, 8) + ((lowest - 1) >> 3)), width)
             done += min(16, self.cap - done)
             live = live[out[live] == done]
         return out

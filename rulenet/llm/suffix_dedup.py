@@ -11,8 +11,9 @@ whose offsets differ by less than ``OFFSETS`` share all but so many bytes around
 the anchor; a hash of these is the piece's anchor from then on, so segments that
 merely have a frequent phrase in common go to different tasks.  Equal segments
 fold to their first occurrence (the others are repeats throughout).  The rest
-goes by anchor and piece to tasks.  A task cuts them between anchors or pieces
-into shards of ``SHARD`` bytes, whatever the number of tasks, for a byte of a
+goes by anchor and piece to tasks.  A task leaves out what can't have a string in common with
+another segment of its anchor and cuts the rest between anchors or pieces into
+shards of ``SHARD`` bytes, whatever the number of tasks, for a byte of a
 shard too large for the sort's end in memory takes nearly three times as long.
 A shard streams its segments into scratch files and sorts the suffixes of all by
 external induced sorting; in every group of suffixes with ``length`` bytes in
@@ -43,7 +44,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulenet.llm.common import discard, join_counted, null_ids, stored, versions
-from rulenet.llm.hashing import prefix_sums, windows
+from rulenet.llm.hashing import prefix_sums, spans, windows
 from rulenet.llm.induced_sort import Column, Lists, sorted_suffixes
 
 LENGTH, GRAM = 100, 32
@@ -54,6 +55,8 @@ HOT, OFFSETS = 4096, 12
 #: Bytes that fill a shard.  With the last anchor's segments it mostly has less than the 2**20 names that the sort orders in memory.
 SHARD = 1_400_000
 _CHUNK = 1 << 20
+#: Bytes of texts that are hashed together: their arrays stay in a core's cache.  Rows of segments that are compared together.
+_GROUP, _ROWS = 1 << 17, 1024
 _BLOCK = 1 << 20
 _SEGMENT = "anchor long, piece int, doc_id long, version long, start long, segment binary"
 
@@ -101,7 +104,7 @@ def lot_anchors(raws: list[bytes], length: int = LENGTH, gram: int = GRAM) -> li
     group: list[bytes] = []
     size = 0
     for raw in [*raws, None]:
-        if group and (raw is None or size + len(raw) > _CHUNK):
+        if group and (raw is None or size + len(raw) > _GROUP):
             out.extend(_group_anchors(group, length, gram))
             group, size = [], 0
         if raw is not None and len(raw) > _CHUNK:
@@ -266,7 +269,42 @@ class _Shard:
             yield self.ids.read(first, last)[own], self.versions.read(first, last)[own], start + positions[head], start + positions[tail] + self.length
 
 
-def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
+def _may_repeat(anchors_: np.ndarray, segments: pa.Array, length: int, gram: int) -> np.ndarray:
+    """Whether some string of a segment may also be in another segment of its anchor; the rows hold whole anchors.
+
+    Equal strings have the anchor at the same offset.  All strings whose offsets
+    differ by less than ``OFFSETS`` have a stretch around the anchor in common,
+    so segments none of whose stretches is another's have no string in common
+    with any.
+    """
+    raws = segments.to_pylist()
+    sizes = np.array([len(r) for r in raws], np.int64)
+    ends = np.cumsum(sizes)
+    begins = ends - sizes
+    sums = prefix_sums(np.frombuffer(b"".join(raws), np.uint8))
+    keep = np.ones(len(raws), bool)
+    if len(sums) <= gram:
+        return keep
+    grams = windows(sums, gram).view(np.int64)
+    own = np.repeat(np.arange(len(raws)), sizes)[: len(grams)]
+    found = np.flatnonzero(grams == anchors_[own])
+    found = found[np.append(True, own[found][1:] != own[found][:-1])] if len(found) else found  # the leftmost one is the anchor
+    rows = own[found]
+    keep[rows] = False  # a segment without its anchor stays
+    span = length - gram + 1
+    for least in range(0, span, OFFSETS):
+        start = found - least
+        stop = start + length - min(OFFSETS, span - least) + 1
+        whole = np.flatnonzero((start >= begins[rows]) & (stop <= ends[rows]))
+        key = spans(sums, start[whole], stop[whole])
+        order = np.argsort(key)
+        same = np.flatnonzero(key[order[1:]] == key[order[:-1]])
+        keep[rows[whole[order[same]]]] = True
+        keep[rows[whole[order[same + 1]]]] = True
+    return keep
+
+
+def _sort_shards(segments: DataFrame, length: int, budget: int, gram: int = GRAM) -> DataFrame:
     """doc_id, version, start, stop of repeated stretches; a task's rows, sorted by anchor, piece, document and start, make shards."""
 
     def several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -288,10 +326,41 @@ def _sort_shards(segments: DataFrame, length: int, budget: int) -> DataFrame:
         if held is not None and twin:
             yield held
 
+    def sharing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Without the segments that can't have a string in common with another one; those in pieces stay."""
+        held = None
+        for b in several(batches):
+            if not b.num_rows:
+                continue
+            rows = b if held is None else pa.Table.from_batches([held, b]).combine_chunks().to_batches()[0]
+            anchor, piece = (rows.column(i).to_numpy() for i in (0, 1))
+            borders = np.flatnonzero(np.append(True, (anchor[1:] != anchor[:-1]) | (piece[1:] != piece[:-1])))
+            # the last anchor may go on in the next batch; it has HOT segments at most, unless in pieces
+            last = rows.num_rows if piece[-1] >= 0 else int(borders[-1])
+            yield from compared(rows.slice(0, last), borders)
+            held = rows.slice(last) if last < rows.num_rows else None
+        if held is not None:
+            yield from compared(held, np.zeros(1, np.int64))
+
+    def compared(rows: pa.RecordBatch, borders: np.ndarray) -> Iterator[pa.RecordBatch]:
+        s = 0
+        while s < rows.num_rows:
+            cut = int(np.searchsorted(borders, s + _ROWS))
+            e = min(int(borders[cut]), rows.num_rows) if cut < len(borders) else rows.num_rows
+            part = rows.slice(s, e - s)
+            anchor, piece = (part.column(i).to_numpy() for i in (0, 1))
+            keep = piece >= 0
+            single = np.flatnonzero(~keep)
+            if len(single):
+                keep[single] = _may_repeat(anchor[single], part.column(5).take(pa.array(single)), length, gram)
+            if keep.any():
+                yield part.filter(pa.array(keep))
+            s = e
+
     def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[_Shard]:
         """Shards that end with the first anchor and piece that fill them; equal strings have these in common."""
         shard, before = _Shard(length, budget), (0, -2)
-        for b in several(batches):
+        for b in sharing(batches):
             for lot in range(0, b.num_rows, 4096):
                 part = b.slice(lot, 4096)
                 anchor, piece, *places = (part.column(i).to_numpy(zero_copy_only=False) for i in range(5))
@@ -339,7 +408,7 @@ def repeated_stretches(docs: DataFrame, scanned: DataFrame, copies: DataFrame, l
     again = join_counted(keyed.select(*content, *document, "start", "size"), known, content, ["doc_id", "start"], HOT)
     folded = again.where("doc_id != d or version != v or start != p").select(*document, "start", (F.col("start") + F.col("size")).alias("stop"))
     sharded = firsts.select("anchor", "piece", "first.doc_id", "first.version", "first.start", "first.segment").repartition("anchor", "piece").sortWithinPartitions("anchor", "piece", *document, "start")
-    out = stored(_sort_shards(sharded, length, budget).unionByName(folded), "stretches", release=True)
+    out = stored(_sort_shards(sharded, length, budget, gram).unionByName(folded), "stretches", release=True)
     discard(found)
     discard(firsts)
     return out

@@ -246,6 +246,61 @@ def test_a_task_sorts_shards_of_bounded_size(monkeypatch, rows_a_batch):
     assert len(sizes) > 2 and max(sizes) < 5_000 + 13 * 107
 
 
+def test_segments_that_share_no_string_are_not_sorted(monkeypatch):
+    """Texts with a phrase of 60 bytes in common have an anchor in common but no string; passages of 100 bytes on are all found."""
+    import pyarrow as pa
+
+    from rulenet.llm import suffix_dedup as S
+
+    class Frame:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, work, _):
+            return work
+
+    rng = random.Random(12)
+
+    def some(n):
+        return bytes(rng.choices(b"abcdefghijklmnopqrst ", k=n))
+
+    phrases = [some(60) for _ in range(10)]
+    texts = [some(rng.randrange(100, 150)) + rng.choice(phrases) + some(rng.randrange(100, 150)) for _ in range(400)]
+    for n in (99, 100, 101, 130, 168, 240):
+        texts += [some(70) + (passage := some(n)) + some(70), some(50) + passage + some(90), passage + some(80)]
+    texts += [b"ab" * 90, b"ab" * 80 + some(40)]
+    sorted_bytes, sort = [], S.sorted_suffixes
+
+    def recorded(blocks, *given):
+        whole = list(blocks)
+        sorted_bytes.append(sum(map(len, whole)))
+        return sort(iter(whole), *given)
+
+    monkeypatch.setattr(S, "sorted_suffixes", recorded)
+    monkeypatch.setattr(S, "SHARD", 20_000)
+    segments = {}
+    for doc, (text, found) in enumerate(zip(texts, S.lot_anchors(texts))):
+        for h, first, last, _ in zip(*(x.tolist() for x in found)):
+            segments.setdefault(h - (1 << 64) * (h >> 63), {}).setdefault(text[first : last + 100], (doc, first))
+    rows = sorted((h, -1, doc, 0, first, segment) for h, group in segments.items() for segment, (doc, first) in group.items())
+    shared = sum(len(r[5]) + 1 for r in rows if len(segments[r[0]]) > 1)
+    firsts, want = {}, set()
+    for h, _, doc, _, first, segment in sorted(rows, key=lambda r: (r[2], r[4])):
+        for s in range(len(segment) - 99):
+            if firsts.setdefault(segment[s : s + 100], (doc, first + s)) != (doc, first + s):
+                want |= {(doc, k) for k in range(first + s, first + s + 100)}
+    names, kinds = ["anchor", "piece", "doc_id", "version", "start", "segment"], [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+    for size in (9, 10_000):
+        del sorted_bytes[:]
+        batches = [pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[s : s + size]), kinds)], names) for s in range(0, len(rows), size)]
+        found = set()
+        for b in S._sort_shards(Frame(), 100, 64_000_000)(iter(batches)):
+            for doc, start, stop in zip(*(b.column(i).to_pylist() for i in (0, 2, 3))):
+                found |= {(doc, k) for k in range(start, stop)}
+        assert found == want and len(want) > 1_000
+        assert sum(sorted_bytes) < shared / 3, (sum(sorted_bytes), shared)
+
+
 def test_pieces_of_a_hot_anchor_part_by_what_is_around_it():
     """Texts that have a phrase in common but no string of 100 bytes share no group; those that have one share it."""
     from collections import Counter
